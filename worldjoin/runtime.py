@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+CLEAN_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share: the one the cluster names in spark.checkpoint.dir; a temporary one where it is unset (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)
@@ -25,7 +27,12 @@ def table(df: DataFrame, name: str = "t") -> DataFrame:
     """df written as Parquet in the shared folder and read again: lineage is cut and the rows outlive lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/worldjoin/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(CLEAN_SHUFFLES, "false")
+    spark.conf.set(CLEAN_SHUFFLES, "true")  # shuffle files of this job go when its table is written
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEAN_SHUFFLES, before)
     out = spark.read.schema(df.schema).parquet(path)
     out._worldjoin_path = path
     return out
@@ -42,12 +49,6 @@ def drop(*tables: DataFrame) -> None:
             p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark's cleaner delete shuffle files of steps whose results are already tables."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def parts_for(spark: SparkSession, total: int, per_part: int) -> int:
     """Number of hash parts so that none of them gets much over per_part of total; never under the session's shuffle partitions."""
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(total or 0) // per_part), 1)
