@@ -6,7 +6,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Bytes hashed at a time; a longer text is a chunk of its own.
-CHUNK = 4 << 20
+CHUNK = 1 << 20
 U = np.uint64
 
 

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from worldjoin.llm.bytesops import U, chunks, group_starts, mix, ranges, text_buffers
 
 #: Bytes of text in a block.
-BLOCK = 16 << 20
+BLOCK = 6 << 20
 _BLOBS = ("ordinals", "counts", "docs", "keys", "checks", "flags")
 ROWS = "part long, block long, " + ", ".join(f"{n} binary" for n in _BLOBS)
 _ROWS = pa.schema([("part", pa.int64()), ("block", pa.int64()), *((n, pa.binary()) for n in _BLOBS)])

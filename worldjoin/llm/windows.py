@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from worldjoin.llm.bytesops import CHECK_ROLL, U, WORD_ROLL, Words, chunks, group_starts, text_buffers
 from worldjoin.llm.common import NO_ID, keyed, read, real_id, text_bytes
 from worldjoin.llm.exchange import ask, in_place
-from worldjoin.runtime import drop, parts_for, release, table
+from worldjoin.runtime import parts_for, table
 
 WINDOW = 13
 #: Entries merged at a time; also the size of the smallest run.
@@ -107,7 +107,6 @@ def dedup_windows(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", w
     rows = keyed(docs, doc_id, text)
     parts = parts_for(spark, text_bytes(docs, text), 12 << 20)
     found = table(repeated_windows(rows, parts, width).dropDuplicates(["key", "mark"]), "windows")
-    release(spark)
     schema = pa.schema([("key", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string()), *([("kept_text", pa.string())] if keep_text else [])])
 
     def cut(batches):
