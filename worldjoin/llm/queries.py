@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from worldjoin.llm.chat import CHAT_SQL, op9_chat_formatting
 from worldjoin.llm.decontaminate import op4_decontamination
+from worldjoin.llm.jaccard import op6_ngram_jaccard
 from worldjoin.llm.quality import QUALITY_SQL, op10_quality_rules
 from worldjoin.llm.sharding import op1_sharding
 from worldjoin.llm.tokens import op5_token_counts
@@ -15,6 +16,7 @@ QUERIES = {
     "op3_toxicity": op3_toxicity,
     "op4_decontamination": op4_decontamination,
     "op5_token_counts": op5_token_counts,
+    "op6_ngram_jaccard": op6_ngram_jaccard,
     "op7_substring_dedup": op7_substring_dedup,
     "op9_chat_formatting": op9_chat_formatting,
     "op10_quality_rules": op10_quality_rules,
