@@ -47,7 +47,7 @@ def as_batch(rows: list[tuple], schema: pa.Schema = _ROWS) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
 
 
-def _block_rows(block: int, key, mark, count, keys, checks, parts: int) -> list[tuple]:
+def _block_rows(block: int, key, mark, count, keys, checks, parts: int, planes: int) -> list[tuple]:
     """The rows a block sends: its own, and one for each part it asks."""
     doc = np.repeat(np.arange(len(key)), count)
     canon = by_part(keys, doc, parts)
@@ -63,7 +63,7 @@ def _block_rows(block: int, key, mark, count, keys, checks, parts: int) -> list[
     several = np.zeros(n, bool)
     several[head_of[beaten]] = True
     is_head = head_of == np.arange(n)
-    tie = np.flatnonzero(~is_head & ~beaten)  # in the head's own document: takes the head's answer
+    tie = np.flatnonzero(~is_head & (~beaten | (planes > 1)))  # takes the head's answer; of one plane, only in the head's own document
     own = [_pack(OWN, block, np.concatenate([key, mark]), count.astype(np.int64), np.packbits(is_head), tie.astype(np.int64), head_of[tie], np.packbits(beaten))]
     sent = np.flatnonzero(is_head)
     sent = sent[np.argsort(part[sent], kind="stable")]
@@ -80,11 +80,18 @@ def _bits(raw: bytes, n: int) -> np.ndarray:
     return np.unpackbits(np.frombuffer(raw, np.uint8), count=n).astype(bool)
 
 
-def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable) -> DataFrame:
+def _planes(raw: bytes, n: int, planes: int) -> np.ndarray:
+    """(planes, n) from planes packed one after the other."""
+    size = -(-n // 8)
+    return np.stack([_bits(raw[k * size : (k + 1) * size], n) for k in range(planes)])
+
+
+def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable, planes: int = 1) -> DataFrame:
     """(key, mark, bits) of every document with at least one bit set: a bit for each key, in the order of `by_part`.
 
     docs: (key, mark, text). keys_of(bytes, offsets) -> (count by row, keys, 16-bit checks).
-    answer(keys, checks, document keys, several) -> bool by entry, given the entries of one part (whole groups
+    answer(keys, checks, document keys, several) -> bool by entry (with two planes 0, 1 or 2: the second plane
+    is set for 2), given the entries of one part (whole groups
     of equal keys, one entry for a block); `several`: the block has the key in more than one document.
     A key that a smaller document of the same block also has is settled in the block: its bit is set.
     """
@@ -95,7 +102,7 @@ def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable) -> Dat
 
         def flush():
             nonlocal seq, held, size
-            rows = _block_rows(task | seq, *(np.concatenate(x) for x in zip(*held, strict=True)), parts)
+            rows = _block_rows(task | seq, *(np.concatenate(x) for x in zip(*held, strict=True)), parts, planes)
             seq, held, size = seq + 1, [], 0
             return as_batch(rows)
 
@@ -122,7 +129,7 @@ def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable) -> Dat
         checks = np.concatenate([np.frombuffer(r["checks"], np.uint16) for r in rows])
         several = np.concatenate([_bits(r["flags"], n) for r, n in zip(rows, size, strict=True)])
         told = np.split(answer(np.concatenate(keys), checks, doc, several), np.cumsum(size)[:-1])
-        out = [_pack(r["part"], r["block"], r["ordinals"], r["counts"], b"", b"", b"", np.packbits(x)) for r, x in zip(rows, told, strict=True)]
+        out = [_pack(r["part"], r["block"], r["ordinals"], r["counts"], b"", b"", b"", b"".join(np.packbits(x > k).tobytes() for k in range(planes))) for r, x in zip(rows, told, strict=True)]
         return pa.Table.from_batches([as_batch(out)])
 
     def settle(t: pa.Table) -> pa.Table:
@@ -131,20 +138,25 @@ def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable) -> Dat
         rest = [r for r in rows if r["part"] != OWN]
         both, count = np.frombuffer(home["ordinals"], np.int64), np.frombuffer(home["counts"], np.int64)
         key, mark, n = both[: len(both) // 2], both[len(both) // 2 :], int(count.sum())
-        is_head, set_ = _bits(home["docs"], n), _bits(home["flags"], n)
+        is_head, beaten = _bits(home["docs"], n), _bits(home["flags"], n)
+        value = np.zeros((planes, n), bool)
         if rest:
             ordinal = [np.frombuffer(r["ordinals"], np.uint32).astype(np.int64) for r in rest]
-            size = np.concatenate([np.frombuffer(r["counts"], np.uint32).astype(np.int64) for r in rest])
+            sizes = [np.frombuffer(r["counts"], np.uint32).astype(np.int64) for r in rest]
+            size = np.concatenate(sizes)
             part = np.repeat([r["part"] for r in rest], [len(o) for o in ordinal])
-            told = np.concatenate([_bits(r["flags"], int(np.frombuffer(r["counts"], np.uint32).sum())) for r in rest])
             order = np.lexsort((part, np.concatenate(ordinal)))
-            at = np.cumsum(size) - size
-            set_[is_head] = told[np.repeat(at[order], size[order]) + ranges(size[order])]
+            at = (np.cumsum(size) - size)[order]
+            at = np.repeat(at, size[order]) + ranges(size[order])
+            told = [_planes(r["flags"], int(c.sum()), planes) for r, c in zip(rest, sizes, strict=True)]
+            value[:, is_head] = np.concatenate(told, axis=1)[:, at]
         tie, head = np.frombuffer(home["keys"], np.int64), np.frombuffer(home["checks"], np.int64)
-        set_[tie] = set_[head]
+        value[:, tie] = value[:, head]
+        value[0] |= beaten
+        set_ = value[0]
         cut = np.concatenate([[0], np.cumsum(count)])
         some = np.flatnonzero(np.diff(np.concatenate([[0], np.cumsum(set_)])[cut]) > 0)
-        packed = [np.packbits(set_[cut[i] : cut[i + 1]]).tobytes() for i in some]
+        packed = [b"".join(np.packbits(v[cut[i] : cut[i + 1]]).tobytes() for v in value) for i in some]
         return pa.table({"key": pa.array(key[some], pa.int64()), "mark": pa.array(mark[some], pa.int64()), "bits": pa.array(packed, pa.binary())})
 
     sent = docs.select("key", "mark", "text").mapInArrow(send, ROWS)
@@ -152,8 +164,8 @@ def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable) -> Dat
     return sent.groupBy(to).applyInArrow(reply, ROWS).groupBy("block").applyInArrow(settle, "key long, mark long, bits binary")
 
 
-def in_place(bits: bytes, keys: np.ndarray, parts: int) -> np.ndarray:
-    """The bits of one document by position of its keys."""
-    out = np.zeros(len(keys), bool)
-    out[by_part(keys, np.zeros(len(keys), np.int8), parts)] = _bits(bits, len(keys))
-    return out
+def in_place(bits: bytes, keys: np.ndarray, parts: int, planes: int = 1) -> np.ndarray:
+    """The bits of one document by position of its keys: (keys,), or (planes, keys)."""
+    out = np.zeros((planes, len(keys)), bool)
+    out[:, by_part(keys, np.zeros(len(keys), np.int8), parts)] = _planes(bits, len(keys), planes)
+    return out[0] if planes == 1 else out

@@ -7,6 +7,7 @@ from worldjoin.llm.decontaminate import op4_decontamination
 from worldjoin.llm.jaccard import op6_ngram_jaccard
 from worldjoin.llm.quality import QUALITY_SQL, op10_quality_rules
 from worldjoin.llm.sharding import op1_sharding
+from worldjoin.llm.suffix import op8_suffix_dedup
 from worldjoin.llm.tokens import op5_token_counts
 from worldjoin.llm.toxicity import op3_toxicity
 from worldjoin.llm.windows import op7_substring_dedup
@@ -18,6 +19,7 @@ QUERIES = {
     "op5_token_counts": op5_token_counts,
     "op6_ngram_jaccard": op6_ngram_jaccard,
     "op7_substring_dedup": op7_substring_dedup,
+    "op8_suffix_dedup": op8_suffix_dedup,
     "op9_chat_formatting": op9_chat_formatting,
     "op10_quality_rules": op10_quality_rules,
 }
