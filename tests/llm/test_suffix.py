@@ -4,7 +4,7 @@ import random
 import pytest
 
 from worldjoin.llm import suffix
-from worldjoin.llm.suffix import dedup_bytes
+from worldjoin.llm.suffix import dedup_bytes, without_repeats
 
 
 def brute(rows, depth):
@@ -54,9 +54,10 @@ def test_whole_table(spark, sf):
 
 
 def test_kept_text_is_whole_characters(spark):
-    rows = [(1, "é" * 60 + "a"), (2, "bé" + "é" * 60)]
-    got = {r.key: r.kept_text for r in dedup_bytes(spark.createDataFrame(rows, "doc_id long, text string"), keep_text=True).collect()}
-    assert got == {1: rows[0][1], 2: "b" + "é"} or got[2] in ("b", "bé")
+    rows = [(1, "é" * 60 + "a"), (2, "bé" + "ü" + "é" * 60), (3, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "4 AS key", "5 AS spans")
+    got = {r.doc_id: (r.text, r.key, r.spans) for r in without_repeats(df).collect()}
+    assert got == {1: (rows[0][1], 4, 5), 2: ("béü", 4, 5), 3: (None, 4, 5)}
 
 
 def test_empty(spark):

@@ -67,9 +67,7 @@ def _block_rows(block: int, key, mark, count, keys, checks, parts: int, planes:
     own = [_pack(OWN, block, np.concatenate([key, mark]), count.astype(np.int64), np.packbits(is_head), tie.astype(np.int64), head_of[tie], np.packbits(beaten))]
     sent = np.flatnonzero(is_head)
     sent = sent[np.argsort(part[sent], kind="stable")]
-    cuts = group_starts(part[sent])
-    for lo, hi in zip(cuts, [*cuts[1:], len(sent)], strict=True):
-        at = sent[lo:hi]
+    for at in np.split(sent, group_starts(part[sent])[1:]) if n else []:
         run = group_starts(doc[at])
         size = np.diff(np.append(run, len(at)))
         own.append(_pack(int(part[at[0]]), block, doc[at[run]].astype(np.uint32), size.astype(np.uint32), key[doc[at[run]]], keys[at], checks[at], np.packbits(several[at])))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from worldjoin.llm.chat import CHAT_SQL, op9_chat_formatting
 from worldjoin.llm.decontaminate import op4_decontamination
 from worldjoin.llm.jaccard import op6_ngram_jaccard
+from worldjoin.llm.pieces import op2_sentencepiece
 from worldjoin.llm.quality import QUALITY_SQL, op10_quality_rules
 from worldjoin.llm.sharding import op1_sharding
 from worldjoin.llm.suffix import op8_suffix_dedup
@@ -14,6 +15,7 @@ from worldjoin.llm.windows import op7_substring_dedup
 
 QUERIES = {
     "op1_sharding": op1_sharding,
+    "op2_sentencepiece": op2_sentencepiece,
     "op3_toxicity": op3_toxicity,
     "op4_decontamination": op4_decontamination,
     "op5_token_counts": op5_token_counts,

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, chunks, group_starts, ranges, text_buffers
-from worldjoin.llm.common import keyed, read, real_id, text_bytes
+from worldjoin.llm.common import body, keyed, order_key, read, real_id, text_bytes
 from worldjoin.llm.exchange import OWN, as_batch, ask, in_place, part_of
 from worldjoin.llm.runindex import match_owners
 from worldjoin.runtime import drop, parts_for, table
@@ -277,41 +277,72 @@ def _whole(text: bytes, spans: np.ndarray) -> np.ndarray:
     return np.array(out, np.int64).reshape(-1, 2)
 
 
-def dedup_bytes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", depth: int = DEPTH, gram: int = GRAM, keep_text: bool = False) -> DataFrame:
-    """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256 (with keep_text, key, mark and kept_text instead: text less the whole characters removed).
+def _spans_of(docs: DataFrame, doc_id: str, text: str, depth: int, gram: int) -> DataFrame:
+    return repeated_spans(keyed(docs, doc_id, text), parts_for(docs.sparkSession, text_bytes(docs, text), 12 << 20), depth, gram)
+
+
+def _pieces(raw: bytes, pairs: np.ndarray) -> bytes:
+    at, kept = 0, []
+    for s, e in pairs.tolist():
+        kept.append(raw[at:s])
+        at = e
+    return b"".join([*kept, raw[at:]])
+
+
+def _pairs(spans: bytes | None) -> np.ndarray:
+    return np.frombuffer(spans, np.int64).reshape(-1, 2) if spans else np.zeros((0, 2), np.int64)
+
+
+def dedup_bytes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", depth: int = DEPTH, gram: int = GRAM) -> DataFrame:
+    """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256.
 
     A byte goes if a depth-byte string covers it that also starts in a document with a smaller doc_id, judged on the input;
     matches never cross documents. Null texts are empty. A null doc_id orders after all others; rows of one
     doc_id do not remove each other's bytes. Repeated rows each return their own row.
     """
-    spark = docs.sparkSession
-    rows = keyed(docs, doc_id, text)
-    parts = parts_for(spark, text_bytes(docs, text), 12 << 20)
-    spans = repeated_spans(rows, parts, depth, gram)
-    fields = [("key", pa.int64()), ("mark", pa.int64()), ("kept_text", pa.string())] if keep_text else [("key", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())]
-    kinds = "key long, mark long, kept_text string" if keep_text else "key long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+    schema = pa.schema([("key", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())])
 
     def cut(batches):
         for b in batches:
-            key, mark, found = (b.column(i).to_pylist() for i in (0, 1, 3))
-            data, offsets = text_buffers(b.column(2))
+            key, found = b.column(0).to_pylist(), b.column(2).to_pylist()
+            data, offsets = text_buffers(b.column(1))
             for lo, hi in chunks(offsets):
                 out = []
                 for i in range(lo, hi):
-                    raw = data[offsets[i] : offsets[i + 1]].tobytes()
-                    pairs = np.frombuffer(found[i], np.int64).reshape(-1, 2) if found[i] else np.zeros((0, 2), np.int64)
-                    if keep_text:
-                        pairs = _whole(raw, pairs)
-                    at, kept = 0, []
-                    for s, e in pairs.tolist():
-                        kept.append(raw[at:s])
-                        at = e
-                    kept = b"".join([*kept, raw[at:]])
-                    out.append((key[i], mark[i], kept.decode("utf-8", "replace")) if keep_text else (key[i], len(raw), len(raw) - len(kept), len(pairs), hashlib.sha256(kept).hexdigest()))
-                yield as_batch(out, pa.schema(fields))
-
-    out = rows.join(spans, ["key", "mark"], "left").select("key", "mark", "text", "spans").mapInArrow(cut, kinds)
-    return out if keep_text else out.withColumn("key", real_id("key")).withColumnRenamed("key", doc_id)
+                    raw, pairs = data[offsets[i] : offsets[i + 1]].tobytes(), _pairs(found[i])
+                    kept = _pieces(raw, pairs)
+                    out.append((key[i], len(raw), len(raw) - len(kept), len(pairs), hashlib.sha256(kept).hexdigest()))
+                yield as_batch(out, schema)
+
+    spans = _spans_of(docs, doc_id, text, depth, gram)
+    rows = keyed(docs, doc_id, text).join(spans, ["key", "mark"], "left").select("key", "text", "spans")
+    out = rows.mapInArrow(cut, "key long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return out.withColumn("key", real_id("key")).withColumnRenamed("key", doc_id)
+
+
+def without_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", depth: int = DEPTH, gram: int = GRAM) -> DataFrame:
+    """docs, all columns, with `text` less what dedup_bytes removes, drawn in to whole characters; null texts stay null."""
+    names = docs.columns
+    spans = _spans_of(docs, doc_id, text, depth, gram).select(F.col("key").alias("__wj_key"), F.col("mark").alias("__wj_mark"), F.col("spans").alias("__wj_spans"))
+    rows = docs.select("*", order_key(doc_id).alias("__wj_key"), F.xxhash64(body(text)).alias("__wj_mark"))
+    rows = rows.join(spans, ["__wj_key", "__wj_mark"], "left").select(*[F.col(f"`{c}`") for c in names], "__wj_spans")
+    at = names.index(text)
+
+    def cut(batches):
+        for b in batches:
+            for lo in range(0, b.num_rows, 512):
+                part = b.slice(lo, 512)
+                texts = []
+                for t, s in zip(part.column(at).to_pylist(), part.column(len(names)).to_pylist(), strict=True):
+                    if s:
+                        raw = t.encode()
+                        t = _pieces(raw, _whole(raw, _pairs(s))).decode()
+                    texts.append(t)
+                columns = list(part.columns[:-1])
+                columns[at] = pa.array(texts, pa.string())
+                yield pa.RecordBatch.from_arrays(columns, names=names)
+
+    return rows.mapInArrow(cut, docs.schema)
 
 
 def op8_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,9 +8,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, Words, chunks, group_starts, text_buffers
-from worldjoin.llm.common import body, order_key, read, real_id
+from worldjoin.llm.common import body, read
 
 WINDOW, STRIDE = 24, 12
 HIDDEN = 6
@@ -45,7 +46,7 @@ def _grams(w: Words) -> list[tuple[np.ndarray, np.ndarray]]:
         word = np.repeat(np.arange(len(count)), count)
         start = np.repeat(w.start, count) + (np.arange(len(word)) - np.repeat(np.cumsum(count) - count, count))
         h = BYTE_ROLL.spans(p, start, start + n) + (start == w.start[word]).astype(U) * U(0x9E3779B97F4A7C15) + U(n)
-        out.append((word, (h >> U(64 - 18)).astype(np.int64)))
+        out.append((word.astype(np.int32), (h >> U(64 - 18)).astype(np.int32)))
     return out
 
 
@@ -231,25 +232,29 @@ def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) ->
     return net
 
 
-def score(docs: DataFrame, net: Network, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, score): the highest sigmoid over all overlapping windows of the whole text. Null and empty texts score one empty window."""
-    schema = pa.schema([("key", pa.int64()), ("score", pa.float64())])
+def with_score(docs: DataFrame, net: Network, text: str = "text", into: str = "score") -> DataFrame:
+    """docs with one more column (replaced if there): the highest sigmoid over all overlapping windows of the whole text.
+
+    Null and empty texts score one empty window. Nothing is shuffled.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(net)  # bounded by the sample's words and TABLE
+    rest = [c for c in docs.columns if c != into]
+    rows = docs.select(*[F.col(f"`{c}`") for c in rest], body(text).alias("__wj_text"))
+    kind = T.StructType([*rows.drop("__wj_text").schema.fields, T.StructField(into, T.DoubleType())])
 
     def work(batches):
         net = shared.value
         for b in batches:
-            data, offsets = text_buffers(b.column(1))
+            data, offsets = text_buffers(b.column(b.num_columns - 1))
             for lo, hi in chunks(offsets):
                 w = Words(_fold(data[offsets[lo] : offsets[hi]]), offsets[lo : hi + 1] - offsets[lo], BREAKS, lower=True)
                 x = net.inputs(w)
                 doc, start, size = windows_of(w.first[:-1], w.count)
                 logit = np.concatenate([net.forward(*_cut(x, start[i : i + 8192], size[i : i + 8192])) for i in range(0, len(doc), 8192)])
                 best = np.maximum.reduceat(logit, group_starts(doc)).astype(np.float64)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(1 / (1 + np.exp(-best)))], schema=schema)
+                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns[:-1], pa.array(1 / (1 + np.exp(-best)))], names=[*rest, into])
 
-    rows = docs.select(order_key(doc_id).alias("key"), body(text).alias("text")).mapInArrow(work, "key long, score double")
-    return rows.select(real_id("key").alias(doc_id), "score")
+    return rows.mapInArrow(work, kind)
 
 
 def sample(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", label: str = "toxic", most: dict[int, int] = SAMPLE, where=None) -> tuple[list[str], list[int]]:
@@ -276,7 +281,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: s
     A null doc_id is not held out. Repeated rows give their own rows. Inputs of a score are the text's words and characters alone.
     """
     net = fit(*sample(docs, labels, doc_id, text, where=not_held_out(doc_id)))
-    out = score(docs, net, doc_id, text)
+    out = with_score(docs.select(doc_id, text), net, text)
     return out.select(doc_id, F.coalesce(~not_held_out(doc_id), F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
 
