@@ -1 +1 @@
-
+"""Column functions: similarities and features."""
