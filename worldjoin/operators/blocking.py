@@ -22,7 +22,8 @@ def key_pairs(keys: DataFrame) -> DataFrame:
 
 def gram_keys(df: DataFrame, attributes: tuple[str, ...] = ("given", "family"), n: int = 3, id_col: str = "instance_id") -> DataFrame:
     """(id, key): each n-gram of each attribute."""
-    per = [F.transform(qgrams(F.col(a), n), lambda g, a=a: F.concat(F.lit(a + ":"), g)) for a in attributes]
+    named = lambda a: F.transform(qgrams(F.col(a), n), lambda g: F.concat(F.lit(a + ":"), g))
+    per = [named(a) for a in attributes]
     every = F.array_distinct(F.flatten(F.array(*[F.coalesce(x, F.array().cast("array<string>")) for x in per])))
     return df.select(F.col(id_col).alias("id"), F.explode(every).alias("key"))
 

@@ -17,7 +17,7 @@ def draw_key(order: str = "md5", seed: int = 7, id_col: str = "instance_id") ->
 
 
 def elect(instances: DataFrame, edges: DataFrame, t1: float, pool: str = "unclaimed", order: str = "md5", seed: int = 7, max_rounds: int = 200) -> DataFrame:
-    """(canopy_id): centroids of the sequential draw, found in rounds.
+    """(canopy_id, draw): centroids of the sequential draw with their sort keys, found in rounds.
 
     Drawing in a fixed order is the lexicographically first independent set of the graph of claims (sim > t2, or > t1 for
     pool='remaining'): in a round every undecided instance that comes before all its undecided neighbours is drawn,
@@ -26,32 +26,31 @@ def elect(instances: DataFrame, edges: DataFrame, t1: float, pool: str = "unclai
     claims = edges if pool == "unclaimed" else edges.where(F.col("sim") > t1)
     keys = instances.select(F.col("instance_id").alias("id"), draw_key(order, seed).alias("key"))
     claims = table(claims.select("src", "dst"), "claims")
-    lonely = keys.join(claims, keys.id == claims.src, "left_anti").select("id")
+    lonely = keys.join(claims, keys.id == claims.src, "left_anti")
     open_ = table(keys.join(claims, keys.id == claims.src, "left_semi"), "open")
     chosen = None
     for _ in range(max_rounds):
         if not open_.limit(1).count():
             out = lonely if chosen is None else lonely.unionByName(chosen)
-            return out.select(F.col("id").alias("canopy_id"))
+            return out.select(F.col("id").alias("canopy_id"), F.col("key").alias("draw"))
         a, b = open_.select(F.col("id").alias("src"), F.col("key").alias("own")), open_.select(F.col("id").alias("dst"), F.col("key").alias("other"))
         rivals = claims.join(a, "src").join(b, "dst").groupBy("src").agg(F.min("other").alias("best"))
-        drawn = open_.join(rivals, open_.id == rivals.src, "left").where("best IS NULL OR key < best").select("id")
+        drawn = open_.join(rivals, open_.id == rivals.src, "left").where("best IS NULL OR key < best").select("id", "key")
         drawn = table(drawn if chosen is None else drawn.unionByName(chosen), "drawn")
-        gone = drawn.unionByName(claims.join(drawn, claims.src == drawn.id, "left_semi").select(F.col("dst").alias("id"))).distinct()
+        gone = drawn.select("id").unionByName(claims.join(drawn, claims.src == drawn.id, "left_semi").select(F.col("dst").alias("id"))).distinct()
         after = table(open_.join(gone, "id", "left_anti"), "open")
         drop(open_)
         open_, chosen = after, drawn
     raise RuntimeError(f"election not settled after {max_rounds} rounds")
 
 
-def membership(centroids: DataFrame, edges: DataFrame, t1: float, order: str = "md5", seed: int = 7) -> DataFrame:
+def membership(centroids: DataFrame, edges: DataFrame, t1: float) -> DataFrame:
     """(instance_id, canopy_id, role, sim): a centroid is core of its own; sim > t1 makes a core of the first such
     canopy in draw order, and a core is nowhere loose; else loose in every canopy."""
-    near = edges.join(centroids, edges.dst == centroids.canopy_id).select(F.col("src").alias("instance_id"), "canopy_id", "sim")
+    near = edges.join(centroids, edges.dst == centroids.canopy_id).select(F.col("src").alias("instance_id"), "canopy_id", "draw", "sim")
     near = near.join(centroids.select(F.col("canopy_id").alias("instance_id")), "instance_id", "left_anti")
-    first = F.min(F.when(F.col("sim") > t1, draw_key(order, seed, "canopy_id"))).over(Window.partitionBy("instance_id"))
-    ranked = near.select("*", first.alias("home"), draw_key(order, seed, "canopy_id").alias("key"))
-    roles = ranked.where("home IS NULL OR key = home").select("instance_id", "canopy_id", F.when(F.col("home").isNull(), "loose").otherwise("core").alias("role"), "sim")
+    first = F.min(F.when(F.col("sim") > t1, F.col("draw"))).over(Window.partitionBy("instance_id"))
+    roles = near.select("*", first.alias("home")).where("home IS NULL OR draw = home").select("instance_id", "canopy_id", F.when(F.col("home").isNull(), "loose").otherwise("core").alias("role"), "sim")
     own = centroids.select(F.col("canopy_id").alias("instance_id"), "canopy_id", F.lit("core").alias("role"), F.lit(1.0).alias("sim"))
     return own.unionByName(roles)
 
