@@ -69,10 +69,10 @@ def bayes_odds(features: DataFrame, labelled: DataFrame, bins: int = 5) -> DataF
     bin_of = lambda f: F.least(F.floor(F.col(f) * bins), F.lit(bins - 1)).cast("int")
     long = features.select("a", "b", F.explode(F.array(*[F.struct(F.lit(f).alias("f"), bin_of(f).alias("v")) for f in PAIR])).alias("x")).select("a", "b", "x.f", "x.v")
     seen = long.join(labelled, ["a", "b"])
-    prior = labelled.agg(F.sum("label").alias("P"), F.sum(1 - F.col("label")).alias("N"))
+    prior = labelled.agg(F.sum("label").alias("all_p"), F.sum(1 - F.col("label")).alias("all_n"))
     odds = seen.groupBy("f", "v").agg(F.sum("label").alias("p"), F.sum(1 - F.col("label")).alias("n")).crossJoin(F.broadcast(prior))
-    odds = odds.select("f", "v", F.ln(((F.col("p") + 1) / (F.col("P") + bins)) / ((F.col("n") + 1) / (F.col("N") + bins))).alias("w"))
-    base = prior.select(F.ln((F.col("P") + 1) / (F.col("N") + 1)).alias("base"))
+    odds = odds.select("f", "v", F.ln(((F.col("p") + 1) / (F.col("all_p") + bins)) / ((F.col("n") + 1) / (F.col("all_n") + bins))).alias("w"))
+    base = prior.select(F.ln((F.col("all_p") + 1) / (F.col("all_n") + 1)).alias("base"))
     total = long.join(F.broadcast(odds), ["f", "v"], "left").groupBy("a", "b").agg(F.sum(F.coalesce("w", F.lit(0.0))).alias("s"))  # bins * features rows
     return total.crossJoin(F.broadcast(base)).select("a", "b", F.round(F.col("s") + F.col("base"), 6).alias("log_odds"))
 

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+from worldjoin import resolution_queries
+from worldjoin.resolution_queries import flagship
+
 
 def queries() -> dict:
-    return {}
+    return dict(resolution_queries.Q)
 
 
 def oracle_sql() -> dict:
-    return {}
+    return dict(resolution_queries.SQL)
 
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+__all__ = ["flagship", "oracle_sql", "queries"]
