@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from worldjoin.llm.bytesops import ranges
 from worldjoin.llm.common import body, read
 from worldjoin.llm.tokens import SPACE, model_path, pieces, pre_tokens
 from worldjoin.runtime import table
@@ -20,7 +21,7 @@ SHARE = 200_000
 #: Characters of a word of that table at most; the fold copies its state with each edge.
 LONGEST = 64
 #: Words a worker remembers besides.
-REMEMBERED = 1 << 19
+REMEMBERED = 1 << 18
 UNKNOWN_LOSS = 10.0
 
 
@@ -39,9 +40,9 @@ def byte_ids(model: str) -> list[int]:
 
 
 def words(text: Column) -> Column:
-    """Words of one text: its spaces are marks, one more stands in front, and a word ends where a mark follows something else."""
-    marked = F.concat(F.lit(SPACE), F.replace(text, F.lit(" "), F.lit(SPACE)))
-    return F.when(text == "", F.array().cast("array<string>")).otherwise(F.split(marked, f"(?<=[^{SPACE}])(?={SPACE})"))
+    """Plain words of one text, a space mark in front of each: what stands between single spaces. (Words behind several spaces
+    are told apart only when a text is encoded; the table need not hold all words.)"""
+    return F.transform(F.filter(F.split(text, " "), lambda w: (w != "") & ~F.contains(w, F.lit(SPACE))), lambda w: F.concat(F.lit(SPACE), w))
 
 
 def edges(distinct: DataFrame, table_: DataFrame, longest: int, unknown: float, word: str = "word") -> DataFrame:
@@ -92,27 +93,26 @@ class TailEncoder:
 
     def __init__(self, model: str):
         rows = scored(model)
-        self.piece = {p: (i, s) for p, i, s in rows}
-        self.openings = {p[:n] for p, _, _ in rows for n in range(1, len(p) + 1)}
+        # every opening of a piece, with what the piece is, if it is one
+        self.piece: dict = {p[:n]: None for p, _, _ in rows for n in range(1, len(p) + 1)} | {p: (i, s) for p, i, s in rows}
         self.unknown, self.byte = rows[-1][2] - UNKNOWN_LOSS, byte_ids(model)
 
     def __call__(self, word: str) -> list[int]:
         n = len(word)
-        best: list = [0.0, *[None] * n]
+        best: list = [0.0, *[-1e300] * n]
         begin, ids = [0] * (n + 1), [0] * (n + 1)
-        piece, openings = self.piece, self.openings
+        piece, unknown = self.piece, self.unknown
         for i in range(n):
             base = best[i]
-            if word[i] not in piece:
-                if best[i + 1] is None or base + self.unknown > best[i + 1]:
-                    best[i + 1], begin[i + 1], ids[i + 1] = base + self.unknown, i, -ord(word[i]) - 1
+            if not piece.get(word[i]) and base + unknown > best[i + 1]:
+                best[i + 1], begin[i + 1], ids[i + 1] = base + unknown, i, -ord(word[i]) - 1
             for j in range(i + 1, n + 1):
-                part = word[i:j]
-                if part not in openings:
+                found = piece.get(word[i:j], False)
+                if found:
+                    if base + found[1] > best[j]:
+                        best[j], begin[j], ids[j] = base + found[1], i, found[0]
+                elif found is False:
                     break
-                found = piece.get(part)
-                if found and (best[j] is None or base + found[1] > best[j]):
-                    best[j], begin[j], ids[j] = base + found[1], i, found[0]
         out, at = [], n
         while at:
             out.append(ids[at])
@@ -138,71 +138,114 @@ def word_table(docs: DataFrame, model: str, text: str = "text", share: int = SHA
     return {r.word: tail.expand(r.ids) for r in encode_words(often, model).select("word", "ids").toLocalIterator()}
 
 
-def encode(docs: DataFrame, model: str, text: str = "text", into: str = "token_ids", share: int = SHARE) -> DataFrame:
-    """docs with one more column: the piece ids of the whole text (a column named `into` is replaced).
+class WordIds:
+    """Pieces of whole texts from a table of words that grows as words are met and starts afresh beyond REMEMBERED."""
+
+    def __init__(self, model: str, common: dict[str, list[int]]):
+        self.tail, self.common = TailEncoder(model), common
+        self.reset()
+
+    def reset(self) -> None:
+        self.number: dict[str, int] = {}
+        self.flat, self.begin, self.size = np.zeros(1 << 16, np.int32), np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+        self.used = 0
+
+    def _add(self, fresh: list[str]) -> None:
+        lists = [self.common.get(w) or self.tail(w) for w in fresh]
+        size = np.array([len(x) for x in lists], np.int64)
+        at, total = len(self.number), int(size.sum())
+        while len(self.flat) < self.used + total:
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while len(self.begin) < at + len(fresh):
+            self.begin, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.size))
+        self.flat[self.used : self.used + total] = [i for x in lists for i in x]
+        self.size[at : at + len(fresh)] = size
+        self.begin[at : at + len(fresh)] = self.used + np.cumsum(size) - size
+        self.number.update(zip(fresh, range(at, at + len(fresh)), strict=True))
+        self.used += total
+
+    def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts, number of each text's)."""
+        if len(self.number) > REMEMBERED:
+            self.reset()
+        split = []
+        for t in texts:
+            ws = pre_tokens(t)
+            split.append([SPACE + w for w in ws] if ws and ws[0][:1] != SPACE else ws)
+        self._add(list({w for ws in split for w in ws} - self.number.keys()))
+        number = self.number
+        at = np.array([number[w] for ws in split for w in ws], np.int64)
+        size = self.size[at]
+        count = np.concatenate([[0], np.cumsum(size)])
+        cut = np.cumsum([0, *map(len, split)])
+        return self.flat[np.repeat(self.begin[at], size) + ranges(size)], np.diff(count[cut])
+
+
+class Decoder:
+    """Text of piece ids, without the mark in front."""
 
-    The words that carry most of the text come from the lattice table, broadcast under its bound; the others fold their lattice where they
-    stand. Null and empty texts have no pieces. Characters outside the vocabulary become byte pieces.
-    """
-    spark = docs.sparkSession
-    known = spark.sparkContext.broadcast(word_table(docs, model, text, share))
-    rest = [c for c in docs.columns if c != into]
-    rows = docs.select(*[F.col(f"`{c}`") for c in rest], body(text).alias("__wj_text"))
-    kind = T.StructType([*rows.drop("__wj_text").schema.fields, T.StructField(into, T.ArrayType(T.IntegerType()))])
+    def __init__(self, model: str):
+        byte = {i: bytes([b]) for b, i in enumerate(byte_ids(model))}
+        self.raw = [byte.get(i) or p.replace(SPACE, " ").encode() for i, (p, _, _) in enumerate(pieces(model))]
+
+    def __call__(self, ids: list[int] | None) -> str:
+        t = b"".join(map(self.raw.__getitem__, ids or ())).decode("utf-8", "replace")
+        return t[1:] if t[:1] == " " else t
+
+
+def _with_ids(rows: DataFrame, model: str, known, into: str, check: bool) -> DataFrame:
+    """rows less their last column, a text, with its ids; with check, also whether decoding them gives the text (its own space marks as spaces)."""
+    rest = rows.columns[:-1]
+    kind = T.StructType([*rows.schema.fields[:-1], T.StructField(into, T.ArrayType(T.IntegerType())), *([T.StructField("round_trip", T.BooleanType())] if check else [])])
 
     def work(batches):
-        tail, seen = TailEncoder(model), {}
-        common = known.value
+        ids_of, decode_ = WordIds(model, known.value), Decoder(model)
         for b in batches:
-            for lo in range(0, b.num_rows, 512):
-                part = b.slice(lo, 512)
-                values, size = [], []
-                for t in part.column(part.num_columns - 1).to_pylist():
-                    ws = pre_tokens(t)
-                    if ws and ws[0][0] != SPACE:
-                        ws = [SPACE + w for w in ws]
-                    before = len(values)
-                    for w in ws:
-                        ids = common.get(w) or seen.get(w)
-                        if ids is None:
-                            if len(seen) >= REMEMBERED:
-                                seen.clear()
-                            ids = seen[w] = tail(w)
-                        values += ids
-                    size.append(len(values) - before)
-                lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *size]), pa.int32()), pa.array(values, pa.int32()))
-                yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists], names=[*rest, into])
+            for lo in range(0, b.num_rows, 256):
+                part = b.slice(lo, 256)
+                texts = part.column(part.num_columns - 1).to_pylist()
+                values, size = ids_of(texts)
+                cut = np.concatenate([[0], np.cumsum(size)])
+                out = [*part.columns[:-1], pa.ListArray.from_arrays(pa.array(cut, pa.int32()), pa.array(values, pa.int32()))]
+                if check:
+                    out.append(pa.array([decode_(values[a:e].tolist()) == t.replace(SPACE, " ") for t, a, e in zip(texts, cut[:-1], cut[1:], strict=True)], pa.bool_()))
+                yield pa.RecordBatch.from_arrays(out, names=[f.name for f in kind])
 
     return rows.mapInArrow(work, kind)
 
 
+def encode(docs: DataFrame, model: str, text: str = "text", into: str = "token_ids", share: int = SHARE) -> DataFrame:
+    """docs with one more column: the piece ids of the whole text (a column named `into` is replaced).
+
+    The words that carry most of the text come from the lattice table, broadcast under its bound; the others fold their lattice where they
+    stand. Null and empty texts have no pieces. Characters outside the vocabulary become byte pieces.
+    """
+    known = docs.sparkSession.sparkContext.broadcast(word_table(docs, model, text, share))
+    rest = [F.col(f"`{c}`") for c in docs.columns if c != into]
+    return _with_ids(docs.select(*rest, body(text).alias("__wj_text")), model, known, into, False)
+
+
 def decode(rows: DataFrame, model: str, ids: str = "token_ids", into: str = "decoded") -> DataFrame:
-    """rows with one more column: the text of the ids, without the mark in front. Null ids give the empty text."""
+    """rows with one more column: the text of the ids. Null ids give the empty text."""
     rest = [c for c in rows.columns if c != into]
     rows = rows.select(*[F.col(f"`{c}`") for c in rest])
     at = rest.index(ids)
 
     def work(batches):
-        byte = {i: bytes([b]) for b, i in enumerate(byte_ids(model))}
-        raw = [byte.get(i) or p.replace(SPACE, " ").encode() for i, (p, _, _) in enumerate(pieces(model))]
+        decode_ = Decoder(model)
         for b in batches:
-            for lo in range(0, b.num_rows, 512):
-                part = b.slice(lo, 512)
-                texts = []
-                for x in part.column(at).to_pylist():
-                    t = b"".join(map(raw.__getitem__, x or ())).decode("utf-8", "replace")
-                    texts.append(t[1:] if t[:1] == " " else t)
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], names=[*rest, into])
+            for lo in range(0, b.num_rows, 256):
+                part = b.slice(lo, 256)
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array([decode_(x) for x in part.column(at).to_pylist()], pa.string())], names=[*rest, into])
 
     return rows.mapInArrow(work, T.StructType([*rows.schema.fields, T.StructField(into, T.StringType())]))
 
 
 def encoded_documents(docs: DataFrame, model: str, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row per document: doc_id, n_tokens, token_ids, round_trip (decoding gives the text again, its own space marks as spaces)."""
-    one = docs.select(F.col(doc_id).alias("doc_id"), body(text).alias("text"))
-    both = decode(encode(one, model), model)
-    same = F.col("decoded") == F.replace("text", F.lit(SPACE), F.lit(" "))
-    return both.select(F.col("doc_id").alias(doc_id), F.size("token_ids").cast("long").alias("n_tokens"), "token_ids", same.alias("round_trip"))
+    """One row per document: doc_id, token_ids, round_trip (decoding gives the text again, its own space marks as spaces), n_tokens."""
+    known = docs.sparkSession.sparkContext.broadcast(word_table(docs, model, text))
+    out = _with_ids(docs.select(F.col(doc_id).alias("doc_id"), body(text).alias("text")), model, known, "token_ids", True)
+    return out.withColumn("n_tokens", F.size("token_ids").cast("long")).withColumnRenamed("doc_id", doc_id)
 
 
 def op2_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
