@@ -2,16 +2,16 @@
 
 from __future__ import annotations
 
-from worldjoin import resolution_queries
+from worldjoin import relational_queries, resolution_queries
 from worldjoin.resolution_queries import flagship
 
 
 def queries() -> dict:
-    return dict(resolution_queries.Q)
+    return relational_queries.Q | resolution_queries.Q
 
 
 def oracle_sql() -> dict:
-    return dict(resolution_queries.SQL)
+    return relational_queries.SQL | resolution_queries.SQL
 
 
 __all__ = ["flagship", "oracle_sql", "queries"]

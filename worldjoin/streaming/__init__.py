@@ -1 +1,115 @@
+"""Structured Streaming: arriving instances, windows of arriving relations, upkeep of canopies. Every query runs to the end of its source and stops."""
 
+from __future__ import annotations
+
+import uuid
+from collections.abc import Callable
+
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+from worldjoin.functions.similarity import InstanceSim
+from worldjoin.operators import blocking, canopy
+from worldjoin.runtime import shared_dir, table
+
+EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+
+
+def source(spark: SparkSession, sf_dir: str, name: str = "events", schema: str = EVENTS) -> DataFrame:
+    """A file stream over one table; `ts` becomes a zoned timestamp, as watermarks need."""
+    df = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/{name}.parquet*")
+    return df.withColumn("ts", df["ts"].cast("timestamp")) if "ts" in df.columns else df
+
+
+def finish(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
+    """Run to the end of the source and give the rows as a table in the shared folder (written once for each batch, whatever is retried)."""
+    spark = stream.sparkSession
+    where = f"{shared_dir(spark)}/worldjoin/stream-{uuid.uuid4().hex}"
+
+    def keep(df: DataFrame, batch: int) -> None:
+        df.write.mode("overwrite").parquet(f"{where}/out/batch={batch}")
+
+    q = stream.writeStream.outputMode(mode).foreachBatch(each or keep).option("checkpointLocation", f"{where}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    if each:
+        return spark.createDataFrame([], stream.schema)
+    out = spark.read.schema(T.StructType([*stream.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(f"{where}/out")
+    return out.where(F.col("batch") == out.agg(F.max("batch")).first()[0]).drop("batch") if mode == "complete" else out.drop("batch")
+
+
+def tumbling(events: DataFrame, width: str = "7 days") -> DataFrame:
+    w = F.window("ts", width)
+    return events.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 2).alias("total")).select(F.col("w.start").alias("start"), "event_type", "n", "total")
+
+
+def sliding(events: DataFrame, width: str = "14 days", step: str = "7 days") -> DataFrame:
+    return events.groupBy(F.window("ts", width, step).alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
+
+
+def sessions(events: DataFrame, gap: str = "2 days") -> DataFrame:
+    return events.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), F.col("w.end").alias("stop"), "user_id", "n")
+
+
+def deduplicated(events: DataFrame, delay: str = "30 days") -> DataFrame:
+    return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def with_entities(events: DataFrame, entities: DataFrame) -> DataFrame:
+    """Arriving rows joined to stored entities (truth ids of their members stand for users)."""
+    return events.join(entities, "user_id")
+
+
+def interval_join(events: DataFrame, within: str = "1 hour") -> DataFrame:
+    """Purchases within an hour of a click by the same user: both sides are streams with watermarks."""
+    a = events.where("event_type = 'click'").select(F.col("user_id").alias("u"), F.col("ts").alias("t0"), F.col("event_id").alias("click")).withWatermark("t0", "1 day")
+    b = events.where("event_type = 'purchase'").select("user_id", "ts", "event_id").withWatermark("ts", "1 day")
+    return a.join(b, F.expr(f"u = user_id AND ts >= t0 AND ts <= t0 + INTERVAL {within}")).select("click", F.col("event_id").alias("purchase"))
+
+
+def running_counts(events: DataFrame) -> DataFrame:
+    """Events of each user so far, one row for each batch that has some: custom state."""
+
+    def step(key, pdfs, state: GroupState):
+        n = (state.get[0] if state.exists else 0) + sum(len(p) for p in pdfs)
+        state.update((n,))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+
+    return events.groupBy("user_id").applyInPandasWithState(step, "user_id long, n long", "n long", "update", GroupStateTimeout.NoTimeout)
+
+
+class CanopyStore:
+    """Canopies kept up as instances arrive: draw order is arrival, then hash, so stored centroids never change.
+
+    Each batch compares its instances with the stored ones by blocking keys, claims what stored centroids claim, and elects among
+    the rest; a store of all instances in arrival order is equal to one built at once.
+    """
+
+    def __init__(self, spark: SparkSession, sim: InstanceSim, t1: float, t2: float, keys: Callable[[DataFrame], DataFrame]):
+        self.spark, self.sim, self.t1, self.t2, self.keys = spark, sim, t1, t2, keys
+        self.instances: DataFrame | None = None
+        self.edges: DataFrame | None = None
+        self.canopies: DataFrame | None = None
+
+    def add(self, batch: DataFrame, batch_id: int) -> None:
+        fresh = table(batch.withColumn("place", F.concat(F.lpad(F.lit(str(batch_id)), 9, "0"), F.md5(F.concat(F.lit("7:"), F.col("instance_id").cast("string"))))), "fresh")
+        every = fresh if self.instances is None else self.instances.unionByName(fresh)
+        keys = self.keys(every)
+        new = self.keys(fresh)
+        pairs = new.select(F.col("id").alias("x"), "key").join(keys, "key").where("x <> id").select(F.least("x", "id").alias("src"), F.greatest("x", "id").alias("dst")).distinct()
+        more = blocking.edges(every, pairs, self.sim, self.t2)
+        edges = table(more if self.edges is None else self.edges.unionByName(more), "edges")
+        if self.canopies is None:
+            free, old = fresh, None
+        else:
+            claimed = edges.join(self.canopies, edges.dst == self.canopies.canopy_id, "left_semi").select(F.col("src").alias("instance_id")).distinct()
+            free, old = fresh.join(claimed, "instance_id", "left_anti"), self.canopies
+        inner = edges.join(free.select(F.col("instance_id").alias("src")), "src", "left_semi").join(free.select(F.col("instance_id").alias("dst")), "dst", "left_semi")
+        drawn = canopy.elect(free, inner, self.t1, order="column:place")
+        self.canopies = table(drawn if old is None else old.unionByName(drawn), "canopies")
+        self.instances, self.edges = table(every, "instances"), edges
+
+    def members(self) -> DataFrame:
+        return canopy.membership(self.canopies, self.edges, self.t1)
