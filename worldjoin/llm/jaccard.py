@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import heapq
 from bisect import bisect_left
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -20,8 +21,10 @@ from worldjoin.runtime import drop, parts_for, table
 GROUP = 2048
 #: A list is long, and probed instead of merged, beyond this many entries.
 LONG_LIST = 64
+#: Documents looked at for common shingles, and how many of them must have one.
+SAMPLE, COMMON = 4000, 8
 INFO, EDGE = -1, -2
-_SENT = pa.schema([("part", pa.int64()), ("sigs", pa.binary()), ("docs", pa.binary()), ("ns", pa.binary())])
+_SENT = pa.schema([("part", pa.int64()), ("bucket", pa.int64()), ("sigs", pa.binary()), ("docs", pa.binary()), ("ns", pa.binary())])
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -48,63 +51,111 @@ def size_class(n: np.ndarray, least: int) -> np.ndarray:
     return np.floor(np.log(np.maximum(n, 1)) / np.log(100 / least) + 1e-9).astype(np.int64)
 
 
-def class_parts(q: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
-    """(parts, slack) of each class: two linked sets of classes q and q + 1 differ in at most d shingles, so of
-    d + 1 + slack parts of the hash space at least slack + 1 hold the same shingles of both."""
+def class_groups(q: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """(groups, slack) of each class. Two linked sets of classes q and q + 1 differ in at most d shingles, so of
+    d // 2 + 1 + slack groups of the hash space at least slack + 1 differ in one shingle or none."""
     top = np.exp((q + 1) * np.log(100 / least)) + 1
     union_loss = (100 - least) / (100 + least)
     differ = np.floor(union_loss * top * (1 + 100 / least) + 1e-6).astype(np.int64)
-    slack = (differ // 25).astype(np.int64)
-    return differ + 1 + slack, slack
+    slack = np.where(differ > 1, differ // 8 + 1, 0)
+    return differ // 2 + 1 + slack, slack
 
 
-def signatures(row: np.ndarray, h: np.ndarray, rows: int, least: int) -> tuple[np.ndarray, np.ndarray]:
-    """(row, signature): hash of each part's content, under the set's own size class and the one below.
+def common_shingles(docs: DataFrame, width: int) -> np.ndarray:
+    """Shingles that at least COMMON of about SAMPLE documents, taken by hash of their key, have. Any set of shingles would do for
+    exact results: it only decides how well signatures tell documents apart. At most SAMPLE / COMMON of a document's length are held."""
+    rate = min(1.0, SAMPLE / max(docs.count(), 1))
+    rows = docs.where(F.pmod(F.xxhash64("key", F.lit(17)), F.lit(1_000_000)) < int(rate * 1_000_000)).select("text").collect()
+    found = []
+    for lo in range(0, len(rows), 256):
+        raw = [r.text.encode() for r in rows[lo : lo + 256]]
+        data = np.frombuffer(b"".join(raw), np.uint8)
+        found.append(shingle_sets(data, np.cumsum([0, *map(len, raw)]), width)[1])
+    every, count = np.unique(np.concatenate(found), return_counts=True) if found else (np.zeros(0, U), np.zeros(0, np.int64))
+    return every[count >= COMMON]
 
-    Parts without shingles say nothing and are left out, unless a set has more of them than the slack: then its equal
-    parts might all be empty, and the empty ones count too.
+
+def signatures(row: np.ndarray, h: np.ndarray, rows: int, least: int, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(row, signature) of each set, without its common shingles if they are at most 65 % of it, and of all of it if they are at least 35 %.
+
+    Leaving out the same shingles everywhere never adds a difference, and linked sets' shares of common ones are close enough
+    that both give the one kind of signatures or both the other.
     """
     n = np.bincount(row, minlength=rows)
+    is_common = common[np.minimum(np.searchsorted(common, h), len(common) - 1)] == h if len(common) else np.zeros(len(h), bool)
+    share = np.bincount(row, is_common, minlength=rows) / np.maximum(n, 1)
+    first = (share <= 0.65)[row] & ~is_common
+    kinds = [_signatures(row[first], h[first], np.where(share <= 0.65, n, 0), least, 0)]
+    second = (share >= 0.35)[row]
+    kinds.append(_signatures(row[second], h[second], np.where(share >= 0.35, n, 0), least, 1))
+    return tuple(np.concatenate(x) for x in zip(*kinds, strict=True))
+
+
+def _signatures(row: np.ndarray, h: np.ndarray, n: np.ndarray, least: int, kind: int) -> tuple[np.ndarray, np.ndarray]:
+    """Signatures of sets of full size n (0: none), under the set's own size class and the one below.
+
+    A group is cut in three parts; each signature is the content of a group without one of its parts. Sets that differ in at most one
+    shingle of a group agree without the part that has it. A signature without shingles says nothing and is left out,
+    unless more groups than the slack have such ones: then only they might agree, and they count too.
+    """
+    rows = len(n)
     own = size_class(n, least)
     out_row, out = [], []
     for below in (0, 1):
         q = own - below
-        parts, slack = class_parts(q, least)
-        part = (mix(h + q[row].astype(U)) % parts[row].astype(U)).astype(np.int64)
-        order = np.lexsort((part, row))
-        r, p = row[order], part[order]
-        head = np.flatnonzero(np.concatenate([[True], (r[1:] != r[:-1]) | (p[1:] != p[:-1])])) if len(r) else np.zeros(0, np.int64)
-        if not len(head):
-            continue
-        content = np.add.reduceat(mix(h[order] ^ U(0xC2B2AE3D27D4EB4F)), head)
-        label = q[r[head]].astype(U) << U(32) | p[head].astype(U)
-        out_row.append(r[head])
-        out.append(mix(content ^ mix(label + U(1))))
-        filled = np.bincount(r[head], minlength=rows)
-        for i in np.flatnonzero((n > 0) & (parts - filled > slack)):
-            held = p[head[r[head] == i]] if rows < 64 else p[head[np.searchsorted(r[head], i) : np.searchsorted(r[head], i, "right")]]
-            empty = np.setdiff1d(np.arange(parts[i]), held)
-            out_row.append(np.full(len(empty), i))
-            out.append(mix(mix((U(q[i]) << U(32) | empty.astype(U)) + U(1))))
-    if not out:
-        return np.zeros(0, np.int64), np.zeros(0, U)
+        groups, slack = class_groups(q, least)
+        begin = np.concatenate([[0], np.cumsum(np.where(n > 0, groups, 0))])
+        at = mix(h + q[row].astype(U))
+        slot = begin[row] + (at % groups[row].astype(U)).astype(np.int64)  # one slot for each group of each set
+        part = ((at >> U(40)) % U(3)).astype(np.int64)
+        order = np.argsort(slot * 3 + part, kind="stable")
+        cell = (slot * 3 + part)[order]
+        head = group_starts(cell)
+        content, count = np.zeros(3 * begin[-1], U), np.zeros(3 * begin[-1], np.int64)
+        if len(head):
+            content[cell[head]] = np.add.reduceat(mix(h[order] ^ U(0xC2B2AE3D27D4EB4F)), head)
+            count[cell[head]] = np.diff(np.append(head, len(cell)))
+        content, count = content.reshape(-1, 3), count.reshape(-1, 3)
+        rest, left = content.sum(1, keepdims=True) - content, count.sum(1, keepdims=True) - count
+        owner = np.repeat(np.arange(rows), np.diff(begin))
+        weak = np.bincount(owner, (left == 0).any(1), minlength=rows)
+        use = (left > 0) | (weak > slack)[owner][:, None]
+        label = (q[owner].astype(U) << U(40)) + (U(kind) << U(62)) + (np.arange(begin[-1]) - begin[owner]).astype(U) * U(4)
+        sig = mix(rest ^ mix(label[:, None] + np.arange(1, 4, dtype=U)))
+        out_row.append(np.repeat(owner, 3)[use.ravel()])
+        out.append(sig[use])
     return np.concatenate(out_row), np.concatenate(out)
 
 
 def _star(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Smallest document of each signature, and an edge to it from every other: (signatures, smallest, doc, to)."""
+    """Smallest document of each signature, and edges that connect what the signatures do, at most one for each document but
+    the smallest of its component: (signatures, smallest, doc, to)."""
     order = np.lexsort((doc, sig))
     sig, doc = sig[order], doc[order]
     head = group_starts(sig)
     least = np.repeat(doc[head], np.diff(np.append(head, len(sig))))
     far = doc != least
     pairs = np.unique(np.stack([doc[far], least[far]], 1), axis=0) if far.any() else np.zeros((0, 2), np.int64)
-    return sig[head], doc[head], pairs[:, 0], pairs[:, 1]
+    ids, at = np.unique(pairs, return_inverse=True)
+    one = _Union(len(ids))
+    for i, j in at.reshape(-1, 2).tolist():
+        one.join(i, j)
+    root = np.array([one.find(i) for i in range(len(ids))], np.int64)
+    tied = np.flatnonzero(root != np.arange(len(ids)))
+    return sig[head], doc[head], ids[tied], ids[root[tied]]
 
 
 def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
     """Rows (part, sigs, docs, ns): set sizes of all documents (part INFO) and edges between documents that share a signature (part EDGE)."""
 
+    common = common_shingles(docs, width)
+
+    def ties(a: np.ndarray, b: np.ndarray) -> list[tuple]:
+        """Edges by bucket of their larger document, where repeats from other parts meet them."""
+        bucket = part_of(np.maximum(a, b).astype(U), parts)
+        order = np.argsort(bucket, kind="stable")
+        return [(EDGE, int(bucket[at[0]]), b"", a[at].tobytes(), b[at].tobytes()) for at in np.split(order, group_starts(bucket[order])[1:]) if len(at)]
+
     def send(batches):
         held, size = [], 0
 
@@ -113,11 +164,11 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
             sig, doc = (np.concatenate(x) for x in zip(*held, strict=True))
             held, size = [], 0
             sig, doc, a, b = _star(sig, doc)
-            out = [(EDGE, b"", a.tobytes(), b.tobytes())] if len(a) else []
+            out = ties(a, b)
             part = part_of(sig, parts)
             order = np.argsort(part, kind="stable")
             for at in np.split(order, group_starts(part[order])[1:]) if len(order) else []:
-                out.append((int(part[at[0]]), sig[at].tobytes(), doc[at].tobytes(), b""))
+                out.append((int(part[at[0]]), 0, sig[at].tobytes(), doc[at].tobytes(), b""))
             return as_batch(out, _SENT)
 
         for b in batches:
@@ -126,8 +177,8 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
             for lo, hi in chunks(offsets):
                 row, h = shingle_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
                 n = np.bincount(row, minlength=hi - lo)
-                yield as_batch([(INFO, b"", key[lo:hi].tobytes(), n.astype(np.int64).tobytes())], _SENT)
-                r, sig = signatures(row, h, hi - lo, least)
+                yield as_batch([(INFO, 0, b"", key[lo:hi].tobytes(), n.astype(np.int64).tobytes())], _SENT)
+                r, sig = signatures(row, h, hi - lo, least, common)
                 held.append((sig, key[lo:hi][r]))
                 size += int(offsets[hi] - offsets[lo])
                 if size >= BLOCK:
@@ -143,15 +194,26 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
         sig = np.concatenate([np.frombuffer(r["sigs"], U) for r in rows])
         doc = np.concatenate([np.frombuffer(r["docs"], np.int64) for r in rows])
         _, _, a, b = _star(sig, doc)
-        return pa.Table.from_batches([as_batch([(EDGE, b"", a.tobytes(), b.tobytes())], _SENT)])
+        return pa.Table.from_batches([as_batch(ties(a, b), _SENT)])
 
-    kinds = "part long, sigs binary, docs binary, ns binary"
+    kinds = "part long, bucket long, sigs binary, docs binary, ns binary"
     sent = docs.select("key", "text").mapInArrow(send, kinds)
     # sizes and ready edges pass through in many small groups
     to = F.when(F.col("part") < 0, -1 - F.pmod(F.xxhash64("docs"), F.lit(8 * parts))).otherwise(F.col("part")).alias("to")
     return sent.groupBy(to).applyInArrow(meet, kinds)
 
 
+def _edges(coarse: DataFrame) -> DataFrame:
+    """(src, dst): what the packed edges connect, each bucket's once."""
+
+    def once(t: pa.Table) -> pa.Table:
+        a, b = (np.concatenate([np.frombuffer(x, np.int64) for x in t.column(c).to_pylist()]) for c in ("docs", "ns"))
+        pairs = np.unique(np.stack([a, b], 1), axis=0)
+        return pa.table({"src": pairs[:, 0], "dst": pairs[:, 1]})
+
+    return coarse.where(F.col("part") == EDGE).groupBy("bucket").applyInArrow(once, "src long, dst long")
+
+
 def _unpacked(coarse: DataFrame, part: int, names: tuple[str, str]) -> DataFrame:
     def work(batches):
         for b in batches:
@@ -173,8 +235,9 @@ class SkipIndex:
             self.lists.setdefault(x, []).append(len(self.sets))
         self.sets.append(s)
 
-    def search(self, s: np.ndarray, settled) -> list[int]:
-        """Members whose overlap with s reaches the bound; `settled(i)` says that a link to i would join nothing new.
+    def search(self, s: np.ndarray, settled) -> Iterator[int]:
+        """Members whose overlap with s reaches the bound, the likeliest first; `settled(i)` says that a link to i would join
+        nothing new, and is asked after the caller has taken what was found before.
 
         A partner has between least % and 100/least of the size, so the overlap needed is at least `need`. Lists are
         divided: the longest, at most need - 1 of them and only those over LONG_LIST, are not merged; a candidate of the merged ones is
@@ -184,7 +247,7 @@ class SkipIndex:
         need = -(-least * n // 100)  # overlap >= least/100 * union >= least/100 * n
         lists = sorted((x for x in map(self.lists.get, s.tolist()) if x), key=len)
         if len(lists) < need:
-            return []
+            return
         cut = len(lists)
         while cut > len(lists) - (need - 1) and len(lists[cut - 1]) > LONG_LIST:
             cut -= 1
@@ -192,10 +255,13 @@ class SkipIndex:
         needed_short = need - len(long)
         merged = np.concatenate([np.asarray(x) for x in short]) if len(short) * 4 > 64 else np.array(list(heapq.merge(*short)), np.int64)
         member, seen = np.unique(merged, return_counts=True)
-        found = []
-        for i, c in zip(member[seen >= needed_short].tolist(), seen[seen >= needed_short].tolist(), strict=True):
+        member, seen = member[seen >= needed_short], seen[seen >= needed_short]
+        order = np.argsort(-seen, kind="stable")
+        for i, c in zip(member[order].tolist(), seen[order].tolist(), strict=True):
+            if settled(i):
+                continue
             m = len(self.sets[i])
-            if settled(i) or 100 * min(m, n) < least * max(m, n):
+            if 100 * min(m, n) < least * max(m, n):
                 continue
             bound = -(-least * (n + m) // (100 + least))
             left = len(long)
@@ -206,8 +272,7 @@ class SkipIndex:
                 c += at < len(x) and x[at] == i
                 left -= 1
             if c >= bound:
-                found.append(i)
-        return found
+                yield i
 
 
 class _Union:
@@ -244,48 +309,47 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     """One row per document: doc_id, n_shingles, component_id (smallest doc_id that links reach).
 
     Two documents link when 100 * |intersection| >= least * |union| of their sets of `width`-word shingles (ASCII lower case;
-    64-bit hashes). Linked sets must share a part of the hash space with equal content (pigeonhole), so documents are first
-    grouped by equal parts, each linked only to the part's smallest document. Within such a group each distinct set is
+    64-bit hashes). Linked sets must agree in a group of the hash space but for one shingle at most (pigeonhole), so documents are first
+    joined over equal signatures of such groups, each linked only to the signature's smallest document. Within such a group each distinct text is
     searched once against the inverted lists of the others; a group over GROUP sets is searched block
     against block. Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
     and no link between different texts is lost. Null and empty texts have no shingles and link with nothing. A null doc_id is its own
     component with a null id unless it links. Repeated rows of one id give a row each; of different texts under one id
     the links count for the id.
     """
+    if not 54 <= least <= 100:
+        raise ValueError("similarities of 0.54 to 1: below, the two kinds of signatures need not meet")
     spark = docs.sparkSession
-    rows = keyed(docs, doc_id, text)
+    rows = keyed(docs, doc_id, text).withColumn("crc", F.crc32(F.col("text").cast("binary"))).withColumn("size", F.octet_length("text"))
     parts = parts_for(spark, text_bytes(docs, text), 8 << 20)
     coarse = table(_coarse(rows, width, least, parts), "coarse")
-    groups = table(connected(_unpacked(coarse, EDGE, ("src", "dst"))), "groups")
+    groups = table(connected(_edges(coarse)), "groups")
+    # equal texts link to their smallest document, which alone is searched
+    same = ["mark", "crc", "size"]
+    worded = rows.where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
+    texts = table(worded.groupBy(*same).agg(F.min("key").alias("rep"), F.count("*").alias("n")), "texts")
+    copies = worded.select("key", *same).join(texts.where("n > 1"), same).where("key != rep").select(F.col("key").alias("src"), F.col("rep").alias("dst"))
+    members = table(texts.join(groups, texts.rep == groups.node).select("component", "rep", "mark"), "members")
+    # groups over GROUP texts are dealt into blocks by hash, so that a pair of blocks fits one task
+    sizes = members.groupBy("component").agg(F.count("*").alias("n")).where("n > 1")
+    placed = members.join(sizes, "component").select("component", F.col("rep").alias("key"), "mark", F.ceil(F.col("n") / GROUP).cast("int").alias("blocks"))
+    placed = table(placed.withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")), "placed")
 
     def sets_of(batches):
-        schema = pa.schema([("component", pa.int64()), ("key", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("items", pa.binary())])
+        schema = pa.schema([("component", pa.int64()), ("rep", pa.int64()), ("blocks", pa.int32()), ("block", pa.int32()), ("items", pa.binary())])
         for b in batches:
-            data, offsets = text_buffers(b.column(2))
+            data, offsets = text_buffers(b.column(4))
             for lo, hi in chunks(offsets):
                 row, h = shingle_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
                 cut = np.searchsorted(row, np.arange(hi - lo + 1))
-                sums = np.zeros(len(h) + 1, U)
-                out = []
-                np.cumsum(mix(h + U(7)), out=sums[1:])
-                other = np.zeros(len(h) + 1, U)
-                np.cumsum(mix(h ^ U(0xA5A5A5A5A5A5A5A5)), out=other[1:])
-                h1, h2 = (sums[cut[1:]] - sums[cut[:-1]]).view(np.int64), (other[cut[1:]] - other[cut[:-1]]).view(np.int64)
-                out = [h[cut[i] : cut[i + 1]].tobytes() for i in range(hi - lo)]
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), b.column(1).slice(lo, hi - lo), pa.array(h1), pa.array(h2), pa.array(out, pa.binary())], schema=schema)
-
-    grouped = rows.join(groups, rows.key == groups.node).select("component", "key", "text")
-    sets = grouped.mapInArrow(sets_of, "component long, key long, h1 long, h2 long, items binary")
-    # one row for each distinct set of a group, under its smallest document; copies link to that one
-    sets = table(sets.where(F.length("items") > 0), "sets")
-    firsts = table(sets.groupBy("component", "h1", "h2").agg(F.min("key").alias("rep"), F.min_by("items", "key").alias("items")), "firsts")
-    copies = sets.select("component", "h1", "h2", "key").join(firsts.drop("items"), ["component", "h1", "h2"]).where("key != rep").select(F.col("key").alias("src"), F.col("rep").alias("dst"))
-    # block of each set in its group: groups over GROUP sets are dealt into blocks by hash, so that a pair of blocks fits one task
-    sizes = firsts.groupBy("component").agg(F.count("*").alias("n")).where("n > 1")
-    placed = firsts.join(sizes, "component").select("component", "rep", "items", F.ceil(F.col("n") / GROUP).cast("int").alias("blocks"))
-    placed = placed.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+                items = [h[cut[i] : cut[i + 1]].tobytes() for i in range(hi - lo)]
+                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns[:4], pa.array(items, pa.binary())], schema=schema)
+
+    # both sides grow with the documents: neither is ever broadcast
+    grouped = rows.select("key", "mark", "text").dropDuplicates(["key", "mark"]).join(placed.hint("merge"), ["key", "mark"])
+    sets = grouped.select("component", "key", "blocks", "block", "text").mapInArrow(sets_of, "component long, rep long, blocks int, block int, items binary")
     # a pair of blocks (i <= j): each set goes to the pairs of its own block
-    pairs = placed.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    pairs = sets.where(F.length("items") > 0).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     pairs = pairs.select("component", F.least("block", "with").alias("lo"), F.greatest("block", "with").alias("hi"), "block", "rep", "items")
 
     def search(t: pa.Table) -> pa.Table:
@@ -302,7 +366,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
 
     links = pairs.groupBy("component", "lo", "hi").applyInArrow(search, "src long, dst long")
     final = connected(table(links.unionByName(copies), "links"))
-    drop(sets, firsts)
+    drop(placed, members, texts)
     info = _unpacked(coarse, INFO, ("key", "n_shingles"))
     out = info.join(final, info.key == final.node, "left").select("key", "n_shingles", F.coalesce("component", "key").alias("component"))
     return out.select(real_id("key").alias(doc_id), "n_shingles", real_id("component").alias("component_id"))
