@@ -21,7 +21,7 @@ SHARE = 200_000
 #: Characters of a word of that table at most; the fold copies its state with each edge.
 LONGEST = 64
 #: Words a worker remembers besides.
-REMEMBERED = 1 << 18
+REMEMBERED = 600_000
 UNKNOWN_LOSS = 10.0
 
 
@@ -93,26 +93,39 @@ class TailEncoder:
 
     def __init__(self, model: str):
         rows = scored(model)
-        # every opening of a piece, with what the piece is, if it is one
-        self.piece: dict = {p[:n]: None for p, _, _ in rows for n in range(1, len(p) + 1)} | {p: (i, s) for p, i, s in rows}
+        # pieces by their characters, one dictionary for each opening; the empty key holds the piece that ends there
+        self.root: dict = {}
+        for p, i, s in rows:
+            node = self.root
+            for c in p:
+                node = node.setdefault(c, {})
+            node[""] = (s, i)
         self.unknown, self.byte = rows[-1][2] - UNKNOWN_LOSS, byte_ids(model)
 
     def __call__(self, word: str) -> list[int]:
         n = len(word)
         best: list = [0.0, *[-1e300] * n]
         begin, ids = [0] * (n + 1), [0] * (n + 1)
-        piece, unknown = self.piece, self.unknown
+        root, unknown = self.root, self.unknown
         for i in range(n):
             base = best[i]
-            if not piece.get(word[i]) and base + unknown > best[i + 1]:
-                best[i + 1], begin[i + 1], ids[i + 1] = base + unknown, i, -ord(word[i]) - 1
-            for j in range(i + 1, n + 1):
-                found = piece.get(word[i:j], False)
-                if found:
-                    if base + found[1] > best[j]:
-                        best[j], begin[j], ids[j] = base + found[1], i, found[0]
-                elif found is False:
+            node = root.get(word[i])
+            if node is None or "" not in node:
+                if base + unknown > best[i + 1]:
+                    best[i + 1], begin[i + 1], ids[i + 1] = base + unknown, i, -ord(word[i]) - 1
+            j = i
+            while node is not None:
+                j += 1
+                found = node.get("")
+                if found is not None:
+                    score = base + found[0]
+                    if score > best[j]:
+                        best[j] = score
+                        begin[j] = i
+                        ids[j] = found[1]
+                if j == n:
                     break
+                node = node.get(word[j])
         out, at = [], n
         while at:
             out.append(ids[at])
@@ -172,9 +185,14 @@ class WordIds:
         for t in texts:
             ws = pre_tokens(t)
             split.append([SPACE + w for w in ws] if ws and ws[0][:1] != SPACE else ws)
-        self._add(list({w for ws in split for w in ws} - self.number.keys()))
-        number = self.number
-        at = np.array([number[w] for ws in split for w in ws], np.int64)
+        every = [w for ws in split for w in ws]
+        found = list(map(self.number.get, every))
+        if None in found:
+            missed = [i for i, x in enumerate(found) if x is None]
+            self._add(list({every[i] for i in missed}))
+            for i in missed:
+                found[i] = self.number[every[i]]
+        at = np.array(found, np.int64)
         size = self.size[at]
         count = np.concatenate([[0], np.cumsum(size)])
         cut = np.cumsum([0, *map(len, split)])
