@@ -18,7 +18,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-BUDGET = 50_000
+BUDGET = 5_000
+#: Literals times nodes of one propagating search at most.
+WORK = 100_000
 
 
 @dataclass(frozen=True)
@@ -197,6 +199,24 @@ def propagating(part: Part, effort: Effort | None = None) -> Iterator[frozenset[
             effort.pushed += 1
 
 
+def greedy(part: Part) -> frozenset[int]:
+    """One consistent flip set: the costliest literals first, each kept unless what was decided before contradicts it."""
+    label, apart, flips = {g: g for g in part.groups}, set(), set()
+    for i in sorted(range(len(part.literals)), key=lambda i: (i not in part.forced, -part.literals[i].cost)):
+        x = part.literals[i]
+        a, b = sorted((label[x.left], label[x.right]))
+        fate = part.forced.get(i, x.together)
+        fate = True if a == b else False if (a, b) in apart else fate
+        if fate != x.together:
+            flips.add(i)
+        if a != b and fate:
+            label = {g: a if v == b else v for g, v in label.items()}
+            apart = {tuple(sorted(a if v == b else v for v in pair)) for pair in apart}
+        elif a != b:
+            apart.add((a, b))
+    return frozenset(flips)
+
+
 def signature(groups: tuple[str, ...] | list[str]) -> str:
     """Name of a set: hash of its groups in order."""
     return hashlib.md5("|".join(sorted(groups)).encode()).hexdigest()
@@ -212,20 +232,25 @@ class Search:
 
 
 def run(part: Part, how: Search = Search(), effort: Effort | None = None) -> tuple[list[tuple[float, tuple]], bool]:
-    """([(log score, sets)] best first, exact). Ties go by the sets' names. A spent budget gives what was found, and exact False."""
+    """([(log score, sets)] best first, exact). Ties go by the sets' names. A spent budget gives what was found (a greedy world if nothing was), and exact False."""
     effort = effort or Effort()
     costs = [x.cost for x in part.literals]
     source = {
         "eager": lambda: eager(costs, effort), "unpruned": lambda: eager(costs, effort, False), "lazy": lambda: lazy(costs, effort),
         "exhaustive": lambda: exhaustive(costs, effort), "propagating": lambda: propagating(part, effort),
     }[how.method]()
+    # a node of the propagating search costs as much as the part has literals
+    limit = min(how.budget, max(200, WORK // max(len(costs), 1))) if how.method == "propagating" else how.budget
     found: dict[tuple, float] = {}
     last = None
     for flips in source:
         score = part.score(flips)
         if len(found) >= how.k and last is not None and score < last - 1e-9:
             break
-        if effort.popped > how.budget:
+        if effort.popped > limit:
+            if not found:
+                flips = greedy(part)
+                found[part.decode(flips)] = part.score(flips)
             return _ranked(found, how.k), False
         sets = part.decode(flips)
         if sets in found or not part.meets_forced(flips) or (how.consistency == "strict" and not part.consistent(flips, sets)) or (how.validity != "off" and not part.valid(sets, how.validity)):
