@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 BUDGET = 5_000
 #: Literals times nodes of one propagating search at most.
-WORK = 100_000
+WORK = 20_000
 
 
 @dataclass(frozen=True)

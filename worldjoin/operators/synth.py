@@ -22,7 +22,7 @@ class Profile:
 
 
 DEFAULT = Profile()
-WIDE = Profile(50, 21, 11)
+WIDE = Profile(20, 21, 11)
 LINKAGE = Profile(60, 2, 13)
 
 

@@ -148,12 +148,15 @@ simple("agg_percentile", "SELECT l_returnflag, quantile_cont(l_extendedprice, 0.
 
 # windows
 
-_W = Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+def _w():
+    return Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+
+
 _OW = "OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey"
-simple("win_rank", f"SELECT o_orderkey, row_number() {_OW}) AS rn, rank() {_OW}) AS rk, dense_rank() {_OW}) AS dr, ntile(3) {_OW}) AS nt, round(percent_rank() {_OW}), 6) AS pr FROM orders", lambda r: r("orders").select("o_orderkey", F.row_number().over(_W).alias("rn"), F.rank().over(_W).alias("rk"), F.dense_rank().over(_W).alias("dr"), F.ntile(3).over(_W).alias("nt"), F.round(F.percent_rank().over(_W), 6).alias("pr")))
-simple("win_rows", f"SELECT o_orderkey, round(sum(o_totalprice) {_OW} ROWS UNBOUNDED PRECEDING), 2) AS run, round(avg(o_totalprice) {_OW} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 3) AS near FROM orders", lambda r: r("orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(_W.rowsBetween(Window.unboundedPreceding, 0)), 2).alias("run"), F.round(F.avg("o_totalprice").over(_W.rowsBetween(-2, 0)), 3).alias("near")))
+simple("win_rank", f"SELECT o_orderkey, row_number() {_OW}) AS rn, rank() {_OW}) AS rk, dense_rank() {_OW}) AS dr, ntile(3) {_OW}) AS nt, round(percent_rank() {_OW}), 6) AS pr FROM orders", lambda r: r("orders").select("o_orderkey", F.row_number().over(_w()).alias("rn"), F.rank().over(_w()).alias("rk"), F.dense_rank().over(_w()).alias("dr"), F.ntile(3).over(_w()).alias("nt"), F.round(F.percent_rank().over(_w()), 6).alias("pr")))
+simple("win_rows", f"SELECT o_orderkey, round(sum(o_totalprice) {_OW} ROWS UNBOUNDED PRECEDING), 2) AS run, round(avg(o_totalprice) {_OW} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 3) AS near FROM orders", lambda r: r("orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(_w().rowsBetween(Window.unboundedPreceding, 0)), 2).alias("run"), F.round(F.avg("o_totalprice").over(_w().rowsBetween(-2, 0)), 3).alias("near")))
 simple("win_range", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_totalprice RANGE BETWEEN 20000 PRECEDING AND 20000 FOLLOWING) AS n FROM orders", lambda r: r("orders").select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy("o_totalprice").rangeBetween(-20000, 20000)).alias("n")))
-simple("win_lag", f"SELECT o_orderkey, lag(o_orderkey) {_OW}) AS before, lead(o_orderkey, 2) {_OW}) AS later, first_value(o_orderkey) {_OW}) AS first, nth_value(o_orderkey, 2) {_OW}) AS second FROM orders", lambda r: r("orders").select("o_orderkey", F.lag("o_orderkey").over(_W).alias("before"), F.lead("o_orderkey", 2).over(_W).alias("later"), F.first("o_orderkey").over(_W).alias("first"), F.nth_value("o_orderkey", 2).over(_W).alias("second")))
+simple("win_lag", f"SELECT o_orderkey, lag(o_orderkey) {_OW}) AS before, lead(o_orderkey, 2) {_OW}) AS later, first_value(o_orderkey) {_OW}) AS first, nth_value(o_orderkey, 2) {_OW}) AS second FROM orders", lambda r: r("orders").select("o_orderkey", F.lag("o_orderkey").over(_w()).alias("before"), F.lead("o_orderkey", 2).over(_w()).alias("later"), F.first("o_orderkey").over(_w()).alias("first"), F.nth_value("o_orderkey", 2).over(_w()).alias("second")))
 simple("win_softmax", "SELECT l_orderkey, l_linenumber, round(exp(l_discount) / sum(exp(l_discount)) OVER (PARTITION BY l_orderkey), 6) AS p FROM lineitem", lambda r: r("lineitem").select("l_orderkey", "l_linenumber", F.round(F.exp("l_discount") / F.sum(F.exp("l_discount")).over(Window.partitionBy("l_orderkey")), 6).alias("p")))
 
 # sorting, limits, sets
