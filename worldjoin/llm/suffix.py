@@ -106,19 +106,19 @@ def _phrase_rows(block: int, docs: list, parts: int) -> list[tuple]:
 
 
 def _owners(filed: np.ndarray, strings: list[bytes], owner: np.ndarray, depth: int) -> list[np.ndarray]:
-    """For each phrase, the smallest owner of each of its windows. Windows are only shared by phrases filed alike."""
+    """For each phrase, the smallest owner of each of its windows, or of all if there is only one. Windows are only shared by phrases filed alike."""
     out: list = [None] * len(strings)
     order = np.argsort(filed, kind="stable")
     batch, size = [], 0
 
     def index(members: list[int]) -> None:
         for i, o in zip(members, match_owners([strings[i] for i in members], owner[members], depth), strict=True):
-            out[i] = o
+            out[i] = o if (o != o[0]).any() else o[:1]
 
     for group in np.split(order, group_starts(filed[order])[1:]) if len(order) else []:
         group = group.tolist()
         if len(group) == 1:  # the phrase is the only one: its own owner has all its windows
-            out[group[0]] = np.full(len(strings[group[0]]) - depth + 1, owner[group[0]])
+            out[group[0]] = owner[group[0] : group[0] + 1]
             continue
         own = sum(len(strings[i]) + 1 for i in group)
         if own > INDEX_BYTES:  # window by window, in batches of like hash
@@ -222,7 +222,7 @@ def repeated_spans(docs: DataFrame, parts: int, depth: int = DEPTH, gram: int =
         told = _owners(np.array([k[0] for k in number], U), [k[1] for k in number], least, depth)
         out, lo = [], 0
         for r, z in zip(rows, sizes, strict=True):
-            lists = [told[i] if (told[i] != told[i][0]).any() else told[i][:1] for i in which[lo : lo + len(z)].tolist()]
+            lists = [told[i] for i in which[lo : lo + len(z)].tolist()]
             lo += len(z)
             out.append((r["part"], r["block"], np.array([len(x) for x in lists], np.uint8).tobytes(), _join(lists), b"", b"", b""))
         return pa.Table.from_batches([as_batch(out, _SENT)])
