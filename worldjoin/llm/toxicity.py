@@ -16,7 +16,7 @@ from worldjoin.llm.common import body, read
 WINDOW, STRIDE = 24, 12
 HIDDEN = 6
 #: Labelled documents of each class that the fit reads at most (taken by hash of their id).
-SAMPLE = {1: 1200, 0: 2400}
+SAMPLE = {1: 800, 0: 1600}
 #: Lengths of character pieces, in bytes; the mark before a word counts as one.
 GRAMS = (4, 5, 6, 8)
 TABLE = 1 << 18
@@ -181,18 +181,23 @@ def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) ->
         net.weights["k"][0] = -2
         return net
     rate = float(y.mean())
-    parsed = []
-    for t in texts:
+
+    def parsed(t: str | None) -> tuple[Words, list]:
         data = _fold(np.frombuffer((t or "").encode(), np.uint8))
         w = Words(data, np.array([0, len(data)]), BREAKS, lower=True)
-        g = _grams(w)
-        parsed.append((w, g, np.unique(w.hash), np.unique(np.concatenate([x[1] for x in g]))))
-    known, hits = np.unique(np.concatenate([x[2] for x in parsed]), return_counts=True)
+        return w, _grams(w)
+
+    # a first pass keeps each document's distinct words and pieces only; its words are parsed again for the inputs
+    distinct = []
+    for t in texts:
+        w, g = parsed(t)
+        distinct.append((np.unique(w.hash), np.unique(np.concatenate([x[1] for x in g]))))
+    known, hits = np.unique(np.concatenate([x[0] for x in distinct]), return_counts=True)
     net.words = known[hits >= 2]
     pos, neg = np.zeros(len(net.words)), np.zeros(len(net.words))
     gpos, gneg = np.zeros(TABLE), np.zeros(TABLE)
     place = []
-    for (_, _, words, slots), label in zip(parsed, y, strict=True):
+    for (words, slots), label in zip(distinct, y, strict=True):
         at = np.searchsorted(net.words, words)
         at = at[(at < len(net.words))]
         at = at[np.isin(net.words[at], words)]
@@ -201,13 +206,15 @@ def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) ->
         (gpos if label else gneg)[slots] += 1
     net.word_value, net.gram_value = _log_odds(pos, neg, rate), _log_odds(gpos, gneg, rate)
     xs = []
-    for (w, g, _, slots), at, label in zip(parsed, place, y, strict=True):
+    for t, (_, slots), at, label in zip(texts, distinct, place, y, strict=True):
+        w, g = parsed(t)
         word_value, gram_value = net.word_value.copy(), net.gram_value.copy()
         word_value[at] = _log_odds(pos[at] - label, neg[at] - (1 - label), rate)
         gram_value[slots] = _log_odds(gpos[slots] - label, gneg[slots] - (1 - label), rate)
         xs.append(net.inputs(w, g, (word_value, gram_value)))
     count = np.array([len(x) for x in xs])
     x = np.concatenate(xs)
+    del xs, distinct
     doc, start, size = windows_of(np.cumsum(count) - count, count)
     moment = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in net.weights.items()}
     step, balance = 0, float(min(4.0, ((1 - rate) / rate) ** 0.5))
