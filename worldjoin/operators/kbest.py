@@ -18,9 +18,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-BUDGET = 5_000
-#: Literals times nodes of one propagating search at most.
-WORK = 20_000
+#: Nodes that the search of one part takes from its heap at most.
+BUDGET = 50_000
 
 
 @dataclass(frozen=True)
@@ -101,6 +100,7 @@ class Effort:
     pushed: int = 0
     popped: int = 0
     rejected: int = 0
+    ceiling: float = math.inf  # a propagating search ends at the first dearer node
 
 
 def eager(costs: list[float], effort: Effort | None = None, pruned: bool = True) -> Iterator[frozenset[int]]:
@@ -154,48 +154,105 @@ def exhaustive(costs: list[float], effort: Effort | None = None) -> Iterator[fro
     yield from sorted(every, key=lambda s: (sum(costs[i] for i in s), sorted(s)))
 
 
-def propagating(part: Part, effort: Effort | None = None) -> Iterator[frozenset[int]]:
+class _Fates:
+    """Which groups are joined and which must stay apart after a path of decisions; moving to another path undoes and redoes only what differs."""
+
+    def __init__(self, size: int):
+        self.label = list(range(size))
+        self.members = [[g] for g in range(size)]
+        self.apart: list[set[int]] = [set() for _ in range(size)]
+        self.path: list[tuple] = []
+        self.trail: list[tuple | None] = []
+
+    def settled(self, a: int, b: int) -> bool | None:
+        """Together, apart, or (None) still open."""
+        la, lb = self.label[a], self.label[b]
+        return True if la == lb else False if lb in self.apart[la] else None
+
+    def decide(self, a: int, b: int, fate: bool) -> None:
+        la, lb = self.label[a], self.label[b]
+        if la == lb or lb in self.apart[la]:
+            self.trail.append(None)
+        elif fate:
+            keep, gone = (la, lb) if len(self.members[la]) >= len(self.members[lb]) else (lb, la)
+            for g in self.members[gone]:
+                self.label[g] = keep
+            self.members[keep] += self.members[gone]
+            more = [c for c in self.apart[gone] if c not in self.apart[keep]]
+            for c in more:
+                self.apart[keep].add(c)
+                self.apart[c].add(keep)
+            self.trail.append((True, keep, gone, more))
+        else:
+            self.apart[la].add(lb)
+            self.apart[lb].add(la)
+            self.trail.append((False, la, lb, None))
+
+    def undo(self) -> None:
+        self.path.pop()
+        step = self.trail.pop()
+        if step is None:
+            return
+        fate, a, b, more = step
+        if fate:
+            for g in self.members[b]:
+                self.label[g] = b
+            del self.members[a][-len(self.members[b]) :]
+            for c in more:
+                self.apart[a].discard(c)
+                self.apart[c].discard(a)
+        else:
+            self.apart[a].discard(b)
+            self.apart[b].discard(a)
+
+    def move(self, node: tuple | None, depth: int, ends: list[tuple[int, int]]) -> None:
+        """To the path that ends in `node` (its parent, fate); ends: groups of the literal decided at each depth."""
+        redo = []
+        while depth > len(self.path):
+            redo.append(node)
+            node, depth = node[0], depth - 1
+        while len(self.path) > depth:
+            self.undo()
+        while depth and self.path[-1] is not node:
+            redo.append(node)
+            node, depth = node[0], depth - 1
+            self.undo()
+        for n in reversed(redo):
+            self.decide(*ends[len(self.path)], n[1])
+            self.path.append(n)
+
+
+def propagating(part: Part, effort: Effort | None = None, budget: int | None = None) -> Iterator[frozenset[int] | None]:
     """Consistent flip sets by ascending cost: literals are decided the costliest first, a state that contradicts itself is never
-    expanded, and a literal whose groups' fate is already settled takes it without branching."""
+    expanded, and a literal whose groups' fate is already settled takes it without branching. With nodes left after `budget` of them, the last yield is None."""
     effort = effort or Effort()
     order = sorted(range(len(part.literals)), key=lambda i: -part.literals[i].cost)
     number = {g: k for k, g in enumerate(part.groups)}
-    ends = [(number[x.left], number[x.right]) for x in part.literals]
-    start = tuple(range(len(part.groups)))
-    tick = itertools.count()
-    heap = [(0.0, 0, next(tick), start, frozenset(), frozenset())]
+    ends = [(number[part.literals[i].left], number[part.literals[i].right]) for i in order]
+    plan = [(part.literals[i].together, part.literals[i].cost, part.forced.get(i)) for i in order]
+    now, tick = _Fates(len(part.groups)), itertools.count()
+    heap: list[tuple] = [(0.0, 0, next(tick), None)]
     effort.pushed += 1
     while heap:
-        cost, depth, _, label, apart, flips = heapq.heappop(heap)
+        if heap[0][0] > effort.ceiling:
+            return
+        if budget is not None and effort.popped >= budget:
+            yield None
+            return
+        cost, depth, _, node = heapq.heappop(heap)
         effort.popped += 1
-        if depth == -len(order):
-            yield flips
+        depth = -depth
+        now.move(node, depth, ends)
+        if depth == len(order):
+            yield frozenset(order[d] for d, n in enumerate(now.path) if n[1] != plan[d][0])
             continue
-        i = order[-depth]
-        x, (a, b) = part.literals[i], ends[i]
-        la, lb = label[a], label[b]
-        pair = (min(la, lb), max(la, lb))
-        choices = []
-        if la == lb:
-            choices.append(True)
-        elif pair in apart:
-            choices.append(False)
-        else:
-            choices += [True, False]
-        for fate in choices:
-            if part.forced.get(i, fate) != fate:
+        together, price, forced = plan[depth]
+        fate = now.settled(*ends[depth])
+        for fate in (True, False) if fate is None else (fate,):
+            if forced is not None and forced != fate:
                 effort.rejected += 1
                 continue
-            flip = fate != x.together
-            new_label, new_apart = label, apart
-            if la != lb:
-                if fate:
-                    low, high = pair
-                    new_label = tuple(low if v == high else v for v in label)
-                    new_apart = frozenset((min(p), max(p)) for p in (tuple(low if v == high else v for v in q) for q in apart))
-                else:
-                    new_apart = apart | {pair}
-            heapq.heappush(heap, (cost + (x.cost if flip else 0.0), depth - 1, next(tick), new_label, new_apart, flips | {i} if flip else flips))
+            heapq.heappush(heap, (cost + (price if fate != together else 0.0), -depth - 1, next(tick), (node, fate)))
             effort.pushed += 1
 
 
@@ -234,24 +291,23 @@ class Search:
 def run(part: Part, how: Search = Search(), effort: Effort | None = None) -> tuple[list[tuple[float, tuple]], bool]:
     """([(log score, sets)] best first, exact). Ties go by the sets' names. A spent budget gives what was found (a greedy world if nothing was), and exact False."""
     effort = effort or Effort()
+    effort.ceiling = math.inf
     costs = [x.cost for x in part.literals]
     source = {
         "eager": lambda: eager(costs, effort), "unpruned": lambda: eager(costs, effort, False), "lazy": lambda: lazy(costs, effort),
-        "exhaustive": lambda: exhaustive(costs, effort), "propagating": lambda: propagating(part, effort),
+        "exhaustive": lambda: exhaustive(costs, effort), "propagating": lambda: propagating(part, effort, how.budget),
     }[how.method]()
-    # a node of the propagating search costs as much as the part has literals
-    limit = min(how.budget, max(200, WORK // max(len(costs), 1))) if how.method == "propagating" else how.budget
     found: dict[tuple, float] = {}
     last = None
     for flips in source:
-        score = part.score(flips)
-        if len(found) >= how.k and last is not None and score < last - 1e-9:
-            break
-        if effort.popped > limit:
+        if flips is None or (how.method != "propagating" and effort.popped > how.budget):
             if not found:
                 flips = greedy(part)
                 found[part.decode(flips)] = part.score(flips)
             return _ranked(found, how.k), False
+        score = part.score(flips)
+        if len(found) >= how.k and last is not None and score < last - 1e-9:
+            break
         sets = part.decode(flips)
         if sets in found or not part.meets_forced(flips) or (how.consistency == "strict" and not part.consistent(flips, sets)) or (how.validity != "off" and not part.valid(sets, how.validity)):
             effort.rejected += 1
@@ -259,6 +315,7 @@ def run(part: Part, how: Search = Search(), effort: Effort | None = None) -> tup
         found[sets] = score
         if len(found) >= how.k:
             last = sorted(found.values(), reverse=True)[how.k - 1]
+            effort.ceiling = part.base - last + 1e-9
     return _ranked(found, how.k), True
 
 
