@@ -2,6 +2,7 @@ import itertools
 
 from worldjoin.operators import kbest
 from worldjoin.operators.kbest import Literal, Part, Search, run
+from worldjoin.plans.resolve import ResolutionQuery, clients
 
 
 def filler(n):
@@ -36,3 +37,32 @@ def test_budget_ends_a_search_that_reaches_no_leaf():
     effort = kbest.Effort()
     found, exact = run(part_of([x for one in triangles(30) for x in one]), Search(budget=2_000), effort)
     assert not exact and effort.popped == 2_000 and len(found) == 1
+
+
+def detour():
+    """Two cores that stay apart at .7, or are together over two areas at .65: greedy keeps the dearest and flips two."""
+    return [Literal("A", "B", 0.7, False, False), *(Literal(c, o, 0.65, True) for c in "AB" for o in ("O1", "O2"))]
+
+
+def test_a_large_part_keeps_the_assignments_it_reached():
+    part = part_of(detour() + filler(245))
+    for how, whole in ((Search(), True), (Search(budget=262), False)):
+        found, exact = run(part, how)
+        assert exact == whole and len(found) >= 1 + 4 * whole
+        assert any(set("AB") <= set(s) for s in found[0][1])
+
+
+def test_the_world_of_a_spent_budget_is_valid():
+    part = part_of([Literal("A", "B", 0.9, True, False), Literal("A", "O", 0.7, False), Literal("B", "O", 0.6, False), *filler(3)])
+    for mode in ("none_alone", "any2", "all"):
+        found, exact = run(part, Search(validity=mode, budget=1))
+        assert not exact and [part.valid(sets, mode) for _, sets in found] == [True]
+
+
+def test_answers_say_whether_their_part_was_searched_whole(spark, sf):
+    q = ResolutionQuery(clients(spark, sf)).select("set_id", "prob")
+    assert {r.exact for r in q.plan().collect()} == {True}
+    cut = q.using(search=Search(budget=1)).plan()
+    searched = kbest.search(q.rd.literals, Search(budget=1)).select("set_id").distinct()
+    assert cut.columns == ["set_id", "prob", "exact"] and searched.count() > 0
+    assert cut.where("NOT exact").select("set_id").exceptAll(searched).count() == 0 == searched.exceptAll(cut.where("NOT exact").select("set_id")).count()

@@ -68,6 +68,11 @@ class Part:
         home = {g: k for k, s in enumerate(sets) for g in s}
         return all((x.together != (i in flips)) == (home[x.left] == home[x.right]) for i, x in enumerate(self.literals))
 
+    def flips_of(self, sets) -> frozenset[int]:
+        """The one consistent flip set of a grouping."""
+        home = {g: k for k, s in enumerate(sets) for g in s}
+        return frozenset(i for i, x in enumerate(self.literals) if x.together != (home[x.left] == home[x.right]))
+
     def meets_forced(self, flips) -> bool:
         return all((self.literals[i].together != (i in flips)) == fate for i, fate in self.forced.items())
 
@@ -274,6 +279,24 @@ def greedy(part: Part) -> frozenset[int]:
     return frozenset(flips)
 
 
+def repaired(part: Part, flips: frozenset[int], mode: str) -> frozenset[int] | None:
+    """flips with each stranded area joined to the absorber that costs least, until the grouping is valid; None if forced fates do not allow it."""
+    sets = part.decode(flips)
+    while mode != "off" and not part.valid(sets, mode):
+        home = {g: s for s in sets for g in s}
+        options = []
+        for x in part.literals:
+            if x.absorb and len(home[x.right]) == 1 and home[x.left] != home[x.right]:
+                joined = tuple(sorted([s for s in sets if s not in (home[x.left], home[x.right])] + [tuple(sorted(home[x.left] + home[x.right]))]))
+                if part.meets_forced(new := part.flips_of(joined)):
+                    options.append((-part.score(new), joined))
+        if not options:
+            return None
+        sets = min(options)[1]
+    found = part.flips_of(sets)
+    return found if part.meets_forced(found) else None
+
+
 def signature(groups: tuple[str, ...] | list[str]) -> str:
     """Name of a set: hash of its groups in order."""
     return hashlib.md5("|".join(sorted(groups)).encode()).hexdigest()
@@ -289,7 +312,8 @@ class Search:
 
 
 def run(part: Part, how: Search = Search(), effort: Effort | None = None) -> tuple[list[tuple[float, tuple]], bool]:
-    """([(log score, sets)] best first, exact). Ties go by the sets' names. A spent budget gives what was found (a greedy world if nothing was), and exact False."""
+    """([(log score, sets)] best first, exact). Ties go by the sets' names. A spent budget gives what was found, and exact False. If that is nothing
+    valid, the first flip set reached (a greedy one if none was), made valid, is the only world."""
     effort = effort or Effort()
     effort.ceiling = math.inf
     costs = [x.cost for x in part.literals]
@@ -298,25 +322,35 @@ def run(part: Part, how: Search = Search(), effort: Effort | None = None) -> tup
         "exhaustive": lambda: exhaustive(costs, effort), "propagating": lambda: propagating(part, effort, how.budget),
     }[how.method]()
     found: dict[tuple, float] = {}
-    last = None
+    first = last = None
+    exact = True
     for flips in source:
-        if flips is None or (how.method != "propagating" and effort.popped > how.budget):
-            if not found:
-                flips = greedy(part)
-                found[part.decode(flips)] = part.score(flips)
-            return _ranked(found, how.k), False
+        if flips is None:
+            exact = False
+            break
         score = part.score(flips)
         if len(found) >= how.k and last is not None and score < last - 1e-9:
             break
         sets = part.decode(flips)
-        if sets in found or not part.meets_forced(flips) or (how.consistency == "strict" and not part.consistent(flips, sets)) or (how.validity != "off" and not part.valid(sets, how.validity)):
+        if sets in found or not part.meets_forced(flips) or (how.consistency == "strict" and not part.consistent(flips, sets)):
             effort.rejected += 1
-            continue
-        found[sets] = score
-        if len(found) >= how.k:
-            last = sorted(found.values(), reverse=True)[how.k - 1]
-            effort.ceiling = part.base - last + 1e-9
-    return _ranked(found, how.k), True
+        else:
+            first = flips if first is None else first
+            if how.validity != "off" and not part.valid(sets, how.validity):
+                effort.rejected += 1
+            else:
+                found[sets] = score
+                if len(found) >= how.k:
+                    last = sorted(found.values(), reverse=True)[how.k - 1]
+                    effort.ceiling = part.base - last + 1e-9
+        if how.method != "propagating" and effort.popped > how.budget:
+            exact = False
+            break
+    if not exact and not found:
+        flips = repaired(part, greedy(part) if first is None else first, how.validity)
+        if flips is not None:
+            found[part.decode(flips)] = part.score(flips)
+    return _ranked(found, how.k), exact
 
 
 def _ranked(found: dict[tuple, float], k: int) -> list[tuple[float, tuple]]:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from worldjoin.functions.similarity import CLIENT_SIM, CLIENT_T1, CLIENT_T2, InstanceSim
@@ -127,6 +127,8 @@ class ResolutionQuery:
                 # one distribution for each part: the union of unconstrained and constrained worlds, equal ones once
                 name = lambda w: w.groupBy("partition_id", "clause_id", "world_rank").agg(F.md5(F.array_join(F.array_sort(F.collect_list("set_id")), ",")).alias("world"))
                 every = own.unionByName(more.withColumn("clause_id", F.col("clause_id") + 1))
+                # a part is exact if all its searches were, also those whose worlds go as equal to others
+                every = every.withColumn("exact", F.bool_and("exact").over(Window.partitionBy("partition_id")))
                 first = name(every).groupBy("partition_id", "world").agg(F.min(F.struct("clause_id", "world_rank")).alias("m")).select("partition_id", "m.*")
                 own = every.join(first, ["partition_id", "clause_id", "world_rank"])
         return table(own, "worlds")
@@ -165,7 +167,8 @@ class ResolutionQuery:
         return loose.join(tight, "set_id", "left_semi")
 
     def plan(self, early_join: str | None = None, prune: bool = False, basic_rule: bool = False, early_topk: bool = False, overfetch: bool = True, forced: bool = False) -> DataFrame:
-        """Answers: set_id, members, size, attributes, prob, and the joined columns.
+        """Answers: set_id, members, size, attributes, prob, exact (false where the part's search was cut by its budget), and the joined columns.
+        `exact` is always among them, also if only some columns are selected.
 
         early_join: 'partition' keeps the parts that hold an instance with a joined row (lossless), 'instance' resolves only such
         instances. prune: only parts with an instance meeting each condition group. basic_rule: basic canonicalization, so conditions on the entity are conditions on its instance. early_topk: with an
@@ -191,14 +194,15 @@ class ResolutionQuery:
             found = table(_ranked(found, q.order, q.descending).limit(q.k), "top")
             w = w.join(w.join(found.select("set_id"), "set_id", "left_semi").select("partition_id").distinct(), "partition_id", "left_semi")
         probs = q.probabilities(rd, w, members, ents)
-        found = found.join(probs.groupBy("set_id").agg(F.max("prob").alias("prob")), "set_id")
+        whole = w.groupBy("partition_id").agg(F.bool_and("exact").alias("exact"))
+        found = found.join(probs.join(whole, "partition_id").groupBy("set_id").agg(F.max("prob").alias("prob"), F.bool_and("exact").alias("exact")), "set_id")
         if q.p is not None:
             found = found.where(F.col("prob") >= q.p if q.inclusive else F.col("prob") > q.p)
         if q.k:
             found = _ranked(found, q.order or "prob", q.descending if q.order else True).limit(q.k)
         if ri is not None:
             found = lineage_join(found, members, ri)
-        return found.select(*q.columns) if q.columns else found
+        return found.select(*dict.fromkeys((*q.columns, "exact"))) if q.columns else found
 
 
 def _ranked(df: DataFrame, attr: str, descending: bool) -> DataFrame:
