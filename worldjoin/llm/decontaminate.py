@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import Words, chunks, ranges, text_buffers
-from worldjoin.llm.common import body, order_key, read, real_id
+from worldjoin.llm.common import body, keyed, read, real_id
 from worldjoin.runtime import table
 
 WINDOW = 13
@@ -21,8 +21,8 @@ QUERY_BYTES = 16 << 20
 BREAKS = np.ones(256, bool)
 BREAKS[[*range(0x30, 0x3A), *range(0x61, 0x7B), *range(0x41, 0x5B), *range(0x80, 0x100)]] = False
 _WORD = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
-SEGMENT = "docs binary, sizes binary, terms binary, begins binary, places binary"
-_SEGMENT = pa.schema([(n, pa.binary()) for n in ("docs", "sizes", "terms", "begins", "places")])
+SEGMENT = "docs binary, marks binary, sizes binary, terms binary, begins binary, places binary"
+_SEGMENT = pa.schema([(n, pa.binary()) for n in ("docs", "marks", "sizes", "terms", "begins", "places")])
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -32,30 +32,30 @@ def words_of(text: str | None) -> list[bytes]:
 def build_segments(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """The index: one row a segment of documents, with postings of every training token.
 
-    A segment is whole in itself: order keys and word counts of its documents, its distinct term hashes in
+    A segment is whole in itself: order keys, content marks and word counts of its documents, its distinct term hashes in
     order, where each term's list begins, and the lists (places in the segment's concatenated words, ascending).
     """
 
     def work(batches):
         for b in batches:
-            key = b.column(0).to_numpy(zero_copy_only=False)
-            data, offsets = text_buffers(b.column(1))
+            key, mark = (b.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+            data, offsets = text_buffers(b.column(2))
             for lo, hi in chunks(offsets):
                 w = Words(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], BREAKS, lower=True)
                 order = np.argsort(w.hash, kind="stable")
                 terms, begins = np.unique(w.hash[order], return_index=True)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([x.tobytes()], pa.binary()) for x in (key[lo:hi], w.count.astype(np.int64), terms, np.append(begins, len(order)).astype(np.int64), order.astype(np.uint32))], schema=_SEGMENT
+                    [pa.array([x.tobytes()], pa.binary()) for x in (key[lo:hi], mark[lo:hi], w.count.astype(np.int64), terms, np.append(begins, len(order)).astype(np.int64), order.astype(np.uint32))], schema=_SEGMENT
                 )
 
-    return docs.select(order_key(doc_id).alias("key"), body(text).alias("text")).mapInArrow(work, SEGMENT)
+    return keyed(docs, doc_id, text).mapInArrow(work, SEGMENT)
 
 
 class Segment:
     """One segment's positional lists and the two kinds of match."""
 
     def __init__(self, row: dict):
-        self.docs, self.sizes = np.frombuffer(row["docs"], np.int64), np.frombuffer(row["sizes"], np.int64)
+        self.docs, self.marks, self.sizes = (np.frombuffer(row[n], np.int64) for n in ("docs", "marks", "sizes"))
         self.terms, self.begins = np.frombuffer(row["terms"], np.uint64), np.frombuffer(row["begins"], np.int64)
         self.places = np.frombuffer(row["places"], np.uint32).astype(np.int64)
         self.ends = np.cumsum(self.sizes)
@@ -158,8 +158,8 @@ def _item_blocks(bench: DataFrame, item_id: str, text: str, most: int) -> list[l
     return blocks
 
 
-def contamination(docs: DataFrame, bench: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", width: int = WINDOW, query_bytes: int = QUERY_BYTES) -> DataFrame:
-    """One row per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated.
+def contamination(docs: DataFrame, bench: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", width: int = WINDOW, query_bytes: int = QUERY_BYTES, marked: bool = False) -> DataFrame:
+    """One row per document: doc_id (marked: key and mark instead), n_words, n_hit, n_items, items_sha256, contaminated.
 
     A word is hit inside any occurrence of a window of `width` consecutive item words (an item of fewer words is one
     window). The index is stored first; each segment then answers all queries, so nothing is shuffled and a
@@ -170,7 +170,7 @@ def contamination(docs: DataFrame, bench: DataFrame, doc_id: str = "doc_id", tex
     segments = table(build_segments(docs, doc_id, text), "segments")
     blocks = [[(i if i is not None else "null", t) for i, t in b] for b in _item_blocks(bench, item_id, item_text, query_bytes)]
     asked = [segments.sparkSession.sparkContext.broadcast(Queries(b, width)) for b in blocks]
-    schema = pa.schema([("key", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("n_items", pa.int64()), ("items_sha256", pa.string())])
+    schema = pa.schema([("key", pa.int64()), ("mark", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("n_items", pa.int64()), ("items_sha256", pa.string())])
 
     def work(batches):
         for b in batches:
@@ -189,11 +189,11 @@ def contamination(docs: DataFrame, bench: DataFrame, doc_id: str = "doc_id", tex
                 hit = covered[s.ends] - covered[s.ends - s.sizes]
                 digest = [hashlib.sha256(",".join(sorted(items.get(d, ()))).encode()).hexdigest() for d in range(len(s.docs))]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, f.type) for c, f in zip((s.docs, s.sizes, hit, [len(items.get(d, ())) for d in range(len(s.docs))], digest), schema, strict=True)], schema=schema
+                    [pa.array(c, f.type) for c, f in zip((s.docs, s.marks, s.sizes, hit, [len(items.get(d, ())) for d in range(len(s.docs))], digest), schema, strict=True)], schema=schema
                 )
 
-    out = segments.mapInArrow(work, "key long, n_words long, n_hit long, n_items long, items_sha256 string")
-    return out.select(real_id("key").alias(doc_id), "n_words", "n_hit", "n_items", "items_sha256", ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"))
+    out = segments.mapInArrow(work, "key long, mark long, n_words long, n_hit long, n_items long, items_sha256 string")
+    return out.select(*(("key", "mark") if marked else (real_id("key").alias(doc_id),)), "n_words", "n_hit", "n_items", "items_sha256", ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"))
 
 
 def proximity(segments: DataFrame, terms: list[str], span: int) -> DataFrame:
