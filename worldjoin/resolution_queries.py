@@ -561,7 +561,7 @@ def exp5_sizes(spark, sf):
 def exp6_canopies(spark, sf):
     """Canopies, areas and pair accuracy of their cores for draws in other orders."""
     out = None
-    for seed in (1, 2, 3):
+    for seed in (1, 2, 3, 4, 5):
         rd = clients(spark, sf, seed=seed)
         one = metrics.collection_stats(rd.instances, rd.members, rd.areas).crossJoin(metrics.pairs(rd.members.where("role = 'core'").select("instance_id", F.col("canopy_id").alias("cluster")), _truth(rd))).withColumn("seed", F.lit(seed))
         out = one if out is None else out.unionByName(one)
@@ -605,8 +605,8 @@ def _sized(spark, sf, share: float) -> int:
     return max(1, int(_read(spark, sf, "customer").count() * share))
 
 
-query("exp8_a")(lambda spark, sf: _scaling(spark, sf, [(f"A{i + 1}", synth.Profile(d, 7, 7, _sized(spark, sf, s))) for i, (d, s) in enumerate(((10, 1.0), (7, 0.6), (4, 0.1)))]))
-query("exp8_b")(lambda spark, sf: _scaling(spark, sf, [(f"B{m}", synth.Profile(10, m, 7, _sized(spark, sf, s))) for m, s in ((7, 1.0), (5, 0.45), (4, 0.2))]))
+query("exp8_a")(lambda spark, sf: _scaling(spark, sf, [(f"A{i + 1}", synth.Profile(d, 7, 7, _sized(spark, sf, s))) for i, (d, s) in enumerate(((10, 1.0), (8, 0.8), (7, 0.6), (6, 0.4), (4, 0.1)))]))
+query("exp8_b")(lambda spark, sf: _scaling(spark, sf, [(f"B{m}", synth.Profile(10, m, 7, _sized(spark, sf, s))) for m, s in ((7, 1.0), (6, 0.55), (5, 0.45), (4, 0.2))]))
 query("exp8_c")(lambda spark, sf: _scaling(spark, sf, [("C1", synth.Profile(10, 7, 7)), ("C2", synth.Profile(6, 6, 7))]))
 
 
