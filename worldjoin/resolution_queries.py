@@ -204,11 +204,13 @@ def alt_counts(spark, sf):
 
 @query("alt_global")
 def alt_global(spark, sf):
-    """Distinct groupings of parts whose alternatives can be listed."""
+    """Distinct groupings of parts whose alternatives can be listed; of the others only how many there are (`global`), with exact false."""
     rd = clients(spark, sf)
-    small = alternatives.counts(rd.areas, rd.groups).where(F.col("global") <= alternatives.LIMIT).select("partition_id")
+    every = table(alternatives.counts(rd.areas, rd.groups).select("partition_id", "global"), "counts")
+    small = every.where(F.col("global") <= alternatives.LIMIT).select("partition_id")
     rows = alternatives.global_(rd.areas, rd.groups.join(small, "partition_id", "left_semi"))
-    return rows.groupBy("partition_id").agg(F.count("*").alias("alternatives"), F.countDistinct("partition_sets").alias("groupings"))
+    listed = rows.groupBy("partition_id").agg(F.count("*").alias("alternatives"), F.countDistinct("partition_sets").alias("groupings"))
+    return every.join(listed, "partition_id", "left").select("partition_id", "alternatives", "groupings", "global", F.col("alternatives").isNotNull().alias("exact"))
 
 
 # k best
@@ -225,10 +227,13 @@ for _name, _how in {"kbest_propagating": {}, "kbest_lazy": {"method": "lazy"}, "
 
 @query("kbest_exhaustive")
 def kbest_exhaustive(spark, sf):
-    """Generate and test, over the parts of at most 12 literals: the space of a larger one cannot be listed."""
+    """Generate and test, over the parts of at most 15 literals, whose space the budget admits; a larger part has one row without a world, exact false."""
     rd = clients(spark, sf)
-    small = rd.literals.groupBy("partition_id").count().where("count <= 12").select("partition_id")
-    return kbest.search(rd.literals.join(small, "partition_id", "left_semi"), Search(method="exhaustive"))
+    sizes = rd.literals.groupBy("partition_id").agg(F.count("*").alias("literals"))
+    small = 2 ** F.col("literals") <= kbest.BUDGET
+    found = kbest.search(rd.literals.join(sizes.where(small), "partition_id", "left_semi"), Search(method="exhaustive")).join(sizes, "partition_id")
+    left_out = sizes.where(~small).withColumns({"clause_id": F.lit(0), "exact": F.lit(False)})
+    return found.unionByName(left_out, allowMissingColumns=True)
 
 
 @query("kbest_nodes", "SELECT * FROM (VALUES (8, 255, 256, 69281, 109601)) t(literals, pruned, pruned_full, unpruned, unpruned_full)")
