@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,3 +42,42 @@ def keyed(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFr
 def text_bytes(docs: DataFrame, text: str = "text") -> int:
     """UTF-8 bytes of all texts: sizes the number of parts."""
     return docs.agg(F.sum(F.octet_length(body(text)))).first()[0] or 0
+
+
+def _release() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # a C library without it
+        pass
+
+
+def tidy(work: Callable) -> Callable:
+    """A kernel over batches that gives freed memory back to the system when its task ends: Python workers live on and serve the next stages."""
+
+    def run(batches):
+        try:
+            yield from work(batches)
+        finally:
+            gc.collect()
+            _release()
+
+    return run
+
+
+def tidy_group(work: Callable) -> Callable:
+    """The same for a kernel over one group."""
+
+    def run(t: pa.Table) -> pa.Table:
+        out = work(t)
+        _release()
+        return out
+
+    return run
+
+
+def buffers(batch: pa.RecordBatch) -> Iterator[dict]:
+    """Rows of a batch, one at a time; a binary value is a view, not a copy."""
+    binary = [pa.types.is_binary(f.type) or pa.types.is_large_binary(f.type) for f in batch.schema]
+    for i in range(batch.num_rows):
+        yield {f.name: batch.column(j)[i].as_buffer() if b else batch.column(j)[i].as_py() for j, (f, b) in enumerate(zip(batch.schema, binary, strict=True))}

@@ -2,27 +2,32 @@
 
 from __future__ import annotations
 
-import hashlib
+import itertools
 import re
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import Words, chunks, ranges, text_buffers
-from worldjoin.llm.common import body, keyed, read, real_id
+from worldjoin.llm.common import body, buffers, keyed, read, real_id, tidy
 from worldjoin.runtime import table
 
 WINDOW = 13
 #: Bytes of benchmark text up to which one set of queries goes to every task; a larger benchmark is asked in blocks of items.
 QUERY_BYTES = 16 << 20
+#: Segments that a task holds at a time.
+SEGMENTS_AT_ONCE = 4
 #: A word is a run of ASCII letters, digits and anything outside ASCII.
 BREAKS = np.ones(256, bool)
 BREAKS[[*range(0x30, 0x3A), *range(0x61, 0x7B), *range(0x41, 0x5B), *range(0x80, 0x100)]] = False
 _WORD = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
-SEGMENT = "docs binary, marks binary, sizes binary, terms binary, begins binary, places binary"
-_SEGMENT = pa.schema([(n, pa.binary()) for n in ("docs", "marks", "sizes", "terms", "begins", "places")])
+SEGMENT = "seg long, docs binary, marks binary, sizes binary, terms binary, begins binary, places binary"
+_SEGMENT = pa.schema([("seg", pa.int64()), *((n, pa.binary()) for n in ("docs", "marks", "sizes", "terms", "begins", "places"))])
+_HITS = pa.schema([("seg", pa.int64()), ("nth", pa.int32()), ("begins", pa.list_(pa.int64())), ("ends", pa.list_(pa.int64())), ("items", pa.list_(pa.string()))])
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -32,11 +37,12 @@ def words_of(text: str | None) -> list[bytes]:
 def build_segments(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """The index: one row a segment of documents, with postings of every training token.
 
-    A segment is whole in itself: order keys, content marks and word counts of its documents, its distinct term hashes in
+    A segment is whole in itself: its number, order keys, content marks and word counts of its documents, its distinct term hashes in
     order, where each term's list begins, and the lists (places in the segment's concatenated words, ascending).
     """
 
     def work(batches):
+        number = itertools.count(TaskContext.get().partitionId() << 32)
         for b in batches:
             key, mark = (b.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
             data, offsets = text_buffers(b.column(2))
@@ -45,10 +51,10 @@ def build_segments(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
                 order = np.argsort(w.hash, kind="stable")
                 terms, begins = np.unique(w.hash[order], return_index=True)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([x.tobytes()], pa.binary()) for x in (key[lo:hi], mark[lo:hi], w.count.astype(np.int64), terms, np.append(begins, len(order)).astype(np.int64), order.astype(np.uint32))], schema=_SEGMENT
+                    [pa.array([next(number)], pa.int64()), *(pa.array([x.tobytes()], pa.binary()) for x in (key[lo:hi], mark[lo:hi], w.count.astype(np.int64), terms, np.append(begins, len(order)).astype(np.int64), order.astype(np.uint32)))], schema=_SEGMENT
                 )
 
-    return keyed(docs, doc_id, text).mapInArrow(work, SEGMENT)
+    return keyed(docs, doc_id, text).mapInArrow(tidy(work), SEGMENT)
 
 
 class Segment:
@@ -59,9 +65,8 @@ class Segment:
         self.terms, self.begins = np.frombuffer(row["terms"], np.uint64), np.frombuffer(row["begins"], np.int64)
         self.places = np.frombuffer(row["places"], np.uint32).astype(np.int64)
         self.ends = np.cumsum(self.sizes)
-        n = len(self.places)
-        self.term_at = np.empty(n, np.int64)  # the lists inverted: the term at each place
-        self.term_at[self.places] = np.repeat(np.arange(len(self.terms)), np.diff(self.begins))
+        # all lists as one ascending sequence of (term, place): membership in any list is one binary search
+        self.posting = np.repeat(np.arange(len(self.terms)), np.diff(self.begins)) * max(len(self.places), 1) + self.places
 
     def find(self, hashes: np.ndarray) -> np.ndarray:
         """Number of each term in this segment; -1 if it does not occur."""
@@ -70,11 +75,16 @@ class Segment:
         at = np.minimum(np.searchsorted(self.terms, hashes), len(self.terms) - 1)
         return np.where(self.terms[at] == hashes, at, -1)
 
+    def holds(self, term: np.ndarray, place: np.ndarray) -> np.ndarray:
+        """Whether each term's list has the place."""
+        want = term * max(len(self.places), 1) + place
+        return self.posting[np.minimum(np.searchsorted(self.posting, want), len(self.posting) - 1)] == want
+
     def phrases(self, hashes: np.ndarray, begin: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(query, start place) of every exact occurrence of each query's terms hashes[begin : begin + size].
 
-        A query's rarest term gives candidate starts (its places less its offset); the other terms, the next rarest
-        first, keep those where their own list, moved by their offset, has the place too.
+        Lists moved back by their term's offset are intersected from the rarest term on: its own are the candidate starts, and each
+        next rarest list keeps those it has as well.
         """
         term = self.find(hashes)
         length = np.where(term >= 0, self.begins[term + 1] - self.begins[term], 0)
@@ -99,7 +109,8 @@ class Segment:
                 break
             more = size[at] > k
             pick = rarity[first[at] + np.minimum(k, size[at] - 1)]
-            same = ~more | (self.term_at[start + shift[pick]] == term[flat[pick]])
+            same = ~more
+            same[more] = self.holds(term[flat[pick[more]]], (start + shift[pick])[more])
             at, start = at[same], start[same]
         return at, start
 
@@ -129,71 +140,107 @@ def _hashes(words: list[bytes]) -> np.ndarray:
 
 
 class Queries:
-    """Distinct windows of benchmark items, and which items have each."""
+    """Distinct windows of benchmark items, and which items have each. ids: each item's id, None for those without one."""
 
-    def __init__(self, items: list[tuple[str, str | None]], width: int = WINDOW):
+    def __init__(self, items: list[tuple[str | None, str | None]], width: int = WINDOW):
         seen: dict[tuple, list[int]] = {}
-        self.ids = sorted({str(i) for i, _ in items})
+        self.ids = sorted({i for i, _ in items}, key=lambda i: (i is None, i or ""))
         number = {i: k for k, i in enumerate(self.ids)}
         for i, text in items:
             w = words_of(text)
             for s in range(max(1, len(w) - width + 1) if w else 0):
-                seen.setdefault(tuple(w[s : s + width]), []).append(number[str(i)])
+                seen.setdefault(tuple(w[s : s + width]), []).append(number[i])
         self.size = np.array([len(k) for k in seen], np.int64)
         self.begin = np.cumsum(self.size) - self.size
         self.hashes = _hashes([x for k in seen for x in k]) if seen else np.zeros(0, np.uint64)
         self.items = [np.unique(v) for v in seen.values()]
 
 
-def _item_blocks(bench: DataFrame, item_id: str, text: str, most: int) -> list[list[tuple]]:
-    """Items in blocks of at most `most` bytes of text (or one item each): read by the driver block after block."""
+def _item_blocks(bench: DataFrame, item_id: str, text: str, most: int) -> Iterator[list[tuple]]:
+    """Items in blocks of at most `most` bytes of text (or one item each): the driver holds one block at a time."""
     rows = bench.select(F.col(item_id).cast("string").alias("item"), body(text).alias("text"))
-    blocks, size = [[]], 0
+    block, size = [], 0
     for r in rows.toLocalIterator():
-        if blocks[-1] and size + len(r.text) > most:
-            blocks.append([])
-            size = 0
-        blocks[-1].append((r.item, r.text))
-        size += len(r.text)
-    return blocks
+        n = len(r.text.encode())
+        if block and size + n > most:
+            yield block
+            block, size = [], 0
+        block.append((r.item, r.text))
+        size += n
+    if block:
+        yield block
+
+
+def _hits(segments: DataFrame, asked) -> DataFrame:
+    """(seg, nth, begins, ends, items) of each document with a window of the block: its stretches of hit words, apart, and the items found."""
+
+    def work(batches):
+        q = asked.value
+        for b in batches:
+            for row in buffers(b):
+                s = Segment(row)
+                at, start = s.phrases(q.hashes, q.begin, q.size)
+                if not len(at):
+                    continue
+                doc = np.searchsorted(s.ends, start, "right")
+                step = np.zeros(len(s.places) + 1, np.int64)
+                np.add.at(step, start, 1)
+                np.subtract.at(step, start + q.size[at], 1)
+                hit = np.concatenate([[False], np.cumsum(step[:-1]) > 0, [False]])
+                edge = np.zeros(len(s.places) + 1, bool)
+                edge[s.ends - s.sizes] = True  # a stretch ends where its document does
+                begins = np.flatnonzero(hit[1:] & (~hit[:-1] | edge))
+                ends = np.flatnonzero(hit[:-1] & (~hit[1:] | edge))
+                home = np.searchsorted(s.ends, begins, "right")
+                first = (s.ends - s.sizes)[home]
+                docs = np.unique(home)
+                cut = np.searchsorted(home, np.append(docs, len(s.docs)))
+                pairs = np.unique(np.stack([doc, at], 1), axis=0)
+                found = [np.unique(np.concatenate([q.items[k] for k in pairs[pairs[:, 0] == d, 1]])) for d in docs.tolist()]
+                lists = lambda v: pa.ListArray.from_arrays(pa.array(cut, pa.int32()), pa.array(v, pa.int64()))
+                names = pa.array([[q.ids[i] for i in x] for x in found], pa.list_(pa.string()))
+                yield pa.RecordBatch.from_arrays([pa.array([row["seg"]] * len(docs), pa.int64()), pa.array(docs, pa.int32()), lists(begins - first), lists(ends - first), names], schema=_HITS)
+
+    return segments.mapInArrow(tidy(work), "seg long, nth int, begins array<long>, ends array<long>, items array<string>")
 
 
 def contamination(docs: DataFrame, bench: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", width: int = WINDOW, query_bytes: int = QUERY_BYTES, marked: bool = False) -> DataFrame:
     """One row per document: doc_id (marked: key and mark instead), n_words, n_hit, n_items, items_sha256, contaminated.
 
     A word is hit inside any occurrence of a window of `width` consecutive item words (an item of fewer words is one
-    window). The index is stored first; each segment then answers all queries, so nothing is shuffled and a
-    common term costs a list of its own segment only. A benchmark over query_bytes is asked in blocks of items, and
-    hits and items of a document add up in its own segment. Null and empty texts have no words; an empty benchmark
-    hits nothing; item ids are compared as strings, null ids as 'null'. Repeated rows give their own rows.
+    window). The index is stored first. The benchmark is asked in blocks of at most query_bytes of text: the driver holds
+    and broadcasts one block at a time, each segment answers it by itself, and only documents with hits leave a row; the rows of all
+    blocks meet by document at the end. A common term costs a list of its own segment only. Null and empty texts have no words; an empty
+    benchmark hits nothing; item ids are compared as strings, and items without an id count as one item whose id is written as nothing.
+    Repeated rows give their own rows.
     """
+    spark = docs.sparkSession
     segments = table(build_segments(docs, doc_id, text), "segments")
-    blocks = [[(i if i is not None else "null", t) for i, t in b] for b in _item_blocks(bench, item_id, item_text, query_bytes)]
-    asked = [segments.sparkSession.sparkContext.broadcast(Queries(b, width)) for b in blocks]
-    schema = pa.schema([("key", pa.int64()), ("mark", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("n_items", pa.int64()), ("items_sha256", pa.string())])
+    hits = spark.createDataFrame([], "seg long, nth int, begins array<long>, ends array<long>, items array<string>")
+    for block in _item_blocks(bench, item_id, item_text, query_bytes):
+        asked = spark.sparkContext.broadcast(Queries(block, width))
+        hits = hits.unionByName(table(_hits(segments, asked), "hits", batch_rows=SEGMENTS_AT_ONCE))
+        asked.destroy()
 
-    def work(batches):
+    def sizes(batches):
         for b in batches:
-            for row in b.to_pylist():
-                s = Segment(row)
-                step = np.zeros(len(s.places) + 1, np.int64)
-                items: dict[int, set[str]] = {}
-                for a in asked:
-                    q = a.value
-                    at, start = s.phrases(q.hashes, q.begin, q.size)
-                    np.add.at(step, start, 1)
-                    np.subtract.at(step, start + q.size[at], 1)
-                    for d, k in set(zip(np.searchsorted(s.ends, start, "right").tolist(), at.tolist(), strict=True)):
-                        items.setdefault(d, set()).update(q.ids[i] for i in q.items[k])
-                covered = np.concatenate([[0], np.cumsum(np.cumsum(step[:-1]) > 0)])
-                hit = covered[s.ends] - covered[s.ends - s.sizes]
-                digest = [hashlib.sha256(",".join(sorted(items.get(d, ()))).encode()).hexdigest() for d in range(len(s.docs))]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, f.type) for c, f in zip((s.docs, s.marks, s.sizes, hit, [len(items.get(d, ())) for d in range(len(s.docs))], digest), schema, strict=True)], schema=schema
-                )
-
-    out = segments.mapInArrow(work, "key long, mark long, n_words long, n_hit long, n_items long, items_sha256 string")
-    return out.select(*(("key", "mark") if marked else (real_id("key").alias(doc_id),)), "n_words", "n_hit", "n_items", "items_sha256", ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"))
+            for row in buffers(b):
+                key, mark, size = (np.frombuffer(row[n], np.int64) for n in ("docs", "marks", "sizes"))
+                yield pa.RecordBatch.from_pydict({"seg": pa.array([row["seg"]] * len(key), pa.int64()), "nth": pa.array(np.arange(len(key)), pa.int32()), "key": pa.array(key), "mark": pa.array(mark), "n_words": pa.array(size)})
+
+    info = segments.select("seg", "docs", "marks", "sizes").mapInArrow(tidy(sizes), "seg long, nth int, key long, mark long, n_words long")
+    spans = F.array_sort(F.flatten(F.collect_list(F.arrays_zip("begins", "ends"))))
+    items = F.array_distinct(F.flatten(F.collect_list("items")))
+    met = hits.groupBy("seg", "nth").agg(spans.alias("spans"), F.array_sort(items).alias("items"))
+    # stretches of different blocks may overlap: each adds what lies beyond the furthest end so far
+    none = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("upto"))
+    add = lambda a, x: F.struct((a["n"] + F.greatest(F.lit(0), x["ends"] - F.greatest(x["begins"], a["upto"]))).alias("n"), F.greatest(a["upto"], x["ends"]).alias("upto"))
+    met = met.select("seg", "nth", F.aggregate("spans", none, add)["n"].alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.array_join("items", ",", "").alias("names"))
+    out = info.join(met, ["seg", "nth"], "left").withColumn("n_hit", F.coalesce("n_hit", F.lit(0)))
+    return out.select(
+        *(("key", "mark") if marked else (real_id("key").alias(doc_id),)), "n_words", "n_hit", F.coalesce("n_items", F.lit(0)).alias("n_items"),
+        F.sha2(F.coalesce("names", F.lit("")).cast("binary"), 256).alias("items_sha256"), ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"),
+    )
 
 
 def proximity(segments: DataFrame, terms: list[str], span: int) -> DataFrame:
@@ -202,13 +249,13 @@ def proximity(segments: DataFrame, terms: list[str], span: int) -> DataFrame:
 
     def work(batches):
         for b in batches:
-            for row in b.to_pylist():
+            for row in buffers(b):
                 s = Segment(row)
                 p = s.near(hashes, span)
                 d = np.searchsorted(s.ends, p, "right")
                 yield pa.RecordBatch.from_pydict({"key": s.docs[d], "place": p - (s.ends - s.sizes)[d]})
 
-    return segments.mapInArrow(work, "key long, place long")
+    return segments.mapInArrow(tidy(work), "key long, place long")
 
 
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import U, chunks, group_starts, mix, ranges, text_buffers
+from worldjoin.llm.common import tidy, tidy_group
 
 #: Bytes of text in a block.
 BLOCK = 6 << 20
@@ -157,9 +158,9 @@ def ask(docs: DataFrame, keys_of: Callable, parts: int, answer: Callable, planes
         packed = [b"".join(np.packbits(v[cut[i] : cut[i + 1]]).tobytes() for v in value) for i in some]
         return pa.table({"key": pa.array(key[some], pa.int64()), "mark": pa.array(mark[some], pa.int64()), "bits": pa.array(packed, pa.binary())})
 
-    sent = docs.select("key", "mark", "text").mapInArrow(send, ROWS)
+    sent = docs.select("key", "mark", "text").mapInArrow(tidy(send), ROWS)
     to = F.when(F.col("part") == OWN, -1 - F.col("block")).otherwise(F.col("part")).alias("to")
-    return sent.groupBy(to).applyInArrow(reply, ROWS).groupBy("block").applyInArrow(settle, "key long, mark long, bits binary")
+    return sent.groupBy(to).applyInArrow(tidy_group(reply), ROWS).groupBy("block").applyInArrow(tidy_group(settle), "key long, mark long, bits binary")
 
 
 def in_place(bits: bytes, keys: np.ndarray, parts: int, planes: int = 1) -> np.ndarray:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from worldjoin.llm.bytesops import chunks, ranges, text_buffers
-from worldjoin.llm.common import body, read
+from worldjoin.llm.common import body, read, tidy
 from worldjoin.llm.tokens import SPACE, model_path, pieces, pre_tokens
 from worldjoin.runtime import drop, table
 
@@ -340,7 +340,7 @@ def _with_ids(rows: DataFrame, model: str, known, into: str, check: bool) -> Dat
                     out.append(pa.array([decode_(values[a:e].tolist()) == t.replace(SPACE, " ") for t, a, e in zip(texts, cut[:-1], cut[1:], strict=True)], pa.bool_()))
                 yield pa.RecordBatch.from_arrays(out, names=[f.name for f in kind])
 
-    return rows.mapInArrow(work, kind)
+    return rows.mapInArrow(tidy(work), kind)
 
 
 def encode(docs: DataFrame, model: str, text: str = "text", into: str = "token_ids", most: int = TABLE) -> DataFrame:
@@ -367,7 +367,7 @@ def decode(rows: DataFrame, model: str, ids: str = "token_ids", into: str = "dec
                 part = b.slice(lo, 256)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array([decode_(x) for x in part.column(at).to_pylist()], pa.string())], names=[*rest, into])
 
-    return rows.mapInArrow(work, T.StructType([*rows.schema.fields, T.StructField(into, T.StringType())]))
+    return rows.mapInArrow(tidy(work), T.StructType([*rows.schema.fields, T.StructField(into, T.StringType())]))
 
 
 def encoded_documents(docs: DataFrame, model: str, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

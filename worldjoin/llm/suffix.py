@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, chunks, group_starts, ranges, text_buffers
-from worldjoin.llm.common import body, keyed, order_key, read, real_id, text_bytes
+from worldjoin.llm.common import body, keyed, order_key, read, real_id, text_bytes, tidy, tidy_group
 from worldjoin.llm.exchange import OWN, as_batch, ask, in_place, part_of
 from worldjoin.llm.runindex import match_owners
 from worldjoin.runtime import drop, parts_for, table
@@ -256,9 +256,9 @@ def repeated_spans(docs: DataFrame, parts: int, depth: int = DEPTH, gram: int =
         packed = [x.tobytes() for x in np.split(pairs, cuts[1:])]
         return pa.table({"key": pa.array(key[docs_[cuts]], pa.int64()), "mark": pa.array(mark[docs_[cuts]], pa.int64()), "spans": pa.array(packed, pa.binary())})
 
-    sent = docs.join(found, ["key", "mark"]).select("key", "mark", "text", "bits").mapInArrow(send, _KINDS)
+    sent = docs.join(found, ["key", "mark"]).select("key", "mark", "text", "bits").mapInArrow(tidy(send), _KINDS)
     to = F.when(F.col("part") == OWN, -1 - F.col("block")).otherwise(F.col("part")).alias("to")
-    spans = sent.groupBy(to).applyInArrow(reply, _KINDS).groupBy("block").applyInArrow(settle, "key long, mark long, spans binary")
+    spans = sent.groupBy(to).applyInArrow(tidy_group(reply), _KINDS).groupBy("block").applyInArrow(tidy_group(settle), "key long, mark long, spans binary")
     out = table(spans.dropDuplicates(["key", "mark"]), "spans")
     drop(found)
     return out
@@ -316,7 +316,7 @@ def dedup_bytes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", dep
 
     spans = _spans_of(docs, doc_id, text, depth, gram)
     rows = keyed(docs, doc_id, text).join(spans, ["key", "mark"], "left").select("key", "text", "spans")
-    out = rows.mapInArrow(cut, "key long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    out = rows.mapInArrow(tidy(cut), "key long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
     return out.withColumn("key", real_id("key")).withColumnRenamed("key", doc_id)
 
 
@@ -342,7 +342,7 @@ def without_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
                 columns[at] = pa.array(texts, pa.string())
                 yield pa.RecordBatch.from_arrays(columns, names=names)
 
-    return rows.mapInArrow(cut, docs.schema)
+    return rows.mapInArrow(tidy(cut), docs.schema)
 
 
 def op8_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

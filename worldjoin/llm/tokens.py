@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from worldjoin.llm.common import body, read
+from worldjoin.llm.common import body, read, tidy
 
 MODEL = "piece_bpe_32k.model"
 LIMIT = 4096
@@ -208,7 +208,7 @@ def token_counts(docs: DataFrame, model_path: str, doc_id: str = "doc_id", text:
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(counts, pa.int64())], schema=schema)
 
     rows = docs.select(F.col(doc_id).cast("long").alias("id"), body(text).alias("text"), F.octet_length(body(text)).cast("long").alias("n_bytes"))
-    out = rows.mapInArrow(work, "id long, n_bytes long, n_tokens long")
+    out = rows.mapInArrow(tidy(work), "id long, n_bytes long, n_tokens long")
     return out.select(F.col("id").alias(doc_id), "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 

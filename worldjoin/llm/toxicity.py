@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, Words, chunks, group_starts, text_buffers
-from worldjoin.llm.common import body, read
+from worldjoin.llm.common import body, read, tidy
 
 WINDOW, STRIDE = 24, 12
 HIDDEN = 6
@@ -261,7 +261,7 @@ def with_score(docs: DataFrame, net: Network, text: str = "text", into: str = "s
                 best = np.maximum.reduceat(logit, group_starts(doc)).astype(np.float64)
                 yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns[:-1], pa.array(1 / (1 + np.exp(-best)))], names=[*rest, into])
 
-    return rows.mapInArrow(work, kind)
+    return rows.mapInArrow(tidy(work), kind)
 
 
 def sample(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", label: str = "toxic", most: dict[int, int] = SAMPLE, where=None) -> tuple[list[str], list[int]]:
