@@ -63,7 +63,7 @@ def test_against_all_pairs(spark, width, least):
 
 def test_large_group_in_blocks(spark, monkeypatch):
     monkeypatch.setattr(jaccard, "GROUP", 20)
-    monkeypatch.setattr(jaccard, "LONG_LIST", 5)
+    monkeypatch.setattr(jaccard, "PROBE", 0.5)
     rows = near_copies(random.Random(9), 2, 90, 2, (40, 60))
     got = sorted([tuple(r) for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), width=4, least=85).collect()], key=str)
     assert got == brute(rows, 4, 85)[0]

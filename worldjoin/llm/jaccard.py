@@ -5,6 +5,8 @@ from __future__ import annotations
 import heapq
 from bisect import bisect_left
 from collections.abc import Iterator
+from itertools import groupby
+from math import log2
 
 import numpy as np
 import pyarrow as pa
@@ -12,17 +14,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import U, WORD_ROLL, Words, chunks, group_starts, mix, text_buffers
-from worldjoin.llm.common import keyed, read, real_id, text_bytes
+from worldjoin.llm.common import keyed, read, real_id, text_bytes, tidy, tidy_group
 from worldjoin.llm.exchange import BLOCK, as_batch, part_of
 from worldjoin.operators.components import connected
 from worldjoin.runtime import drop, parts_for, table
 
 #: Distinct sets of one search task; a larger group is searched block against block.
 GROUP = 2048
-#: A list is long, and probed instead of merged, beyond this many entries.
-LONG_LIST = 64
+#: Weight of a probe against a merge step: need / (PROBE * log2(longest list) + 1) lists are long. Sets that link soon need few probes.
+PROBE = 0.001
 #: Documents looked at for common shingles, and how many of them must have one.
-SAMPLE, COMMON = 4000, 8
+SAMPLE, COMMON, MOST_COMMON = 4000, 8, 200_000
 INFO, EDGE = -1, -2
 _SENT = pa.schema([("part", pa.int64()), ("bucket", pa.int64()), ("sigs", pa.binary()), ("docs", pa.binary()), ("ns", pa.binary())])
 
@@ -62,17 +64,22 @@ def class_groups(q: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def common_shingles(docs: DataFrame, width: int) -> np.ndarray:
-    """Shingles that at least COMMON of about SAMPLE documents, taken by hash of their key, have. Any set of shingles would do for
-    exact results: it only decides how well signatures tell documents apart. At most SAMPLE / COMMON of a document's length are held."""
+    """Shingles that at least COMMON of about SAMPLE documents, taken by hash of their key, have, counted in tasks; the MOST_COMMON most
+    frequent of them. Any set of shingles would do for exact results: it only decides how well signatures tell documents apart."""
     rate = min(1.0, SAMPLE / max(docs.count(), 1))
-    rows = docs.where(F.pmod(F.xxhash64("key", F.lit(17)), F.lit(1_000_000)) < int(rate * 1_000_000)).select("text").collect()
-    found = []
-    for lo in range(0, len(rows), 256):
-        raw = [r.text.encode() for r in rows[lo : lo + 256]]
-        data = np.frombuffer(b"".join(raw), np.uint8)
-        found.append(shingle_sets(data, np.cumsum([0, *map(len, raw)]), width)[1])
-    every, count = np.unique(np.concatenate(found), return_counts=True) if found else (np.zeros(0, U), np.zeros(0, np.int64))
-    return every[count >= COMMON]
+    below = min(2**63 - 1, int(rate * 2**64) - 2**63)
+
+    def count(batches):
+        for b in batches:
+            data, offsets = text_buffers(b.column(0))
+            for lo, hi in chunks(offsets):
+                every, n = np.unique(shingle_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)[1], return_counts=True)
+                yield pa.RecordBatch.from_pydict({"shingle": pa.array(every.view(np.int64)), "n": pa.array(n.astype(np.int64))})
+
+    chosen = docs.where(F.xxhash64("key", F.lit(17)) <= below).select("text")
+    total = chosen.mapInArrow(tidy(count), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
+    top = total.orderBy(F.desc("n"), "shingle").limit(MOST_COMMON).select("shingle").collect()
+    return np.sort(np.array([r.shingle for r in top], np.int64).view(U))
 
 
 def signatures(row: np.ndarray, h: np.ndarray, rows: int, least: int, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -197,10 +204,10 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
         return pa.Table.from_batches([as_batch(ties(a, b), _SENT)])
 
     kinds = "part long, bucket long, sigs binary, docs binary, ns binary"
-    sent = docs.select("key", "text").mapInArrow(send, kinds)
+    sent = docs.select("key", "text").mapInArrow(tidy(send), kinds)
     # sizes and ready edges pass through in many small groups
     to = F.when(F.col("part") < 0, -1 - F.pmod(F.xxhash64("docs"), F.lit(8 * parts))).otherwise(F.col("part")).alias("to")
-    return sent.groupBy(to).applyInArrow(meet, kinds)
+    return sent.groupBy(to).applyInArrow(tidy_group(meet), kinds)
 
 
 def _edges(coarse: DataFrame) -> DataFrame:
@@ -211,7 +218,7 @@ def _edges(coarse: DataFrame) -> DataFrame:
         pairs = np.unique(np.stack([a, b], 1), axis=0)
         return pa.table({"src": pairs[:, 0], "dst": pairs[:, 1]})
 
-    return coarse.where(F.col("part") == EDGE).groupBy("bucket").applyInArrow(once, "src long, dst long")
+    return coarse.where(F.col("part") == EDGE).groupBy("bucket").applyInArrow(tidy_group(once), "src long, dst long")
 
 
 def _unpacked(coarse: DataFrame, part: int, names: tuple[str, str]) -> DataFrame:
@@ -220,7 +227,7 @@ def _unpacked(coarse: DataFrame, part: int, names: tuple[str, str]) -> DataFrame
             for d, n in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(d, np.int64)), pa.array(np.frombuffer(n, np.int64))], names=list(names))
 
-    return coarse.where(F.col("part") == part).select("docs", "ns").mapInArrow(work, ", ".join(f"{n} long" for n in names))
+    return coarse.where(F.col("part") == part).select("docs", "ns").mapInArrow(tidy(work), ", ".join(f"{n} long" for n in names))
 
 
 class SkipIndex:
@@ -239,25 +246,21 @@ class SkipIndex:
         """Members whose overlap with s reaches the bound, the likeliest first; `settled(i)` says that a link to i would join
         nothing new, and is asked after the caller has taken what was found before.
 
-        A partner has between least % and 100/least of the size, so the overlap needed is at least `need`. Lists are
-        divided: the longest, at most need - 1 of them and only those over LONG_LIST, are not merged; a candidate of the merged ones is
-        probed in them by binary search as far as it can still reach its own bound.
+        A partner has between least % and 100/least of the size, so the overlap needed is at least `need`. Lists are divided: the
+        longest, at most need - 1 of them, are not merged. The short ones are merged with a heap, and what they hold often enough is
+        probed in the long ones by binary search as far as it can still reach its own bound.
         """
         n, least = len(s), self.least
         need = -(-least * n // 100)  # overlap >= least/100 * union >= least/100 * n
         lists = sorted((x for x in map(self.lists.get, s.tolist()) if x), key=len)
         if len(lists) < need:
             return
-        cut = len(lists)
-        while cut > len(lists) - (need - 1) and len(lists[cut - 1]) > LONG_LIST:
-            cut -= 1
+        cut = len(lists) - min(need - 1, int(need / (PROBE * log2(len(lists[-1])) + 1)))
         short, long = lists[:cut], lists[cut:]
         needed_short = need - len(long)
-        merged = np.concatenate([np.asarray(x) for x in short]) if len(short) * 4 > 64 else np.array(list(heapq.merge(*short)), np.int64)
-        member, seen = np.unique(merged, return_counts=True)
-        member, seen = member[seen >= needed_short], seen[seen >= needed_short]
-        order = np.argsort(-seen, kind="stable")
-        for i, c in zip(member[order].tolist(), seen[order].tolist(), strict=True):
+        found = [(i, c) for i, c in ((i, sum(1 for _ in same)) for i, same in groupby(heapq.merge(*short))) if c >= needed_short]
+        found.sort(key=lambda x: -x[1])
+        for i, c in found:
             if settled(i):
                 continue
             m = len(self.sets[i])
@@ -347,7 +350,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
 
     # both sides grow with the documents: neither is ever broadcast
     grouped = rows.select("key", "mark", "text").dropDuplicates(["key", "mark"]).join(placed.hint("merge"), ["key", "mark"])
-    sets = grouped.select("component", "key", "blocks", "block", "text").mapInArrow(sets_of, "component long, rep long, blocks int, block int, items binary")
+    sets = grouped.select("component", "key", "blocks", "block", "text").mapInArrow(tidy(sets_of), "component long, rep long, blocks int, block int, items binary")
     # a pair of blocks (i <= j): each set goes to the pairs of its own block
     pairs = sets.where(F.length("items") > 0).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     pairs = pairs.select("component", F.least("block", "with").alias("lo"), F.greatest("block", "with").alias("hi"), "block", "rep", "items")
@@ -364,7 +367,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
         at = [*left, *right]
         return pa.table({"src": pa.array([int(rep[at[i]]) for i, _ in found], pa.int64()), "dst": pa.array([int(rep[at[j]]) for _, j in found], pa.int64())})
 
-    links = pairs.groupBy("component", "lo", "hi").applyInArrow(search, "src long, dst long")
+    links = pairs.groupBy("component", "lo", "hi").applyInArrow(tidy_group(search), "src long, dst long")
     final = connected(table(links.unionByName(copies), "links"))
     drop(placed, members, texts)
     info = _unpacked(coarse, INFO, ("key", "n_shingles"))
