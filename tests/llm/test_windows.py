@@ -1,8 +1,9 @@
 import hashlib
 
+import numpy as np
 import pytest
 
-from worldjoin.llm.windows import FingerprintIndex, dedup_windows
+from worldjoin.llm.windows import FingerprintIndex, FingerprintRuns, dedup_windows
 
 
 def brute(rows, width):
@@ -58,3 +59,48 @@ def test_stored_index_over_two_batches(spark, sf, tmp_path):
     for cond in ("doc_id < 90", "doc_id >= 90"):
         got |= {tuple(r) for r in index.append(docs.where(cond)).collect()}
     assert got == want
+
+
+def owners(rows, width):
+    """The smallest id of each window of (id, words), a missing id after all others."""
+    out = {}
+    for i, w in rows:
+        for s in range(len(w) - width + 1):
+            k = tuple(w[s : s + width])
+            out[k] = min(out.get(k, 2**63 - 1), 2**63 - 1 if i is None else i)
+    return out
+
+
+def test_stored_index_reopened_with_ids_in_any_order(spark, tmp_path):
+    path = f"file://{tmp_path}/index"
+    empty = FingerprintIndex(spark, path, parts=2, width=2).append(spark.createDataFrame([], "doc_id long, text string"))
+    assert empty.count() == 0
+    batches = [[(5, "a b c"), (None, "q r"), (None, "q r")], [(3, "a b"), (9, "b c")], [(4, "a b x"), (4, "a b x"), (8, None)], [(7, "q r a b c"), (2, "")]]
+    seen, kept = [], []
+    for batch in batches:  # a fresh object each time goes on from what is stored
+        told = FingerprintIndex(spark, path, parts=2, width=2).append(spark.createDataFrame(batch, "doc_id long, text string"))
+        kept.append(told)
+        rows = [(i, (t or "").split()) for i, t in batch]
+        seen += rows
+        least = owners(seen, 2)
+        want = sorted((i, s, least[tuple(w[s : s + 2])]) for i, w in rows for s in range(len(w) - 1) if least[tuple(w[s : s + 2])] < (2**63 - 1 if i is None else i))
+        assert sorted(tuple(r) for r in told.collect()) == want
+    assert [g for g in FingerprintIndex(spark, path)._generations()] == [5]
+    assert kept[1].count() == 1  # answers outlive their generation
+
+
+def test_runs_keep_the_smallest_document():
+    index = FingerprintRuns()
+    one = lambda d: int(index.add(np.array([7], np.uint64), np.array([1], np.uint16), np.array([d], np.int64))[0])
+    assert [one(d) for d in (5, 3, 4, 2**63 - 1, 1, 9)] == [5, 3, 3, 3, 1, 1]
+    assert sum(len(r[0]) for r in index.runs) <= 2
+
+
+def test_runs_against_a_dictionary():
+    rng, index, known = np.random.default_rng(3), FingerprintRuns(), {}
+    for _ in range(12):
+        n = int(rng.integers(0, 400))
+        k, c, d = rng.integers(0, 60, n).astype(np.uint64), rng.integers(0, 3, n).astype(np.uint16), rng.integers(0, 1000, n)
+        for x in zip(k.tolist(), c.tolist(), d.tolist()):
+            known[x[:2]] = min(known.get(x[:2], 10**9), x[2])
+        assert index.add(k, c, d).tolist() == [known[x] for x in zip(k.tolist(), c.tolist())]

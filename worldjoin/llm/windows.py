@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import CHECK_ROLL, U, WORD_ROLL, Words, chunks, group_starts, text_buffers
-from worldjoin.llm.common import NO_ID, keyed, read, real_id, text_bytes
+from worldjoin.llm.common import NO_ID, keyed, read, real_id, text_bytes, tidy, tidy_group
 from worldjoin.llm.exchange import ask, in_place
 from worldjoin.runtime import parts_for, table
 
@@ -32,20 +32,25 @@ class FingerprintRuns:
         self.runs = list(runs)
 
     @staticmethod
-    def _join(run, keys, checks) -> np.ndarray:
-        """First document of each (key, check) in a run; NO_ID where it has none. keys ascend, as the run does."""
+    def _join(run, keys, checks) -> tuple[np.ndarray, np.ndarray]:
+        """(held, first document) of each (key, check) in a run. keys ascend, as the run does: one merge of the two sequences."""
         rk, rc, rd = run
-        owner = np.full(len(keys), NO_ID, np.int64)
-        lo, hi = np.searchsorted(rk, keys, "left"), np.searchsorted(rk, keys, "right")
-        at, live = lo.copy(), np.flatnonzero(lo < hi)
+        held, owner = np.zeros(len(keys), bool), np.full(len(keys), NO_ID, np.int64)
+        order = np.argsort(np.concatenate([rk, keys]), kind="stable")  # merges two ascending sequences, the run's entries first among equals
+        theirs = order >= len(rk)
+        at = np.empty(len(keys), np.int64)
+        at[order[theirs] - len(rk)] = np.cumsum(~theirs)[theirs] - 1  # the last entry of the run that is not greater
+        live = np.flatnonzero(at >= 0)
+        live = live[rk[at[live]] == keys[live]]
         while len(live):  # one step unless different windows share a hash
             same = rc[at[live]] == checks[live]
             hit = live[same]
-            owner[hit] = rd[at[hit]]
+            held[hit], owner[hit] = True, rd[at[hit]]
             live = live[~same]
-            at[live] += 1
-            live = live[at[live] < hi[live]]
-        return owner
+            at[live] -= 1
+            live = live[at[live] >= 0]
+            live = live[rk[at[live]] == keys[live]]
+        return held, owner
 
     def add(self, keys: np.ndarray, checks: np.ndarray, docs: np.ndarray) -> np.ndarray:
         """The smallest document that has each entry, in history or in this batch; the batch is then history."""
@@ -54,12 +59,13 @@ class FingerprintRuns:
         first = np.ones(len(k), bool)
         first[1:] = (k[1:] != k[:-1]) | (c[1:] != c[:-1])
         uk, uc, ud = k[first], c[first], d[first]
-        known = np.full(len(uk), NO_ID, np.int64)
+        held, known = np.zeros(len(uk), bool), np.full(len(uk), NO_ID, np.int64)
         for run in self.runs:
-            known = np.minimum(known, self._join(run, uk, uc))
+            here, theirs = self._join(run, uk, uc)
+            held, known = held | here, np.minimum(known, theirs)
         owner = np.empty(len(keys), np.int64)
         owner[order] = np.minimum(known, ud)[np.cumsum(first) - 1]
-        fresh = known == NO_ID
+        fresh = ~held | (ud < known)  # a smaller document's entry is kept beside the older one until their runs merge
         self.runs.append((uk[fresh], uc[fresh], ud[fresh]))
         while len(self.runs) > 1 and len(self.runs[-1][0]) * FANOUT >= len(self.runs[-2][0]):
             self.runs[-2:] = [self._merge(self.runs[-2], self.runs[-1])]
@@ -68,8 +74,11 @@ class FingerprintRuns:
     @staticmethod
     def _merge(a, b):
         k, c, d = (np.concatenate(x) for x in zip(a, b, strict=True))
-        order = np.lexsort((c, k))
-        return k[order], c[order], d[order]
+        order = np.lexsort((d, c, k))
+        k, c, d = k[order], c[order], d[order]
+        first = np.ones(len(k), bool)
+        first[1:] = (k[1:] != k[:-1]) | (c[1:] != c[:-1])
+        return k[first], c[first], d[first]
 
 
 def window_keys(data: np.ndarray, offsets: np.ndarray, width: int = WINDOW):
@@ -142,18 +151,31 @@ def dedup_windows(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", w
 
     kinds = "key long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * keep_text
     joined = rows.join(found, ["key", "mark"], "left").select("key", "text", "bits")
-    return joined.mapInArrow(cut, kinds).withColumn("key", real_id("key")).withColumnRenamed("key", doc_id)
+    return joined.mapInArrow(tidy(cut), kinds).withColumn("key", real_id("key")).withColumnRenamed("key", doc_id)
 
 
 class FingerprintIndex:
     """The same index kept on storage: each append joins a batch with the runs of its hash part.
 
-    Runs are rows (part, level, keys, checks, docs) of a Parquet table under `path`, one generation a folder;
-    an append writes a whole new generation and only then drops the old one, so a lost job leaves the last one intact.
+    Runs are rows (part, level, keys, checks, docs) of a Parquet table under `path`, one generation a folder. An append writes a
+    whole new generation and drops the old one once that is complete; a lost job leaves the last one intact. Another object with the same path
+    goes on from the last complete generation. Batches may come in any order of ids: an owner is the smallest document so far.
     """
 
     def __init__(self, spark: SparkSession, path: str, parts: int = 64, width: int = WINDOW):
-        self.spark, self.path, self.parts, self.width, self.generation = spark, path.rstrip("/"), parts, width, 0
+        self.spark, self.path, self.parts, self.width = spark, path.rstrip("/"), parts, width
+
+    def _generations(self) -> list[int]:
+        """Numbers of the complete generations on storage."""
+        jvm = self.spark.sparkContext._jvm.org.apache.hadoop.fs
+        fs = jvm.Path(self.path).getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        done = fs.globStatus(jvm.Path(f"{self.path}/g*/_SUCCESS")) or []
+        return sorted(int(x.getPath().getParent().getName()[1:]) for x in done)
+
+    def _drop(self, generation: int) -> None:
+        jvm = self.spark.sparkContext._jvm.org.apache.hadoop.fs
+        path = jvm.Path(f"{self.path}/g{generation}")
+        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
     def append(self, docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
         """(doc_id, window, owner): windows of the batch that a smaller document of history or batch has."""
@@ -192,19 +214,23 @@ class FingerprintIndex:
             out += [(rows[0]["part"], top - i, *(x.tobytes() for x in run), b"") for i, run in enumerate(index.runs)]
             return pa.Table.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
 
-        batch = keyed(docs, doc_id, text).select("key", "text").mapInArrow(send, kinds)
-        if self.generation:
-            batch = batch.unionByName(self.spark.read.schema(kinds).parquet(f"{self.path}/g{self.generation}").where("level >= 0"))
-        self.generation += 1
-        target = f"{self.path}/g{self.generation}"
-        batch.groupBy("part").applyInArrow(merge, kinds).write.mode("overwrite").parquet(target)
+        batch = keyed(docs, doc_id, text).select("key", "text").mapInArrow(tidy(send), kinds)
+        old = self._generations()
+        if old:
+            batch = batch.unionByName(self.spark.read.schema(kinds).parquet(f"{self.path}/g{old[-1]}").where("level >= 0"))
+        new = old[-1] + 1 if old else 1
+        target = f"{self.path}/g{new}"
+        batch.groupBy("part").applyInArrow(tidy_group(merge), kinds).write.mode("overwrite").parquet(target)
 
         def unpack(batches):
             for b in batches:
                 for r in b.to_pylist():
                     yield pa.RecordBatch.from_pydict({"key": np.frombuffer(r["docs"], np.int64), "window": np.frombuffer(r["at"], np.int64), "owner": np.frombuffer(r["keys"], np.int64)})
 
-        told = self.spark.read.schema(kinds).parquet(target).where("level < 0").mapInArrow(unpack, "key long, window long, owner long")
+        told = self.spark.read.schema(kinds).parquet(target).where("level < 0").mapInArrow(tidy(unpack), "key long, window long, owner long")
+        told = table(told, "owners")  # on its own, so that it outlives the generation
+        for generation in old:
+            self._drop(generation)
         return told.withColumn("key", real_id("key")).withColumnRenamed("key", doc_id)
 
 
