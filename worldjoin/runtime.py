@@ -8,31 +8,41 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: Bytes of a row group: what a task holds of a table it writes or reads.
+ROW_GROUP = 32 << 20
+#: Rows that pass to a Python task at a time while a table is written: long texts make large batches.
+BATCH_ROWS = 2000
+ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 CLEAN_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: the one the cluster names in spark.checkpoint.dir; a temporary one where it is unset (tests)."""
+    """The folder all executors share: the one the cluster names in spark.checkpoint.dir. Where it is unset, a temporary one in local mode (tests); an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         jvm_dir = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = jvm_dir.get() if jvm_dir.isDefined() else None
     if not found:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="worldjoin-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
-def table(df: DataFrame, name: str = "t") -> DataFrame:
+def table(df: DataFrame, name: str = "t", batch_rows: int = BATCH_ROWS) -> DataFrame:
     """df written as Parquet in the shared folder and read again: lineage is cut and the rows outlive lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/worldjoin/{name}-{uuid.uuid4().hex}"
-    before = spark.conf.get(CLEAN_SHUFFLES, "false")
-    spark.conf.set(CLEAN_SHUFFLES, "true")  # shuffle files of this job go when its table is written
+    own = {CLEAN_SHUFFLES: "true", ARROW_ROWS: str(batch_rows)}  # shuffle files of this job go when its table is written
+    before = {k: spark.conf.get(k, None) for k in own}
+    for k, v in own.items():
+        spark.conf.set(k, v)
     try:
-        df.write.parquet(path)
+        df.write.option("parquet.block.size", ROW_GROUP).parquet(path)
     finally:
-        spark.conf.set(CLEAN_SHUFFLES, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     out = spark.read.schema(df.schema).parquet(path)
     out._worldjoin_path = path
     return out
