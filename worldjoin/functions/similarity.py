@@ -11,6 +11,16 @@ from pyspark.sql import functions as F
 ROUND = 6
 
 
+def mean6(c: Column) -> Column:
+    """Mean of values of at most six decimals, rounded half up to six: in whole millionths, so that the order of rows says nothing."""
+    total, n = F.sum(F.round(c * 1_000_000).cast("long")), F.count(c)
+    return F.floor((2 * total + n) / (2 * n)) / 1_000_000
+
+
+def mean6_sql(c: str) -> str:
+    return f"(floor((2 * sum(CAST(round({c} * 1000000) AS BIGINT)) + count({c})) / CAST(2 * count({c}) AS DOUBLE)) / 1000000)"
+
+
 def edit_ratio(a: Column, b: Column) -> Column:
     """1 - edit distance over the longer length; 1 for two empty strings."""
     longest = F.greatest(F.char_length(a), F.char_length(b))

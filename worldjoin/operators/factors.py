@@ -8,11 +8,13 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from worldjoin.functions.similarity import qgrams
+from worldjoin.functions.similarity import mean6, qgrams
 
 TEXT = ("given", "family", "country")
 MATCH = ("given", "family", "segment", "country", "balance", "added", "initial")
 SHARE = 0.5
+#: Decimals of log values: more than any product of a weight of one decimal and a feature has.
+DECIMALS = 9
 TEXT_AGGS = ("mean", "max", "min", "share")
 MATCH_AGGS = ("mean", "majority", "minority")
 PAIR = tuple(f"cos_{a}" for a in TEXT) + tuple(f"same_{a}" for a in MATCH)
@@ -51,11 +53,11 @@ def aggregates(prefix: str = "") -> list[Column]:
     cols = []
     for a in TEXT:
         c = F.col(f"cos_{a}")
-        cols += [F.avg(c), F.max(c), F.min(c), F.avg((c > SHARE).cast("double"))]
+        cols += [mean6(c), F.max(c), F.min(c), mean6((c > SHARE).cast("double"))]
     for a in MATCH:
         m = F.avg(F.col(f"same_{a}"))
-        cols += [m, (m >= 0.5).cast("double"), ((m > 0) & (m < 0.5)).cast("double")]
-    return [F.round(c, 6).alias(f) for c, f in zip(cols, FEATURES, strict=True)]
+        cols += [mean6(F.col(f"same_{a}")), (m >= 0.5).cast("double"), ((m > 0) & (m < 0.5)).cast("double")]
+    return [c.alias(f) for c, f in zip(cols, FEATURES, strict=True)]
 
 
 def affinity_features(members: DataFrame, vecs: DataFrame) -> DataFrame:
@@ -88,13 +90,13 @@ def repulsion_features(pairs: DataFrame, vecs: DataFrame) -> DataFrame:
 def log_value(weights: dict[str, float], kind: str) -> Column:
     """Sum of weight times feature; a repulsion feature enters as its complement. The factor is the exponential of this."""
     value = lambda f: F.col(f) if kind == "a" else 1 - F.col(f)
-    return F.round(sum((F.lit(w) * value(k[2:]) for k, w in weights.items() if k.startswith(kind + ":") and k[2:] in FEATURES), F.lit(0.0)), 6)
+    return F.round(sum((F.lit(w) * value(k[2:]) for k, w in weights.items() if k.startswith(kind + ":") and k[2:] in FEATURES), F.lit(0.0)), DECIMALS)
 
 
 def factor_table(worlds_: DataFrame, literals: DataFrame, affinity: DataFrame, repulsion: DataFrame, weights: dict[str, float] = DEFAULT_WEIGHTS, scope: str = "linked") -> DataFrame:
     """(partition_id, clause_id, world_rank, kind, left_set, right_set, log_value): every factor of every kept world."""
     bias = F.lit(weights.get("a:bias", 0.0)) * (F.col("size") > 1).cast("double")
-    own = affinity.select("set_id", F.round(log_value(weights, "a") + bias, 6).alias("log_value"))
+    own = affinity.select("set_id", F.round(log_value(weights, "a") + bias, DECIMALS).alias("log_value"))
     key = ("partition_id", "clause_id", "world_rank")
     a = worlds_.select(*key, "set_id").join(own, "set_id").select(*key, F.lit("affinity").alias("kind"), F.col("set_id").alias("left_set"), F.lit(None).cast("string").alias("right_set"), "log_value")
     r = linked_pairs(worlds_, literals, scope).join(repulsion.select("a", "b", log_value(weights, "r").alias("log_value")), ["a", "b"])
@@ -102,7 +104,7 @@ def factor_table(worlds_: DataFrame, literals: DataFrame, affinity: DataFrame, r
 
 
 def world_values(factors: DataFrame) -> DataFrame:
-    return factors.groupBy("partition_id", "clause_id", "world_rank").agg(F.round(F.sum("log_value"), 6).alias("log_value"))
+    return factors.groupBy("partition_id", "clause_id", "world_rank").agg(F.round(F.sum("log_value"), DECIMALS).alias("log_value"))
 
 
 def exact_small(sims: dict[tuple[int, int], float], ids: list[int], value) -> pd.DataFrame:

@@ -388,6 +388,37 @@ def search(literals: DataFrame, how: Search = Search()) -> DataFrame:
     return slim.groupBy("partition_id", "clause_id").applyInPandas(kernel, WORLDS)
 
 
+def flips(worlds_: DataFrame, literals: DataFrame) -> DataFrame:
+    """(partition_id, world_rank, flips): numbers of the literals that each world of a part with literals flips."""
+    rows = literals.select("partition_id", "lit_id", "left_group", "right_group", "together")
+    home = worlds_.select("partition_id", "world_rank", "set_id", F.explode("group_ids").alias("g"))
+    left = rows.join(home.select("partition_id", "world_rank", F.col("g").alias("left_group"), F.col("set_id").alias("x")), ["partition_id", "left_group"])
+    met = left.join(home.select("partition_id", "world_rank", F.col("g").alias("right_group"), F.col("set_id").alias("y")), ["partition_id", "world_rank", "right_group"])
+    flipped = F.when(F.col("together") != (F.col("x") == F.col("y")), F.col("lit_id"))  # nulls are not collected
+    return met.groupBy("partition_id", "world_rank").agg(F.array_sort(F.collect_list(flipped)).alias("flips"))
+
+
+VALIDITY = "partition_id long, assignments long, consistent long, none_alone long, any2 long, `all` long, exact boolean"
+
+
+def validity_counts(literals: DataFrame, budget: int = BUDGET) -> DataFrame:
+    """By part: assignments, consistent ones, and those of them that are valid under each reading; null counts and exact false where budget forbids listing them."""
+
+    def kernel(pdf: pd.DataFrame) -> pd.DataFrame:
+        part = _part_of(pdf)
+        n, counts, exact = 2 ** len(part.literals), [None] * 4, False
+        if n <= budget:
+            exact, counts = True, [0] * 4
+            for flipped in exhaustive([0.0] * len(part.literals)):
+                sets = part.decode(flipped)
+                if part.consistent(flipped, sets):
+                    for k, good in enumerate((True, *(part.valid(sets, m) for m in ("none_alone", "any2", "all")))):
+                        counts[k] += good
+        return pd.DataFrame([(int(pdf.partition_id.iloc[0]), min(n, 2**62), *counts, exact)], columns=["partition_id", "assignments", "consistent", "none_alone", "any2", "all", "exact"])
+
+    return literals.select("partition_id", "lit_id", "kind", "left_group", "right_group", "score", "together").groupBy("partition_id").applyInPandas(kernel, VALIDITY)
+
+
 def trivial(groups_: DataFrame, literals: DataFrame) -> DataFrame:
     """World rows of parts without literals: one world, no Python."""
     one = groups_.select("partition_id", "group_id").distinct().join(literals.select("partition_id").distinct(), "partition_id", "left_anti")

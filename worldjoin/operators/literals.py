@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from worldjoin.functions.similarity import InstanceSim
+from worldjoin.functions.similarity import InstanceSim, mean6
 
 CLIP = 1e-6
 
@@ -14,7 +14,7 @@ def absorb(members: DataFrame, areas_: DataFrame) -> DataFrame:
     """(kind, left_group, right_group, score): core of each canopy of an area, with the mean similarity of centroid and area members, as measured for the canopies."""
     loose = members.where("role = 'loose'").select("instance_id", "canopy_id", "sim")
     met = loose.join(areas_.select("instance_id", "area_id"), "instance_id")
-    one = met.groupBy("canopy_id", "area_id").agg(F.round(F.avg("sim"), 6).alias("score"))
+    one = met.groupBy("canopy_id", "area_id").agg(mean6(F.col("sim")).alias("score"))
     return one.select(F.lit("absorb").alias("kind"), F.concat(F.lit("C:"), F.col("canopy_id").cast("string")).alias("left_group"), F.col("area_id").alias("right_group"), "score")
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from worldjoin.functions.similarity import CLIENT_T1, CLIENT_T2, client_sim_sql, edit_ratio_sql
+from worldjoin.functions.similarity import CLIENT_T1, CLIENT_T2, client_sim_sql, edit_ratio_sql, mean6_sql
 from worldjoin.operators.synth import DEFAULT, ORDERS_SQL, duplicates_sql
 
 _GRAMS = " UNION ALL ".join(
@@ -32,7 +32,7 @@ CTES: dict[str, tuple[tuple[str, ...], str]] = {
     "parts": (("reach", "mem"), "SELECT canopy_id, coalesce((SELECT min(b) FROM reach WHERE a = canopy_id), canopy_id) AS partition_id FROM (SELECT DISTINCT canopy_id FROM mem)"),
     "grp": (("parts", "ar", "mem"), """SELECT 'C:' || canopy_id AS group_id, 'core' AS kind, instance_id, partition_id FROM mem JOIN parts USING (canopy_id) WHERE role = 'core' UNION ALL
       SELECT area_id, 'area', instance_id, partition_id FROM ar JOIN parts ON canopy_id = canopy_ids[1]"""),
-    "abs": (("mem", "ar"), "SELECT 'absorb' AS kind, 'C:' || canopy_id AS left_group, area_id AS right_group, round(avg(sim), 6) AS score FROM mem JOIN ar USING (instance_id) WHERE role = 'loose' GROUP BY canopy_id, area_id"),
+    "abs": (("mem", "ar"), f"SELECT 'absorb' AS kind, 'C:' || canopy_id AS left_group, area_id AS right_group, {mean6_sql('sim')} AS score FROM mem JOIN ar USING (instance_id) WHERE role = 'loose' GROUP BY canopy_id, area_id"),
     "det": (("links", "inst"), f"""SELECT 'detach' AS kind, least('C:' || a, 'C:' || b) AS left_group, greatest('C:' || a, 'C:' || b) AS right_group, round(1 - {client_sim_sql()}, 6) AS score
       FROM links JOIN inst l ON l.instance_id = a JOIN inst r ON r.instance_id = b WHERE a < b"""),
     "lits": (("abs", "det", "grp"), """SELECT partition_id, kind, left_group, right_group, least(greatest(CASE WHEN score < 0.5 THEN round(1 - score, 6) ELSE score END, 0.5), 0.999999) AS score, score < 0.5 AS negated
@@ -42,12 +42,13 @@ CTES: dict[str, tuple[tuple[str, ...], str]] = {
 }
 
 
-def _closure(names: tuple[str, ...]) -> list[str]:
+def _closure(names: tuple[str, ...], steps: dict) -> list[str]:
     out: list[str] = []
 
     def visit(n: str) -> None:
-        for d in CTES[n][0]:
-            visit(d)
+        for d in steps[n][0]:
+            if d != n:
+                visit(d)
         if n not in out:
             out.append(n)
 
@@ -56,15 +57,17 @@ def _closure(names: tuple[str, ...]) -> list[str]:
     return out
 
 
-def sql(select: str, *needs: str) -> str:
-    """A query over the named steps, with all that they need in front."""
-    return "WITH RECURSIVE " + ",\n".join(f"{n} AS ({CTES[n][1]})" for n in _closure(needs)) + f"\n{select}"
+def sql(select: str, *needs: str, more: dict[str, tuple[tuple[str, ...], str]] | None = None) -> str:
+    """A query over the named steps, with all that they need in front; `more` adds steps or stands in for some."""
+    steps = CTES | (more or {})
+    return "WITH RECURSIVE " + ",\n".join(f"{n} AS ({steps[n][1]})" for n in _closure(needs, steps)) + f"\n{select}"
 
 
-def generic_value(attr: str, kind: str) -> str:
-    """CTE body: best value of one attribute for each set of `core`, by mean similarity, then frequency, then value."""
+def generic_value(attr: str, kind: str, rows: str = "core", prefer: str = "") -> str:
+    """CTE body: best value of one attribute for each set of `rows`: those meeting `prefer` (a condition on l.v), then by mean similarity, frequency, value."""
+    first = f"CASE WHEN {prefer} THEN 0 ELSE 1 END, " if prefer else ""
     sim = edit_ratio_sql("l.v", "r.v") if kind == "string" else "CAST(l.v = r.v AS DOUBLE)"
-    return f"""SELECT set_id, v FROM (SELECT l.set_id, l.v, row_number() OVER (PARTITION BY l.set_id ORDER BY round(sum({sim} * (r.n - CASE WHEN l.v = r.v THEN 1 ELSE 0 END)) / max(s.size), 6) DESC, max(l.n) DESC, l.v) AS k
-      FROM (SELECT set_id, {attr} AS v, count(*) AS n FROM core WHERE {attr} IS NOT NULL GROUP BY ALL) l
-      JOIN (SELECT set_id, {attr} AS v, count(*) AS n FROM core WHERE {attr} IS NOT NULL GROUP BY ALL) r USING (set_id)
-      JOIN (SELECT set_id, count(*) AS size FROM core GROUP BY 1) s ON s.set_id = l.set_id GROUP BY l.set_id, l.v) WHERE k = 1"""
+    return f"""SELECT set_id, v FROM (SELECT l.set_id, l.v, row_number() OVER (PARTITION BY l.set_id ORDER BY {first}round(sum({sim} * (r.n - CASE WHEN l.v = r.v THEN 1 ELSE 0 END)) / max(s.size), 6) DESC, max(l.n) DESC, l.v) AS k
+      FROM (SELECT set_id, {attr} AS v, count(*) AS n FROM {rows} WHERE {attr} IS NOT NULL GROUP BY ALL) l
+      JOIN (SELECT set_id, {attr} AS v, count(*) AS n FROM {rows} WHERE {attr} IS NOT NULL GROUP BY ALL) r USING (set_id)
+      JOIN (SELECT set_id, count(*) AS size FROM {rows} GROUP BY 1) s ON s.set_id = l.set_id GROUP BY l.set_id, l.v) WHERE k = 1"""

@@ -54,6 +54,11 @@ def sets_meeting(members: DataFrame, instances: DataFrame, clauses: list[frozens
     return rows.groupBy("set_id").agg(*flags).where(" OR ".join(names)).select("set_id")
 
 
+def filter_worlds(worlds_: DataFrame, admitted: DataFrame) -> DataFrame:
+    """(partition_id, clause_id, world_rank) of the worlds that hold an admitted set; admitted: set_id."""
+    return worlds_.join(admitted, "set_id", "left_semi").select("partition_id", "clause_id", "world_rank").distinct()
+
+
 def required_cores(matches: DataFrame, groups_: DataFrame, literals: DataFrame) -> DataFrame:
     """(clause_id, cond, partition_id, core): cores that can carry each condition: an instance's own core, or, for an area, every core that can absorb it."""
     at = matches.join(groups_.select("instance_id", "group_id", "kind", "partition_id"), "instance_id").select("clause_id", "cond", "partition_id", "group_id", "kind").distinct()

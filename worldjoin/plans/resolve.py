@@ -144,14 +144,18 @@ class ResolutionQuery:
             return canonical.generic(rows, must=must)
         return canonical.generic(rows)
 
+    def features(self, rd: Resolved, w: DataFrame, members: DataFrame, ents: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """(affinity features of every set, repulsion features of the entities that literals name and some world holds apart)."""
+        vecs = table(factors.vectors(rd.instances, "instance_id"), "vectors")
+        latest = members.join(rd.instances.select("instance_id", "added"), "instance_id").groupBy("set_id").agg(F.max("added").alias("added"))
+        own = factors.vectors(ents.join(latest, "set_id"), "set_id", rd.instances)
+        return factors.affinity_features(members, vecs), factors.repulsion_features(factors.linked_pairs(w, rd.literals), own)
+
     def probabilities(self, rd: Resolved, w: DataFrame, members: DataFrame, ents: DataFrame) -> DataFrame:
         if self.prob == "search":
             one = w.select("partition_id", "clause_id", "world_rank", F.col("log_score").alias("log_value")).distinct()
         else:
-            vecs = table(factors.vectors(rd.instances, "instance_id"), "vectors")
-            aff = factors.affinity_features(members, vecs)
-            latest = members.join(rd.instances.select("instance_id", "added"), "instance_id").groupBy("set_id").agg(F.max("added").alias("added"))
-            rep = factors.repulsion_features(factors.linked_pairs(w, rd.literals), factors.vectors(ents.join(latest, "set_id"), "set_id", rd.instances))
+            aff, rep = self.features(rd, w, members, ents)
             one = factors.world_values(factors.factor_table(w, rd.literals, aff, rep, dict(self.weights) or factors.DEFAULT_WEIGHTS))
         return wl.entity_prob(w, wl.world_prob(one), self.mode)
 
@@ -171,15 +175,17 @@ class ResolutionQuery:
         `exact` is always among them, also if only some columns are selected.
 
         early_join: 'partition' keeps the parts that hold an instance with a joined row (lossless), 'instance' resolves only such
-        instances. prune: only parts with an instance meeting each condition group. basic_rule: basic canonicalization, so conditions on the entity are conditions on its instance. early_topk: with an
+        instances, 'cost' is 'partition' where joined keys are fewer than the instances that meet the tight conditions. prune: only parts with an instance meeting each condition group. basic_rule: basic canonicalization, so conditions on the entity are conditions on its instance. early_topk: with an
         attribute order and no threshold, the k best entities are taken before any probability is computed.
         """
-        q, rd = self, self.rd
+        q, rd, prune_ = self, self.rd, globals()["prune"]
         ri = q.selected_ri()
+        if early_join == "cost":
+            early_join = "partition" if ri is not None and early_join_pays(rd, ri, q.tight_) else None
         if early_join and ri is not None:
             rd = _early_join(rd, ri, early_join)
         if prune:
-            rd = _prune(rd, q)
+            rd = prune_(rd, q)
         if basic_rule:
             q = q.using(canon="basic")
         w = q.world_rows(rd, forced)
@@ -229,7 +235,7 @@ def _early_join(rd: Resolved, ri: DataFrame, mode: str) -> Resolved:
     return resolve(kept, pairs, rd.sim, rd.t1, rd.t2)
 
 
-def _prune(rd: Resolved, q: ResolutionQuery) -> Resolved:
+def prune(rd: Resolved, q: ResolutionQuery) -> Resolved:
     """Parts in which some clause of every block combined by 'and' has an instance for each condition on that part."""
     out = rd
     if q.tight_how == "or" and q.loose_ is not None and q.tight_ is not None:

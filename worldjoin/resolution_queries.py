@@ -14,6 +14,7 @@ from worldjoin.plans import constraints
 from worldjoin.plans.predicates import And, Cond, Or, from_dnf, to_dnf
 from worldjoin.plans.resolve import ResolutionQuery, clients, from_text
 from worldjoin.runtime import table
+from worldjoin.world_oracle import BASIC, CORES, JOINED_FIRST, MODEL, WORLDS, answers_sql, components, entities, factor_steps, has_member, joined_sql, placement_sql, value_of, worlds_sql, world_steps
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -202,7 +203,14 @@ def alt_counts(spark, sf):
     return alternatives.counts(rd.areas, rd.groups).select("partition_id", "canopies", "local", "global")
 
 
-@query("alt_global")
+_ALT = {
+    "inc": (("ar", "parts"), "SELECT partition_id, 'C:' || canopy_id AS left_group, area_id AS right_group, row_number() OVER (PARTITION BY partition_id ORDER BY canopy_id, area_id) - 1 AS bit, count(*) OVER (PARTITION BY partition_id) AS n FROM (SELECT DISTINCT canopy_id, area_id FROM ar, unnest(canopy_ids) t(canopy_id)) JOIN parts USING (canopy_id)"),
+    "alts": (("inc",), f"SELECT partition_id, mask, left_group, right_group, (mask // CAST(power(2, bit) AS BIGINT)) % 2 = 1 AS joined FROM (SELECT *, unnest(range(CAST(power(2, n) AS BIGINT))) AS mask FROM inc WHERE power(2, n) <= {alternatives.LIMIT})"),
+    **components("a", "alts"),
+}
+
+
+@query("alt_global", sql("SELECT partition_id, alternatives, groupings, power(2, n) AS \"global\", alternatives IS NOT NULL AS exact FROM (SELECT DISTINCT partition_id, n FROM inc) LEFT JOIN (SELECT partition_id, count(*) AS alternatives, count(DISTINCT world) AS groupings FROM a_named GROUP BY 1) USING (partition_id)", "inc", "a_named", more=_ALT))
 def alt_global(spark, sf):
     """Distinct groupings of parts whose alternatives can be listed; of the others only how many there are (`global`), with exact false."""
     rd = clients(spark, sf)
@@ -213,6 +221,15 @@ def alt_global(spark, sf):
     return every.join(listed, "partition_id", "left").select("partition_id", "alternatives", "groupings", "global", F.col("alternatives").isNotNull().alias("exact"))
 
 
+@query("alt_partitions", sql("SELECT partition_id, groups, count(*) AS alternatives FROM (SELECT partition_id, mask, list_sort(list(array_to_string(group_ids, '|'))) AS groups FROM a_sets GROUP BY 1, 2) GROUP BY 1, 2", "a_sets", more=_ALT))
+def alt_partitions(spark, sf):
+    """Each grouping that a part's global alternatives stand for, and how many of them do; parts too large to list are in alt_global with their count."""
+    rd = clients(spark, sf)
+    small = alternatives.counts(rd.areas, rd.groups).where(F.col("global") <= alternatives.LIMIT).select("partition_id")
+    rows = alternatives.global_(rd.areas, rd.groups.join(table(small, "small"), "partition_id", "left_semi"))
+    return rows.groupBy("partition_id", F.transform("partition_sets", lambda s: F.array_join(s, "|")).alias("groups")).agg(F.count("*").alias("alternatives"))
+
+
 # k best
 
 
@@ -221,17 +238,22 @@ def _worlds(spark, sf, **how) -> DataFrame:
     return kbest.worlds(rd.groups, rd.literals, Search(**how))
 
 
+def _shown(worlds_: DataFrame) -> DataFrame:
+    """Worlds without the counters of the search, which cost_counters has."""
+    return worlds_.select("partition_id", "clause_id", "world_rank", F.round("log_score", 6).alias("log_score"), "exact", "set_id", "group_ids")
+
+
 for _name, _how in {"kbest_propagating": {}, "kbest_lazy": {"method": "lazy"}, "kbest_eager": {"method": "eager"}, "kbest_closure": {"method": "lazy", "consistency": "closure"}, "kbest_any2": {"validity": "any2"}, "kbest_all": {"validity": "all"}}.items():
-    query(_name)(lambda spark, sf, how=_how: _worlds(spark, sf, **how))
+    query(_name, worlds_sql(_how.get("consistency", "strict"), _how.get("validity", "none_alone")))(lambda spark, sf, how=_how: _shown(_worlds(spark, sf, **how)))
 
 
-@query("kbest_exhaustive")
+@query("kbest_exhaustive", sql("SELECT partition_id, clause_id, world_rank, round(log_score, 6) AS log_score, TRUE AS exact, set_id, group_ids, literals FROM w JOIN (SELECT partition_id, count(*) AS literals FROM lit GROUP BY 1) USING (partition_id)", "w", more=WORLDS))
 def kbest_exhaustive(spark, sf):
     """Generate and test, over the parts of at most 15 literals, whose space the budget admits; a larger part has one row without a world, exact false."""
     rd = clients(spark, sf)
     sizes = rd.literals.groupBy("partition_id").agg(F.count("*").alias("literals"))
     small = 2 ** F.col("literals") <= kbest.BUDGET
-    found = kbest.search(rd.literals.join(sizes.where(small), "partition_id", "left_semi"), Search(method="exhaustive")).join(sizes, "partition_id")
+    found = _shown(kbest.search(rd.literals.join(sizes.where(small), "partition_id", "left_semi"), Search(method="exhaustive"))).join(sizes, "partition_id")
     left_out = sizes.where(~small).withColumns({"clause_id": F.lit(0), "exact": F.lit(False)})
     return found.unionByName(left_out, allowMissingColumns=True)
 
@@ -248,18 +270,33 @@ def worlds_trivial(spark, sf):
     return kbest.trivial(rd.groups, rd.literals).select("partition_id", "set_id", F.get("group_ids", F.lit(0)).alias("group_id"))
 
 
-@query("world_prob")
+@query("kbest_decode", sql("SELECT DISTINCT partition_id, world_rank, list_sort(list_distinct(flips)) AS flips FROM (SELECT partition_id, world_rank, mask FROM w WHERE mask IS NOT NULL) JOIN (SELECT partition_id, mask, coalesce(list(CAST(lit_id AS INT)) FILTER (flip), []) AS flips FROM signs GROUP BY 1, 2) USING (partition_id, mask)", "w", "signs", more=WORLDS))
+def kbest_decode(spark, sf):
+    """The literals that each kept world flips: the assignment that decodes to its sets."""
+    rd = clients(spark, sf)
+    return kbest.flips(kbest.search(rd.literals), rd.literals)
+
+
+@query("kbest_validity", sql(f"""SELECT partition_id, count(*) AS assignments, count(*) FILTER (consistent) AS consistent, {", ".join(f"count(*) FILTER (consistent AND (partition_id, mask) NOT IN (SELECT (partition_id, mask) FROM odd_{m})) AS {m}" for m in ("none_alone", "any2", "all"))}, TRUE AS exact
+FROM good GROUP BY 1""".replace("AS all,", 'AS "all",'), "good", "odd_none_alone", "odd_any2", "odd_all", more=WORLDS | {f"odd_{m}": world_steps(validity=m)["odd"] for m in ("none_alone", "any2", "all")}))
+def kbest_validity(spark, sf):
+    """Assignments of each part, how many of them say the same as the grouping they imply, and how many of those strand no area under each reading; of parts
+    beyond the listing bound only the number of assignments, exact false."""
+    return kbest.validity_counts(clients(spark, sf).literals)
+
+
+@query("world_prob", sql("SELECT partition_id, clause_id, world_rank, round(log_value, 6) AS log_value, round(prob, 9) AS prob FROM wp", "wp", more=WORLDS))
 def world_prob(spark, sf):
-    return wl.search_prob(_worlds(spark, sf))
+    return wl.search_prob(_worlds(spark, sf)).select("partition_id", "clause_id", "world_rank", F.round("log_value", 6).alias("log_value"), F.round("prob", 9).alias("prob"))
 
 
-@query("entity_prob")
+@query("entity_prob", sql("SELECT * FROM ep", "ep", more=WORLDS))
 def entity_prob(spark, sf, mode: str = "marginal"):
     w = table(_worlds(spark, sf), "worlds")
     return wl.entity_prob(w, wl.search_prob(w), mode)
 
 
-query("entity_prob_world")(lambda spark, sf: entity_prob(spark, sf, "world"))
+query("entity_prob_world", sql("SELECT partition_id, set_id, round(max(prob), 9) AS prob FROM w JOIN wp USING (partition_id, clause_id, world_rank) GROUP BY 1, 2", "w", "wp", more=WORLDS))(lambda spark, sf: entity_prob(spark, sf, "world"))
 
 
 @query("worlds_global")
@@ -291,12 +328,15 @@ def canon_union(spark, sf):
     return canonical.union_of_values(_cores(spark, sf)).select("set_id", "family", "segment")
 
 
-@query("canon_conditioned")
+_CORE_ROWS = {"srow": (("core",), "SELECT * FROM core")}
+
+
+@query("canon_conditioned", sql("SELECT e.*, members FROM ent e JOIN (SELECT set_id, list_sort(list(instance_id)) AS members FROM core GROUP BY 1) USING (set_id)", "ent", "core", more=_CORE_ROWS | {"ent": (("srow",), entities({"segment": "l.v = 'BUILDING'"}))}))
 def canon_conditioned(spark, sf):
     return canonical.generic(_cores(spark, sf), must={"segment": lambda v: v == "BUILDING"})
 
 
-@query("canon_pinned")
+@query("canon_pinned", sql("SELECT e.* REPLACE ('BUILDING' AS segment), members FROM ent e JOIN (SELECT set_id, list_sort(list(instance_id)) AS members FROM core GROUP BY 1) USING (set_id) WHERE set_id IN (SELECT set_id FROM core WHERE segment = 'BUILDING')", "ent", "core", more=_CORE_ROWS | {"ent": (("srow",), entities())}))
 def canon_pinned(spark, sf):
     has = _cores(spark, sf).where("segment = 'BUILDING'").select("set_id").distinct()
     return canonical.generic(_cores(spark, sf).join(has, "set_id", "left_semi"), pinned={"segment": "BUILDING"})
@@ -305,18 +345,39 @@ def canon_pinned(spark, sf):
 # factor model
 
 
-@query("feat_affinity")
+@query("feat_affinity", sql("SELECT * FROM aff", "aff", more=CORES))
 def feat_affinity(spark, sf):
     rd = clients(spark, sf)
     return factors.affinity_features(_cores(spark, sf).select("set_id", "instance_id"), factors.vectors(rd.instances, "instance_id"))
 
 
-@query("factor_values")
+@query("factor_values", sql(f"SELECT set_id, {value_of('a')} AS log_value FROM aff", "aff", more=CORES))
 def factor_values(spark, sf):
     return feat_affinity(spark, sf).select("set_id", factors.log_value(factors.DEFAULT_WEIGHTS, "a").alias("log_value"))
 
 
-@query("factor_worlds")
+def _model(spark, sf) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(worlds, affinity features, repulsion features) of the kept worlds and their entities."""
+    q = ResolutionQuery(clients(spark, sf))
+    w = q.world_rows(q.rd)
+    members = table(canonical.members(w, q.rd.groups), "sets")
+    return w, *q.features(q.rd, w, members, table(q.entities(q.rd, members), "entities"))
+
+
+@query("feat_repulsion", sql("SELECT * FROM rep", "rep", more=MODEL))
+def feat_repulsion(spark, sf):
+    """Features of each two entities that a literal names and some kept world holds apart."""
+    return _model(spark, sf)[2]
+
+
+@query("factor_table", sql("SELECT * FROM fac", "fac", more=MODEL))
+def factor_table(spark, sf):
+    """Every factor of every kept world, with default weights."""
+    w, affinity, repulsion = _model(spark, sf)
+    return factors.factor_table(w, clients(spark, sf).literals, affinity, repulsion)
+
+
+@query("factor_worlds", sql("SELECT set_id, prob, TRUE AS exact FROM fe", "fe", more=MODEL))
 def factor_worlds(spark, sf):
     return ResolutionQuery(clients(spark, sf)).using(prob="factors").select("set_id", "prob").plan()
 
@@ -343,32 +404,43 @@ def _joined(spark, sf) -> ResolutionQuery:
     return ResolutionQuery(rd).join(synth.orders_of(spark, sf, rd.instances)).where(Cond("o_orderpriority", "=", "1-URGENT")).tight(Cond("country", "like", "NATION_1%")).select("set_id", "o_orderkey", "family", "prob")
 
 
+def _joined_ordered(spark, sf) -> ResolutionQuery:
+    rd = clients(spark, sf)
+    return ResolutionQuery(rd).join(synth.orders_of(spark, sf, rd.instances)).where(Cond("o_orderpriority", "=", "1-URGENT")).order_by("balance", True).top(10).select("set_id", "o_orderkey", "balance", "prob")
+
+
 def _ordered(spark, sf) -> ResolutionQuery:
     return _q(spark, sf).order_by("balance", True).top(10)
 
 
 _LOOSE = Cond("segment", "=", "BUILDING")
 _BOTH = And((Cond("segment", "=", "BUILDING"), Cond("country", "like", "NATION_1%")))
-for _name, _f in {
-    "q_threshold": lambda spark, sf: _q(spark, sf).min_prob(0.7).plan(),
-    "q_iceberg": lambda spark, sf: _q(spark, sf).top(4).plan(),
-    "q_iceberg_attr": lambda spark, sf: _ordered(spark, sf).plan(),
-    "q_tight": lambda spark, sf: _q(spark, sf).tight(_LOOSE).plan(),
-    "q_loose": lambda spark, sf: _q(spark, sf).loose(_LOOSE).plan(),
-    "q_loose_or_tight": lambda spark, sf: _q(spark, sf).loose(_LOOSE).tight(Cond("country", "=", "NATION_2"), "or").plan(),
-    "q_forced": lambda spark, sf: _q(spark, sf).loose(_BOTH).plan(forced=True),
-    "q_conditioned": lambda spark, sf: _q(spark, sf).tight(_LOOSE).using(canon="conditioned").plan(),
-    "q_text": lambda spark, sf: from_text("SELECT o_orderkey, family, prob FROM orders JOIN clients WHERE o_orderstatus = 'F' AND TIGHT(country LIKE 'NATION_1%') LIMIT WITH-P 0.5", clients(spark, sf), {"orders": synth.orders_of(spark, sf, clients(spark, sf).instances)}).plan(),
-    "plan_generic": lambda spark, sf: _joined(spark, sf).plan(),
-    "plan_prune": lambda spark, sf: _joined(spark, sf).plan(prune=True),
-    "plan_early_join": lambda spark, sf: _joined(spark, sf).plan(early_join="partition"),
-    "plan_early_join_instance": lambda spark, sf: _joined(spark, sf).plan(early_join="instance"),
-    "plan_basic": lambda spark, sf: _joined(spark, sf).plan(basic_rule=True),
-    "plan_early_topk": lambda spark, sf: _ordered(spark, sf).plan(early_topk=True),
-    "plan_all": lambda spark, sf: _joined(spark, sf).plan(early_join="partition", prune=True, basic_rule=True),
-    "ex_running": lambda spark, sf: _joined(spark, sf).tight(And((Cond("family", "like", "j%"), Cond("country", "like", "NATION_1%")))).plan(early_join="partition", prune=True),
-}.items():
-    query(_name)(_f)
+_IN_1 = "country LIKE 'NATION_1%'"
+_URGENT = f"o_orderpriority = '1-URGENT' AND {_IN_1}"
+_TOP_BALANCE = answers_sql("TRUE", "ORDER BY balance DESC NULLS LAST, set_id LIMIT 10")
+for _name, _f, _sql in (
+    ("q_threshold", lambda spark, sf: _q(spark, sf).min_prob(0.7).plan(), answers_sql("prob > 0.7")),
+    ("q_iceberg", lambda spark, sf: _q(spark, sf).top(4).plan(), answers_sql("TRUE", "ORDER BY prob DESC, set_id LIMIT 4")),
+    ("q_iceberg_attr", lambda spark, sf: _ordered(spark, sf).plan(), _TOP_BALANCE),
+    ("q_tight", lambda spark, sf: _q(spark, sf).tight(_LOOSE).plan(), answers_sql("segment = 'BUILDING'")),
+    ("q_loose", lambda spark, sf: _q(spark, sf).loose(_LOOSE).plan(), answers_sql(has_member("segment = 'BUILDING'"))),
+    ("q_loose_or_tight", lambda spark, sf: _q(spark, sf).loose(_LOOSE).tight(Cond("country", "=", "NATION_2"), "or").plan(), answers_sql(has_member("segment = 'BUILDING'") + " OR country = 'NATION_2'")),
+    ("q_forced", lambda spark, sf: _q(spark, sf).loose(_BOTH).plan(forced=True), None),
+    ("q_conditioned", lambda spark, sf: _q(spark, sf).tight(_LOOSE).using(canon="conditioned").plan(), answers_sql("segment = 'BUILDING'", more=WORLDS | {"ent": (("srow",), entities({"segment": "l.v = 'BUILDING'"}))})),
+    ("q_text", lambda spark, sf: from_text("SELECT o_orderkey, family, prob FROM orders JOIN clients WHERE o_orderstatus = 'F' AND TIGHT(country LIKE 'NATION_1%') LIMIT WITH-P 0.5", clients(spark, sf), {"orders": synth.orders_of(spark, sf, clients(spark, sf).instances)}).plan(),
+     joined_sql(f"o_orderstatus = 'F' AND {_IN_1} AND prob > 0.5", "set_id, o_orderkey, family, prob").replace("SELECT DISTINCT set_id, o_orderkey, family, prob, TRUE AS exact", "SELECT o_orderkey, family, prob, exact FROM (SELECT DISTINCT set_id, o_orderkey, family, prob, TRUE AS exact") + ")"),
+    ("plan_generic", lambda spark, sf: _joined(spark, sf).plan(), joined_sql(_URGENT)),
+    ("plan_prune", lambda spark, sf: _joined(spark, sf).plan(prune=True), joined_sql(_URGENT)),
+    ("plan_early_join", lambda spark, sf: _joined(spark, sf).plan(early_join="partition"), joined_sql(_URGENT)),
+    ("plan_early_join_instance", lambda spark, sf: _joined(spark, sf).plan(early_join="instance"), joined_sql(_URGENT, more=JOINED_FIRST)),
+    ("plan_early_join_cost", lambda spark, sf: _joined(spark, sf).plan(early_join="cost"), joined_sql(_URGENT)),
+    ("plan_basic", lambda spark, sf: _joined(spark, sf).plan(basic_rule=True), joined_sql(_URGENT, more=WORLDS | {"ent": (("srow",), BASIC)})),
+    ("plan_early_topk", lambda spark, sf: _ordered(spark, sf).plan(early_topk=True), _TOP_BALANCE),
+    ("plan_early_join_topk", lambda spark, sf: _joined_ordered(spark, sf).plan(early_join="partition", early_topk=True), None),
+    ("plan_all", lambda spark, sf: _joined(spark, sf).plan(early_join="partition", prune=True, basic_rule=True), joined_sql(_URGENT, more=WORLDS | {"ent": (("srow",), BASIC)})),
+    ("ex_running", lambda spark, sf: _joined(spark, sf).tight(And((Cond("family", "like", "j%"), Cond("country", "like", "NATION_1%")))).plan(early_join="partition", prune=True), joined_sql(_URGENT + " AND family LIKE 'j%'")),
+):
+    query(_name, _sql)(_f)
 
 
 @query("constraint_yp", sql("SELECT 0 AS clause_id, 1 AS cond, instance_id FROM inst WHERE segment = 'BUILDING' UNION ALL SELECT 0, 0, instance_id FROM inst WHERE country LIKE 'NATION_1%'", "inst"))
@@ -382,7 +454,8 @@ def constraint_ep(spark, sf):
     return spark.createDataFrame(rows, "clause_id int, attr string, op string, value string")
 
 
-@query("required_cores")
+@query("required_cores", sql("""SELECT DISTINCT clause_id, cond, partition_id, core FROM (SELECT clause_id, cond, partition_id, group_id AS core FROM yp JOIN grp USING (instance_id) WHERE kind = 'core'
+ UNION ALL SELECT clause_id, cond, partition_id, left_group FROM yp JOIN grp USING (instance_id) JOIN abs ON right_group = group_id WHERE grp.kind = 'area')""", "yp", "grp", "abs", more={"yp": (("inst",), "SELECT 0 AS clause_id, 1 AS cond, instance_id FROM inst WHERE segment = 'BUILDING' UNION ALL SELECT 0, 0, instance_id FROM inst WHERE country LIKE 'NATION_1%'")}))
 def required_cores(spark, sf):
     rd = clients(spark, sf)
     return constraints.required_cores(constraint_yp(spark, sf), rd.groups, rd.literals)
@@ -407,6 +480,23 @@ def kbest_forced(spark, sf):
     return kbest.search(constraints.with_forced(rd.literals, table(forced_literals(spark, sf), "forced")))
 
 
+@query("pwd_filter", sql(f"SELECT DISTINCT partition_id, clause_id, world_rank FROM w WHERE set_id IN (SELECT set_id FROM ent WHERE country LIKE 'NATION_1%') AND {has_member("segment = 'BUILDING'")}", "w", "ent", "setm", "inst", more=WORLDS))
+def pwd_filter(spark, sf):
+    """Worlds that hold an entity of one of the wanted countries with a member of the wanted segment."""
+    q = ResolutionQuery(clients(spark, sf)).loose(_LOOSE).tight(Cond("country", "like", "NATION_1%"))
+    w = q.world_rows(q.rd)
+    members = table(canonical.members(w, q.rd.groups), "sets")
+    return constraints.filter_worlds(w, q.matching(q.rd, members, q.entities(q.rd, members)))
+
+
+@query("prune_ep", sql("SELECT partition_id FROM grp JOIN inst USING (instance_id) GROUP BY 1 HAVING bool_or(coalesce(segment = 'BUILDING', FALSE)) AND bool_or(coalesce(country LIKE 'NATION_1%', FALSE))", "grp", "inst"))
+def prune_ep(spark, sf):
+    """Parts that may hold an answer: some member carries each wanted value."""
+    from worldjoin.plans.resolve import prune
+
+    return prune(clients(spark, sf), ResolutionQuery(clients(spark, sf)).tight(_BOTH)).groups.select("partition_id").distinct()
+
+
 @query("pred_dnf_equiv", sql("SELECT instance_id FROM inst WHERE (segment = 'BUILDING' OR balance > 5000) AND NOT (country LIKE 'NATION_1%' OR given IS NULL)", "inst"))
 def pred_dnf_equiv(spark, sf):
     from worldjoin.plans.predicates import Not
@@ -484,14 +574,17 @@ def acc_pairs(spark, sf):
     return metrics.pairs(rd.members.where("role = 'core'").select("instance_id", F.col("canopy_id").alias("cluster")), _truth(rd))
 
 
-@query("acc_placement")
+_SURE = "SELECT set_id, instance_id FROM setm JOIN sp USING (set_id) WHERE prob >= 0.7"
+
+
+@query("acc_placement", placement_sql(_SURE, False, None, "setm", "sp"))
 def acc_placement(spark, sf, by_size: bool = False, p: float = 0.7):
     rd = clients(spark, sf)
     answers = ResolutionQuery(rd).min_prob(p, inclusive=True).select("set_id", "members").plan().select("set_id", F.explode("members").alias("instance_id"))
     return metrics.placement(answers, rd.instances.select("instance_id", "truth_id"), by_size)
 
 
-query("acc_by_size")(lambda spark, sf: acc_placement(spark, sf, True))
+query("acc_by_size", placement_sql(_SURE, True, None, "setm", "sp"))(lambda spark, sf: acc_placement(spark, sf, True))
 
 
 @query("stats_table", sql("""SELECT (SELECT count(*) FROM inst) AS instances, round(100.0 * ((SELECT count(*) FROM inst) - (SELECT count(DISTINCT truth_id) FROM inst)) / (SELECT count(DISTINCT truth_id) FROM inst), 2) AS dup_pct,

@@ -145,7 +145,7 @@ def model_steps() -> dict[str, tuple[tuple[str, ...], str]]:
         "outer_pairs": (("apart",), "SELECT DISTINCT NULL AS g, a, b FROM apart"),
         **pair_steps("outer_feats", "outer_pairs", "eunit", "erow", "set_id"),
         "rep": (("outer_feats",), f"SELECT a, b, {feature_columns()} FROM outer_feats GROUP BY a, b"),
-        "fac": (("w", "aff", "rep", "apart"), f"""SELECT partition_id, clause_id, world_rank, 'affinity' AS kind, set_id AS left_set, NULL AS right_set, round({value_of('a')} + CAST({bias} AS DOUBLE) * CAST(size > 1 AS INT), 9) AS log_value FROM w JOIN aff USING (set_id)
+        "fac": (("w", "aff", "rep", "apart"), f"""SELECT partition_id, clause_id, world_rank, 'affinity' AS kind, set_id AS left_set, CAST(NULL AS VARCHAR) AS right_set, round({value_of('a')} + CAST({bias} AS DOUBLE) * CAST(size > 1 AS INT), 9) AS log_value FROM w JOIN aff USING (set_id)
           UNION ALL SELECT partition_id, clause_id, world_rank, 'repulsion', a, b, {value_of('r')} FROM apart JOIN rep USING (a, b)"""),
         "fl": (("fac",), "SELECT partition_id, clause_id, world_rank, round(sum(log_value), 9) AS log_value FROM fac GROUP BY ALL"),
         "fp": (("fl",), "SELECT *, exp(log_value - top) / sum(exp(log_value - top)) OVER (PARTITION BY partition_id) AS prob FROM (SELECT *, max(log_value) OVER (PARTITION BY partition_id) AS top FROM fl)"),
