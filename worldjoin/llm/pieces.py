@@ -22,9 +22,9 @@ TABLE = 100_000
 #: Characters of a word of that table at most; the fold copies its state with each edge.
 LONGEST = 64
 #: Further words a worker remembers; beyond that it starts afresh.
-REMEMBERED = 300_000
+REMEMBERED = 200_000
 #: Bytes of text encoded at a time.
-SLICE = 1 << 20
+SLICE = 1 << 19
 #: Scores are whole millionths, so sums are exact and ties fall alike wherever a word is cut.
 UNIT = 1_000_000
 UNKNOWN_LOSS = 10 * UNIT
