@@ -8,11 +8,12 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from worldjoin.llm.bytesops import chunks, ranges, text_buffers
+from worldjoin.llm.bytesops import chunks, ranges
 from worldjoin.llm.common import body, read, tidy
 from worldjoin.llm.tokens import SPACE, model_path, pieces, pre_tokens
 from worldjoin.runtime import drop, table
@@ -22,7 +23,7 @@ TABLE = 100_000
 #: Characters of a word of that table at most; the fold copies its state with each edge.
 LONGEST = 64
 #: Further words a worker remembers; beyond that it starts afresh.
-REMEMBERED = 200_000
+REMEMBERED = 30_000
 #: Bytes of text encoded at a time.
 SLICE = 1 << 19
 #: Scores are whole millionths, so sums are exact and ties fall alike wherever a word is cut.
@@ -329,8 +330,8 @@ def _with_ids(rows: DataFrame, model: str, known, into: str, check: bool) -> Dat
     def work(batches):
         ids_of, decode_ = WordIds(model, known.value), Decoder(model)
         for b in batches:
-            _, offsets = text_buffers(b.column(b.num_columns - 1))
-            for lo, hi in chunks(offsets, SLICE):
+            size = pc.binary_length(b.column(b.num_columns - 1)).to_numpy(zero_copy_only=False)
+            for lo, hi in chunks(np.concatenate([[0], np.cumsum(size, dtype=np.int64)]), SLICE):
                 part = b.slice(lo, hi - lo)
                 texts = part.column(part.num_columns - 1).to_pylist()
                 values, size = ids_of(texts)

@@ -10,10 +10,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, Words, chunks, group_starts, text_buffers
+from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, Words, chunks, group_starts, ranges, text_buffers
 from worldjoin.llm.common import body, read, tidy
 
 WINDOW, STRIDE = 24, 12
+#: Bytes of text read at a time, and windows scored at a time.
+SLICE, AT_ONCE = 1 << 18, 2048
 HIDDEN = 6
 #: Labelled documents of each class that the fit reads at most (taken by hash of their id).
 SAMPLE = {1: 800, 0: 1600}
@@ -24,7 +26,11 @@ PRIOR = 4.0
 THRESHOLD = 0.7
 BREAKS = np.ones(256, bool)
 BREAKS[[*range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = False
-INPUTS = 4
+#: Lengths of the character pieces that have learnt vectors, and numbers of a learnt vector of a word or a piece.
+LEARNT, SIZE = (4, 6), 3
+#: What the network reads of a word: its value, largest, mean and smallest value of its pieces, its own vector, and the mean vector of its pieces.
+INPUTS = 4 + 2 * SIZE
+RATE = 0.002
 
 
 def _fold(data: np.ndarray) -> np.ndarray:
@@ -50,6 +56,13 @@ def _grams(w: Words) -> list[tuple[np.ndarray, np.ndarray]]:
     return out
 
 
+def learnt(grams: list) -> tuple[np.ndarray, np.ndarray]:
+    """(word, slot) of the pieces that have vectors, word by word."""
+    word, slot = (np.concatenate(x) for x in zip(*(g for g, n in zip(grams, GRAMS, strict=True) if n in LEARNT), strict=True))
+    order = np.argsort(word, kind="stable")
+    return word[order], slot[order]
+
+
 @dataclass
 class Network:
     """What scoring needs: known words, the character table, and the network's weights."""
@@ -57,22 +70,28 @@ class Network:
     words: np.ndarray = field(default_factory=lambda: np.zeros(0, U))
     word_value: np.ndarray = field(default_factory=lambda: np.zeros(0, np.float32))
     gram_value: np.ndarray = field(default_factory=lambda: np.zeros(TABLE, np.float32))
+    word_vector: np.ndarray = field(default_factory=lambda: np.zeros((1, SIZE), np.float32))  # the last row: unknown words
+    gram_vector: np.ndarray = field(default_factory=lambda: np.zeros((TABLE, SIZE), np.float32))
     weights: dict = field(default_factory=dict)
 
     # inputs
 
-    def inputs(self, w: Words, grams=None, own: tuple | None = None) -> np.ndarray:
+    def rows(self, w: Words) -> np.ndarray:
+        """Row of each word; the last for unknown words."""
+        if not len(self.words):
+            return np.zeros(len(w.start), np.int64)
+        at = np.minimum(np.searchsorted(self.words, w.hash), len(self.words) - 1)
+        return np.where(self.words[at] == w.hash, at, len(self.words))
+
+    def values(self, w: Words, row: np.ndarray, grams: list, own: tuple | None = None) -> np.ndarray:
         """(words, 4): word value; largest, mean and smallest value of its character pieces. own: tables without the document itself."""
-        gram_value = self.gram_value if own is None else own[1]
-        word_value = self.word_value if own is None else own[0]
-        x = np.zeros((len(w.start), INPUTS), np.float32)
+        word_value, gram_value = (self.word_value, self.gram_value) if own is None else own
+        x = np.zeros((len(w.start), 4), np.float32)
         if not len(x):
             return x
-        if len(self.words):
-            at = np.minimum(np.searchsorted(self.words, w.hash), len(self.words) - 1)
-            x[:, 0] = np.where(self.words[at] == w.hash, word_value[at], 0)
+        x[:, 0] = np.append(word_value, np.float32(0))[row]
         total, n = np.zeros(len(x)), np.zeros(len(x))
-        for word, slot in grams if grams is not None else _grams(w):
+        for word, slot in grams:
             if len(word):
                 v = gram_value[slot]
                 head = group_starts(word)
@@ -85,6 +104,22 @@ class Network:
         x[:, 2] = total / np.maximum(n, 1)
         return x / np.float32(2)
 
+    def inputs(self, values: np.ndarray, row: np.ndarray, word: np.ndarray, slot: np.ndarray) -> np.ndarray:
+        """(words, INPUTS) of words with their values and rows; word, slot: their learnt pieces, word by word."""
+        x = np.zeros((len(row), INPUTS), np.float32)
+        x[:, :4] = values
+        if len(row):
+            x[:, 4 : 4 + SIZE] = self.word_vector[row]
+        if len(word):
+            head = group_starts(word)
+            x[word[head], 4 + SIZE :] = np.add.reduceat(self.gram_vector[slot], head) / np.diff(np.append(head, len(word)))[:, None]
+        return x
+
+    def read(self, w: Words) -> np.ndarray:
+        """(words, INPUTS) of some texts' words."""
+        grams, row = _grams(w), self.rows(w)
+        return self.inputs(self.values(w, row, grams), row, *learnt(grams))
+
     # network
 
     def forward(self, x: np.ndarray, mask: np.ndarray, keep: bool = False):
@@ -117,7 +152,7 @@ class Network:
     def gradients(self, grad: np.ndarray, saved) -> dict[str, np.ndarray]:
         x, mask, states, memory, e, a, pooled = saved
         p, h_dim = self.weights, HIDDEN
-        g = {k: np.zeros_like(v) for k, v in p.items()}
+        g = {k: np.zeros_like(v) for k, v in p.items()} | {"x": np.zeros_like(x)}
         g["o"], g["k"] = pooled.T @ grad, np.array([grad.sum()], np.float32)
         dp = grad[:, None] * p["o"]
         ds = a[:, :, None] * dp[:, None, :]
@@ -138,6 +173,7 @@ class Network:
                 dx = np.concatenate([dz, dr, dn], 1)
                 du = np.concatenate([dz, dr, dn * r], 1)
                 g["W" + name] += x[:, i].T @ dx
+                g["x"][:, i] += dx @ p["W" + name].T
                 g["c" + name] += dx.sum(0)
                 g["U" + name] += h.T @ du
                 dh = dh * (1 - m * (1 - z)) + du @ p["U" + name].T
@@ -152,9 +188,14 @@ def windows_of(first: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.nda
     return doc, first[doc] + start, np.minimum(count[doc] - start, WINDOW)
 
 
+def _at(start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(place of each word of each window, whether the window has it)."""
+    return start[:, None] + np.arange(WINDOW), np.arange(WINDOW) < size[:, None]
+
+
 def _cut(x: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    at = start[:, None] + np.arange(WINDOW)
-    mask = (np.arange(WINDOW) < size[:, None]).astype(np.float32)
+    at, inside = _at(start, size)
+    mask = inside.astype(np.float32)
     if not len(x):
         return np.zeros((len(start), WINDOW, INPUTS), np.float32), mask
     return x[np.minimum(at, len(x) - 1)] * mask[:, :, None], mask
@@ -167,8 +208,8 @@ def _log_odds(pos, neg, rate: float) -> np.ndarray:
 
 
 def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) -> Network:
-    """Fit on whole labelled texts. Word and character values are shrunken log-odds, left-one-out while the network is trained;
-    each document learns from its highest windows. Without both classes the network scores all texts alike."""
+    """Fit on whole labelled texts. The network reads words and character pieces by learnt vectors, trained with its other weights, and by values:
+    shrunken log-odds, left-one-out while it is trained. Each document learns from its highest windows. Without both classes the network scores all texts alike."""
     net, rng = Network(), np.random.default_rng(seed)
     s = 0.4
     net.weights = {k: (rng.standard_normal(shape) * s).astype(np.float32) for k, shape in {
@@ -205,31 +246,77 @@ def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) ->
         (pos if label else neg)[at] += 1
         (gpos if label else gneg)[slots] += 1
     net.word_value, net.gram_value = _log_odds(pos, neg, rate), _log_odds(gpos, gneg, rate)
-    xs = []
+    # vectors start at zero, so words and pieces that the sample lacks say nothing
+    net.word_vector, net.gram_vector = np.zeros((len(net.words) + 1, SIZE), np.float32), np.zeros((TABLE, SIZE), np.float32)
+    values, rows, sizes, slots_of = [], [], [], []
     for t, (_, slots), at, label in zip(texts, distinct, place, y, strict=True):
         w, g = parsed(t)
         word_value, gram_value = net.word_value.copy(), net.gram_value.copy()
         word_value[at] = _log_odds(pos[at] - label, neg[at] - (1 - label), rate)
         gram_value[slots] = _log_odds(gpos[slots] - label, gneg[slots] - (1 - label), rate)
-        xs.append(net.inputs(w, g, (word_value, gram_value)))
-    count = np.array([len(x) for x in xs])
-    x = np.concatenate(xs)
-    del xs, distinct
+        row = net.rows(w)
+        values.append(net.values(w, row, g, (word_value, gram_value)))
+        rows.append(row.astype(np.int32))
+        word, slot = learnt(g)
+        sizes.append(np.bincount(word, minlength=len(row)).astype(np.int32))
+        slots_of.append(slot)
+    count = np.array([len(x) for x in values])
+    values, rows, sizes, slots_of = (np.concatenate(x) for x in (values, rows, sizes, slots_of))
+    begins = np.cumsum(sizes, dtype=np.int64) - sizes
+    del distinct
+
+    def vectors(at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(inputs, word, slot) of the words at some places."""
+        n = sizes[at]
+        word = np.repeat(np.arange(len(at)), n)
+        slot = slots_of[np.repeat(begins[at], n) + ranges(n)]
+        return net.inputs(values[at], rows[at], word, slot), word, slot
+
     doc, start, size = windows_of(np.cumsum(count) - count, count)
     moment = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in net.weights.items()}
+    seen = {"word": np.full(len(net.word_vector), 1e-4, np.float32), "gram": np.full(TABLE, 1e-4, np.float32)}
     step, balance = 0, float(min(4.0, ((1 - rate) / rate) ** 0.5))
+
+    def learn(kind: str, table: np.ndarray, at: np.ndarray, grad: np.ndarray) -> None:
+        """One step for the rows at, each smaller the more it has moved before."""
+        some, one = np.unique(at, return_inverse=True)
+        g = np.zeros((len(some), SIZE), np.float32)
+        np.add.at(g, one, grad)
+        if kind == "word":
+            some, g = some[some < len(net.words)], g[some < len(net.words)]  # unknown words stay without one
+        seen[kind][some] += (g * g).mean(1)
+        table[some] -= RATE * g / np.sqrt(seen[kind][some])[:, None] + 1e-4 * table[some]
+
+    def logits() -> np.ndarray:
+        """Of every window; inputs are made for some documents at a time."""
+        out, edge = [], np.append(group_starts(doc), len(doc))
+        for lo in range(0, len(count), 64):
+            mine = slice(edge[lo], edge[min(lo + 64, len(count))])
+            first = start[mine.start]
+            x = vectors(np.arange(first, first + count[lo : lo + 64].sum()))[0]
+            out.append(net.forward(*_cut(x, start[mine] - first, size[mine])))
+        return np.concatenate(out)
+
     for _ in range(epochs):
-        logit = np.concatenate([net.forward(*_cut(x, start[i : i + 8192], size[i : i + 8192])) for i in range(0, len(doc), 8192)])
+        logit = logits()
         order = np.lexsort((-logit, doc))
         head = group_starts(doc[order])
         top = order[head]
         second = order[np.minimum(head + 1, len(order) - 1)]
         chosen = np.concatenate([top, second[(doc[second] == doc[top]) & (y[doc[top]] == 0)]])
         for at in np.array_split(rng.permutation(chosen), max(1, len(chosen) // 48)):
-            out, saved = net.forward(*_cut(x, start[at], size[at]), keep=True)
+            place_, inside = _at(start[at], size[at])
+            x, word, slot = vectors(place_[inside])
+            whole = np.zeros((*inside.shape, INPUTS), np.float32)
+            whole[inside] = x
+            out, saved = net.forward(whole, inside.astype(np.float32), keep=True)
             target = y[doc[at]]
             error = (1 / (1 + np.exp(-out)) - target) * np.where(target == 1, balance, 1.0)
             grads = net.gradients((error / len(at)).astype(np.float32), saved)
+            gx = grads.pop("x")[inside] * (rng.random((len(x), 1)) < 0.5)  # half of the words, at random, move their vectors
+            learn("word", net.word_vector, rows[place_[inside]], gx[:, 4 : 4 + SIZE])
+            if len(word):
+                learn("gram", net.gram_vector, slot, (gx[:, 4 + SIZE :] / np.maximum(sizes[place_[inside]], 1)[:, None])[word])
             step += 1
             for k, g in grads.items():
                 m, v = moment[k]
@@ -253,11 +340,11 @@ def with_score(docs: DataFrame, net: Network, text: str = "text", into: str = "s
         net = shared.value
         for b in batches:
             data, offsets = text_buffers(b.column(b.num_columns - 1))
-            for lo, hi in chunks(offsets):
+            for lo, hi in chunks(offsets, SLICE):
                 w = Words(_fold(data[offsets[lo] : offsets[hi]]), offsets[lo : hi + 1] - offsets[lo], BREAKS, lower=True)
-                x = net.inputs(w)
+                x = net.read(w)
                 doc, start, size = windows_of(w.first[:-1], w.count)
-                logit = np.concatenate([net.forward(*_cut(x, start[i : i + 8192], size[i : i + 8192])) for i in range(0, len(doc), 8192)])
+                logit = np.concatenate([net.forward(*_cut(x, start[i : i + AT_ONCE], size[i : i + AT_ONCE])) for i in range(0, len(doc), AT_ONCE)])
                 best = np.maximum.reduceat(logit, group_starts(doc)).astype(np.float64)
                 yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns[:-1], pa.array(1 / (1 + np.exp(-best)))], names=[*rest, into])
 
@@ -265,7 +352,7 @@ def with_score(docs: DataFrame, net: Network, text: str = "text", into: str = "s
 
 
 def sample(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", label: str = "toxic", most: dict[int, int] = SAMPLE, where=None) -> tuple[list[str], list[int]]:
-    """Texts and labels of at most most[c] documents of each class c, by hash of their id. Null labels and ids are left out; conflicting labels count once, as the larger."""
+    """Texts and labels of at most most[c] documents of each class c, by hash of their id. Null labels and ids are left out; conflicting labels count once, as the larger, and of several texts under one id the smallest."""
     rows = labels.where(F.col(doc_id).isNotNull() & F.col(label).isin(*most))
     if where is not None:
         rows = rows.where(where)
@@ -273,7 +360,7 @@ def sample(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str
     chosen = {r[0]: r[1] for c, n in most.items() for r in rows.where(F.col("label") == c).orderBy(F.xxhash64(doc_id), doc_id).limit(n).collect()}
     if not chosen:
         return [], []
-    found = docs.where(F.col(doc_id).isin(*chosen)).select(doc_id, body(text)).dropDuplicates([doc_id]).collect()
+    found = docs.where(F.col(doc_id).isin(*chosen)).groupBy(doc_id).agg(F.min(body(text))).collect()
     found.sort(key=lambda r: r[0])
     return [r[1] for r in found], [chosen[r[0]] for r in found]
 
