@@ -44,7 +44,9 @@ def text_bytes(docs: DataFrame, text: str = "text") -> int:
     return docs.agg(F.sum(F.octet_length(body(text)))).first()[0] or 0
 
 
-def _release() -> None:
+def release() -> None:
+    """Give freed memory back to the system."""
+    gc.collect()
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)
@@ -59,8 +61,7 @@ def tidy(work: Callable) -> Callable:
         try:
             yield from work(batches)
         finally:
-            gc.collect()
-            _release()
+            release()
 
     return run
 
@@ -70,7 +71,7 @@ def tidy_group(work: Callable) -> Callable:
 
     def run(t: pa.Table) -> pa.Table:
         out = work(t)
-        _release()
+        release()
         return out
 
     return run

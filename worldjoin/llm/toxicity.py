@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from worldjoin.llm.bytesops import BYTE_ROLL, BYTE_VALUE, U, Words, chunks, group_starts, ranges, text_buffers
-from worldjoin.llm.common import body, read, tidy
+from worldjoin.llm.common import body, read, release, tidy
 
 WINDOW, STRIDE = 24, 12
 #: Bytes of text read at a time, and windows scored at a time.
@@ -249,7 +249,8 @@ def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) ->
     # vectors start at zero, so words and pieces that the sample lacks say nothing
     net.word_vector, net.gram_vector = np.zeros((len(net.words) + 1, SIZE), np.float32), np.zeros((TABLE, SIZE), np.float32)
     values, rows, sizes, slots_of = [], [], [], []
-    for t, (_, slots), at, label in zip(texts, distinct, place, y, strict=True):
+    for i, (t, at, label) in enumerate(zip(texts, place, y, strict=True)):
+        slots, distinct[i] = distinct[i][1], None  # what was read goes as what is kept grows
         w, g = parsed(t)
         word_value, gram_value = net.word_value.copy(), net.gram_value.copy()
         word_value[at] = _log_odds(pos[at] - label, neg[at] - (1 - label), rate)
@@ -261,9 +262,9 @@ def fit(texts: list[str], labels: list[int], epochs: int = 12, seed: int = 5) ->
         sizes.append(np.bincount(word, minlength=len(row)).astype(np.int32))
         slots_of.append(slot)
     count = np.array([len(x) for x in values])
-    values, rows, sizes, slots_of = (np.concatenate(x) for x in (values, rows, sizes, slots_of))
+    values, rows = np.concatenate(values), np.concatenate(rows)
+    sizes, slots_of = np.concatenate(sizes), np.concatenate(slots_of)
     begins = np.cumsum(sizes, dtype=np.int64) - sizes
-    del distinct
 
     def vectors(at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(inputs, word, slot) of the words at some places."""
@@ -375,6 +376,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: s
     A null doc_id is not held out. Repeated rows give their own rows. Inputs of a score are the text's words and characters alone.
     """
     net = fit(*sample(docs, labels, doc_id, text, where=not_held_out(doc_id)))
+    release()
     out = with_score(docs.select(doc_id, text), net, text)
     return out.select(doc_id, F.coalesce(~not_held_out(doc_id), F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
