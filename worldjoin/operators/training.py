@@ -11,8 +11,9 @@ from worldjoin.operators.factors import PAIR, pair_features
 
 
 def sample_pairs(edges: DataFrame, truth: DataFrame, frac: float = 0.05, seed: int = 3) -> DataFrame:
-    """(a, b, label) of candidate pairs whose smaller instance falls in a seeded hash sample; label: same truth."""
-    pick = F.pmod(F.xxhash64(F.lit(seed), "src"), F.lit(10_000)) < int(frac * 10_000)
+    """(a, b, label) of candidate pairs with an instance in a seeded hash sample of the instances; label: same truth."""
+    chosen = lambda c: F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.col(c).cast("string"))), 1, 6), 16, 10).cast("long") < int(frac * 2**24)
+    pick = chosen("src") | chosen("dst")
     one = edges.where((F.col("src") < F.col("dst")) & pick).select(F.col("src").alias("a"), F.col("dst").alias("b"))
     t = truth.select("instance_id", "truth_id")
     return one.join(t.select(F.col("instance_id").alias("a"), F.col("truth_id").alias("ta")), "a").join(t.select(F.col("instance_id").alias("b"), F.col("truth_id").alias("tb")), "b").select("a", "b", (F.col("ta") == F.col("tb")).cast("double").alias("label"))

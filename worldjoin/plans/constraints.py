@@ -3,13 +3,20 @@
 from __future__ import annotations
 
 import heapq
+import math
 from collections.abc import Iterable
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from worldjoin.plans.predicates import Cond
+from worldjoin.plans.predicates import And, Cond, to_dnf
+
+
+def combined(loose, tight) -> list[frozenset[Cond]]:
+    """Clauses that an answer's members must meet: each clause of the loose conditions with each of the tight ones, whose values some member must carry."""
+    both = [p for p in (loose, tight) if p is not None]
+    return to_dnf(both[0] if len(both) == 1 else And(tuple(both))) if both else []
 
 
 def entity_constraints(clauses: list[frozenset[Cond]], attributes: Iterable[str]) -> list[dict[str, tuple[Cond, ...]]]:
@@ -79,39 +86,49 @@ def core_graph(literals: DataFrame) -> DataFrame:
     return rows.groupBy("partition_id", "a", "b").agg(F.max_by(F.struct("area", "present", "absent"), F.struct("present", "area")).alias("m")).select("partition_id", "a", "b", "m.area", "m.present", "m.absent")
 
 
-def connect(edges: list[tuple[str, str, float]], terminals: list[str]) -> list[tuple[str, str]] | None:
-    """Edges of the most probable path between two terminals; for more, terminals join the tree one after the other by their best path. None if they cannot meet."""
-    import math
+def connect(edges: list[tuple[str, str, float]], choices: list[list[str]]) -> tuple[float, list[tuple[str, str]]] | None:
+    """(cost, edges) of the most probable tree that holds a core of each choice; cost: its negative log probability. None if there is none.
 
+    For two choices the best path between any of their cores. For more the tree grows from each core of the first choice
+    in turn by its best path to a choice that it does not hold yet, and the best tree counts.
+    """
     graph: dict[str, list[tuple[str, float]]] = {}
     for a, b, p in edges:
         if p > 0:
             graph.setdefault(a, []).append((b, -math.log(p)))
             graph.setdefault(b, []).append((a, -math.log(p)))
-    tree, used = {terminals[0]}, []
-    rest = [t for t in dict.fromkeys(terminals[1:]) if t != terminals[0]]
-    while rest:
-        cost, back = {t: 0.0 for t in tree}, {}
-        heap = [(0.0, t) for t in sorted(tree)]
-        heapq.heapify(heap)
-        while heap:
-            c, v = heapq.heappop(heap)
-            if c > cost.get(v, math.inf):
-                continue
-            for w, e in sorted(graph.get(v, [])):
-                if c + e < cost.get(w, math.inf) - 1e-12:
-                    cost[w], back[w] = c + e, v
-                    heapq.heappush(heap, (c + e, w))
-        best = min(rest, key=lambda t: (cost.get(t, math.inf), t))
-        if best not in cost:
-            return None
-        v = best
-        while v not in tree:
-            used.append(tuple(sorted((v, back[v]))))
-            tree.add(v)
-            v = back[v]
-        rest.remove(best)
-    return used
+
+    def grown(first: str) -> tuple[float, list[tuple[str, str]]] | None:
+        tree, used, total = {first}, [], 0.0
+        rest = [set(c) for c in choices if first not in c]
+        while rest:
+            wanted = set().union(*rest)
+            cost, back, heap, met = {t: 0.0 for t in tree}, {}, [(0.0, t) for t in sorted(tree)], None
+            heapq.heapify(heap)
+            while heap:
+                c, v = heapq.heappop(heap)
+                if c > cost.get(v, math.inf):
+                    continue
+                if v in wanted:
+                    met = v
+                    break
+                for w, e in sorted(graph.get(v, [])):
+                    if c + e < cost.get(w, math.inf) - 1e-12:
+                        cost[w], back[w] = c + e, v
+                        heapq.heappush(heap, (c + e, w))
+            if met is None:
+                return None
+            total += cost[met]
+            v = met
+            while v not in tree:
+                used.append(tuple(sorted((v, back[v]))))
+                tree.add(v)
+                v = back[v]
+            rest = [c for c in rest if not c & tree]
+        return total, sorted(set(used))
+
+    found = [x for x in map(grown, sorted(choices[0])) if x is not None]
+    return min(found, key=lambda x: (round(x[0], 9), x[1])) if found else None
 
 
 FORCED = "partition_id long, clause_id int, a string, b string"
@@ -120,8 +137,8 @@ FORCED = "partition_id long, clause_id int, a string, b string"
 def forced_paths(required: DataFrame, graph: DataFrame) -> DataFrame:
     """(partition_id, clause_id, a, b): detaches that must not hold, so that a clause's conditions can meet in one entity.
 
-    For each part and clause whose conditions all have cores there: the first core of each condition that the others can
-    reach. One small kernel for each part; parts hold cores and literals only.
+    For each part and clause whose conditions all have cores there and no core carries them all: the edges of the most probable tree
+    over every choice of cores. One small kernel for each part; parts hold cores and literals only.
     """
     total = required.groupBy("clause_id").agg(F.countDistinct("cond").alias("n_cond"))
     rows = required.join(total, "clause_id").select("partition_id", "clause_id", "cond", "core", "n_cond", F.lit(None).cast("string").alias("b"), F.lit(0.0).alias("present"))
@@ -138,18 +155,11 @@ def forced_paths(required: DataFrame, graph: DataFrame) -> DataFrame:
         if common:
             return none  # one core can carry all conditions
         graph_ = list(zip(edges.core, edges.b, edges.present, strict=True))
-        best = None
-        for first in choices[0]:
-            terminals = [first]
-            for c in choices[1:]:
-                terminals.append(first if first in c else c[0])
-            path = connect(graph_, terminals)
-            if path is not None and (best is None or len(path) < len(best)):
-                best = path
+        best = connect(graph_, choices)
         if best is None:
             return none
         p, c = int(pdf.partition_id.iloc[0]), int(pdf.clause_id.iloc[0])
-        return pd.DataFrame([(p, c, a, b) for a, b in sorted(set(best))], columns=["partition_id", "clause_id", "a", "b"])
+        return pd.DataFrame([(p, c, a, b) for a, b in best[1]], columns=["partition_id", "clause_id", "a", "b"])
 
     return rows.unionByName(links).groupBy("partition_id", "clause_id").applyInPandas(kernel, FORCED)
 

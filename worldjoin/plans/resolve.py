@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from worldjoin.functions.similarity import CLIENT_SIM, CLIENT_T1, CLIENT_T2, InstanceSim
 from worldjoin.operators import blocking, canonical, canopy, factors, literals as lit, synth, worlds as wl
-from worldjoin.operators.kbest import Search, worlds
+from worldjoin.operators.kbest import Search, search, worlds
 from worldjoin.plans import constraints
 from worldjoin.plans.predicates import And, Cond, Or, conditions, to_dnf
 from worldjoin.plans.sqlfront import Parsed, parse
@@ -75,7 +75,7 @@ class ResolutionQuery:
     columns: tuple[str, ...] = ()
     canon: str = "generic"
     search: Search = field(default_factory=Search)
-    prob: str = "search"  # or "factors"
+    prob: str = "factors"  # or "search": the estimates that the search ranks by
     mode: str = "marginal"
     weights: tuple = ()
 
@@ -113,25 +113,26 @@ class ResolutionQuery:
             return self.ri
         return self.ri.where(self.where_.column())
 
+    def clauses(self) -> list[frozenset[Cond]]:
+        """Clauses whose conditions an answer's members must meet together; none where loose and tight are alternatives."""
+        return [] if self.tight_how == "or" and self.loose_ is not None and self.tight_ is not None else constraints.combined(self.loose_, self.tight_)
+
     def world_rows(self, rd: Resolved, forced: bool = False) -> DataFrame:
-        """Kept worlds; with `forced`, also those of the clauses whose conditions must meet in one entity."""
-        own = worlds(rd.groups, rd.literals, self.search)
-        if forced and self.loose_ is not None:
-            clauses = to_dnf(self.loose_)
-            if any(len(c) > 1 for c in clauses):
-                need = constraints.required_cores(constraints.instance_matches(rd.instances, clauses), rd.groups, rd.literals)
-                paths = table(constraints.forced_paths(need, constraints.core_graph(rd.literals)), "forced")
-                from worldjoin.operators.kbest import search
-
-                more = search(constraints.with_forced(rd.literals, paths), self.search)
-                # one distribution for each part: the union of unconstrained and constrained worlds, equal ones once
-                name = lambda w: w.groupBy("partition_id", "clause_id", "world_rank").agg(F.md5(F.array_join(F.array_sort(F.collect_list("set_id")), ",")).alias("world"))
-                every = own.unionByName(more.withColumn("clause_id", F.col("clause_id") + 1))
-                # a part is exact if all its searches were, also those whose worlds go as equal to others
-                every = every.withColumn("exact", F.bool_and("exact").over(Window.partitionBy("partition_id")))
-                first = name(every).groupBy("partition_id", "world").agg(F.min(F.struct("clause_id", "world_rank")).alias("m")).select("partition_id", "m.*")
-                own = every.join(first, ["partition_id", "clause_id", "world_rank"])
-        return table(own, "worlds")
+        """Kept worlds. With `forced`, parts in which a clause's conditions lie in several cores are searched with the connecting literals
+        fixed, once for each clause, instead of freely: their worlds are those that can hold an answer."""
+        clauses = self.clauses() if forced else []
+        if not any(len(c) > 1 for c in clauses):
+            return table(worlds(rd.groups, rd.literals, self.search), "worlds")
+        need = constraints.required_cores(constraints.instance_matches(rd.instances, clauses), rd.groups, rd.literals)
+        paths = table(constraints.forced_paths(need, constraints.core_graph(rd.literals)), "forced")
+        some = paths.select("partition_id").distinct()
+        free = worlds(rd.groups.join(some, "partition_id", "left_anti"), rd.literals.join(some, "partition_id", "left_anti"), self.search)
+        every = free.unionByName(search(constraints.with_forced(rd.literals, paths), self.search))
+        every = table(every.withColumn("exact", F.bool_and("exact").over(Window.partitionBy("partition_id"))), "found")
+        # one distribution for each part: a world that several clauses lead to counts once
+        one = every.groupBy("partition_id", "clause_id", "world_rank").agg(F.md5(F.array_join(F.array_sort(F.collect_list("set_id")), ",")).alias("world"))
+        first = one.groupBy("partition_id", "world").agg(F.min(F.struct("clause_id", "world_rank")).alias("m")).select("partition_id", "m.*")
+        return table(every.join(first, ["partition_id", "clause_id", "world_rank"]), "worlds")
 
     def entities(self, rd: Resolved, members: DataFrame) -> DataFrame:
         rows = members.join(rd.instances, "instance_id")

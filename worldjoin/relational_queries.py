@@ -14,6 +14,7 @@ from worldjoin import streaming as st
 from worldjoin.functions.similarity import CLIENT_SIM, CLIENT_T1, CLIENT_T2, cosine_vec
 from worldjoin.operators import blocking, kbest, synth
 from worldjoin.operators.kbest import Search
+from worldjoin.oracle import sql
 from worldjoin.plans.resolve import ResolutionQuery, clients
 from worldjoin.runtime import shared_dir, table
 
@@ -249,8 +250,11 @@ query("stream_tumbling", "SELECT time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970
 query("stream_sliding", "SELECT start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01'), time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') - INTERVAL 7 DAY]) AS start FROM events) GROUP BY 1")(lambda spark, sf: _ntz(st.finish(st.sliding(st.source(spark, sf)), "complete")))
 query("stream_session", """WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 2 DAY THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
 s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT min(ts) AS start, max(ts) + INTERVAL 2 DAY AS stop, user_id, count(*) AS n FROM s GROUP BY user_id, k""")(lambda spark, sf: _ntz(st.finish(st.sessions(st.source(spark, sf)), "complete")))
-query("stream_dedup", "SELECT count(*) AS n FROM events")(lambda spark, sf: st.finish(st.deduplicated(st.source(spark, sf)).select("event_id")).agg(F.count("*").alias("n")))
-query("stream_late")(lambda spark, sf: _ntz(st.finish(st.tumbling(st.source(spark, sf).withWatermark("ts", "1 hour")))))
+query("stream_dedup", "SELECT count(*) AS n FROM events")(lambda spark, sf: st.finish(st.deduplicated(st.source(spark, sf, repeated=5)).select("event_id")).agg(F.count("*").alias("n")))
+query("stream_late", f"""WITH e AS (SELECT *, CAST(epoch(date_trunc('second', ts)) AS BIGINT) AS s FROM events), b AS (SELECT min(s) AS lo, max(s) AS hi FROM e),
+a AS (SELECT event_type, value, ts, least({st.ARRIVALS - 1}, (s - lo) * {st.ARRIVALS} // (hi - lo + 1) + CASE WHEN event_id % 11 = 0 THEN 1 ELSE 0 END) AS file, time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') AS start FROM e, b),
+m AS (SELECT file, max(ts) - INTERVAL 1 HOUR AS top FROM a GROUP BY 1), w AS (SELECT f.file, max(m.top) AS mark FROM (SELECT DISTINCT file FROM a) f LEFT JOIN m ON m.file < f.file - 1 GROUP BY 1)
+SELECT start, event_type, count(*) AS n, round(sum(value), 2) AS total FROM a JOIN w USING (file) WHERE (mark IS NULL OR start + INTERVAL 7 DAY > mark) AND start + INTERVAL 7 DAY <= (SELECT max(top) FROM m) GROUP BY 1, 2""")(lambda spark, sf: _ntz(st.finish(st.tumbling(st.source(spark, sf, late=11).withWatermark("ts", "1 hour")))))
 query("stream_static_join", "SELECT event_id, c_name FROM events JOIN customer ON user_id = c_custkey")(lambda spark, sf: st.finish(st.with_entities(st.source(spark, sf), t(spark, sf, "customer").select(F.col("c_custkey").alias("user_id"), "c_name")).select("event_id", "c_name")))
 query("stream_stream_join", "SELECT a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")(lambda spark, sf: st.finish(st.interval_join(st.source(spark, sf))))
 query("stream_state", "SELECT user_id, count(*) AS n FROM events GROUP BY 1")(lambda spark, sf: st.finish(st.running_counts(st.source(spark, sf)), "update").groupBy("user_id").agg(F.max("n").alias("n")))
@@ -273,17 +277,23 @@ def stream_sink(spark, sf):
     return spark.read.parquet(where).groupBy("event_type").agg(F.count("*").alias("n"))
 
 
-@query("canopy_incremental")
+def _arrived(batches: int) -> str:
+    """Canopy roles where instances are drawn by arrival, then hash."""
+    return sql("SELECT instance_id, canopy_id, role, sim FROM mem", "mem", more={"draw": (("inst",), f"SELECT instance_id AS id, row_number() OVER (ORDER BY added % {batches}, md5('7:' || instance_id), instance_id) AS n FROM inst")})
+
+
+@query("canopy_incremental", _arrived(3))
 def canopy_incremental(spark, sf):
     """Canopy roles after three arriving batches of clients."""
     rows = synth.duplicates(spark, sf)
     store = st.CanopyStore(spark, CLIENT_SIM, CLIENT_T1, CLIENT_T2, blocking.gram_keys)
     for k in range(3):
         store.add(rows.where(F.pmod(F.col("added"), F.lit(3)) == k), k)
+    store.add(rows.where(F.pmod(F.col("added"), F.lit(3)) == 1), 1)  # a replayed batch changes nothing
     return store.members().select("instance_id", "canopy_id", "role", "sim")
 
 
-@query("stream_upkeep")
+@query("stream_upkeep", _arrived(2))
 def stream_upkeep(spark, sf):
     """The same store fed by a file stream of client batches."""
     where = f"{shared_dir(spark)}/worldjoin/arrivals-{uuid.uuid4().hex}"

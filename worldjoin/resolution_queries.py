@@ -10,7 +10,7 @@ from worldjoin.operators import alternatives, baselines, blocking, canonical, ca
 from worldjoin.operators import worlds as wl
 from worldjoin.operators.kbest import Search
 from worldjoin.oracle import generic_value, sql
-from worldjoin.plans import constraints
+from worldjoin.plans import constraints, workload
 from worldjoin.plans.predicates import And, Cond, Or, from_dnf, to_dnf
 from worldjoin.plans.resolve import ResolutionQuery, clients, from_text
 from worldjoin.runtime import table
@@ -379,10 +379,10 @@ def factor_table(spark, sf):
 
 @query("factor_worlds", sql("SELECT set_id, prob, TRUE AS exact FROM fe", "fe", more=MODEL))
 def factor_worlds(spark, sf):
-    return ResolutionQuery(clients(spark, sf)).using(prob="factors").select("set_id", "prob").plan()
+    return ResolutionQuery(clients(spark, sf)).select("set_id", "prob").plan()
 
 
-def weights(spark, sf, frac: float = 0.3) -> dict[str, float]:
+def weights(spark, sf, frac: float = 0.05) -> dict[str, float]:
     rd = clients(spark, sf)
     return training.fit(training.sample_pairs(rd.edges, rd.instances, frac), factors.vectors(rd.instances, "instance_id"))
 
@@ -420,13 +420,14 @@ _URGENT = f"o_orderpriority = '1-URGENT' AND {_IN_1}"
 _TOP_BALANCE = answers_sql("TRUE", "ORDER BY balance DESC NULLS LAST, set_id LIMIT 10")
 for _name, _f, _sql in (
     ("q_threshold", lambda spark, sf: _q(spark, sf).min_prob(0.7).plan(), answers_sql("prob > 0.7")),
+    ("q_threshold_search", lambda spark, sf: _q(spark, sf).using(prob="search").min_prob(0.7).plan(), answers_sql("prob > 0.7", more=WORLDS)),
     ("q_iceberg", lambda spark, sf: _q(spark, sf).top(4).plan(), answers_sql("TRUE", "ORDER BY prob DESC, set_id LIMIT 4")),
     ("q_iceberg_attr", lambda spark, sf: _ordered(spark, sf).plan(), _TOP_BALANCE),
     ("q_tight", lambda spark, sf: _q(spark, sf).tight(_LOOSE).plan(), answers_sql("segment = 'BUILDING'")),
     ("q_loose", lambda spark, sf: _q(spark, sf).loose(_LOOSE).plan(), answers_sql(has_member("segment = 'BUILDING'"))),
     ("q_loose_or_tight", lambda spark, sf: _q(spark, sf).loose(_LOOSE).tight(Cond("country", "=", "NATION_2"), "or").plan(), answers_sql(has_member("segment = 'BUILDING'") + " OR country = 'NATION_2'")),
     ("q_forced", lambda spark, sf: _q(spark, sf).loose(_BOTH).plan(forced=True), None),
-    ("q_conditioned", lambda spark, sf: _q(spark, sf).tight(_LOOSE).using(canon="conditioned").plan(), answers_sql("segment = 'BUILDING'", more=WORLDS | {"ent": (("srow",), entities({"segment": "l.v = 'BUILDING'"}))})),
+    ("q_conditioned", lambda spark, sf: _q(spark, sf).tight(_LOOSE).using(canon="conditioned").plan(), answers_sql("segment = 'BUILDING'", more=MODEL | {"ent": (("srow",), entities({"segment": "l.v = 'BUILDING'"}))})),
     ("q_text", lambda spark, sf: from_text("SELECT o_orderkey, family, prob FROM orders JOIN clients WHERE o_orderstatus = 'F' AND TIGHT(country LIKE 'NATION_1%') LIMIT WITH-P 0.5", clients(spark, sf), {"orders": synth.orders_of(spark, sf, clients(spark, sf).instances)}).plan(),
      joined_sql(f"o_orderstatus = 'F' AND {_IN_1} AND prob > 0.5", "set_id, o_orderkey, family, prob").replace("SELECT DISTINCT set_id, o_orderkey, family, prob, TRUE AS exact", "SELECT o_orderkey, family, prob, exact FROM (SELECT DISTINCT set_id, o_orderkey, family, prob, TRUE AS exact") + ")"),
     ("plan_generic", lambda spark, sf: _joined(spark, sf).plan(), joined_sql(_URGENT)),
@@ -434,10 +435,10 @@ for _name, _f, _sql in (
     ("plan_early_join", lambda spark, sf: _joined(spark, sf).plan(early_join="partition"), joined_sql(_URGENT)),
     ("plan_early_join_instance", lambda spark, sf: _joined(spark, sf).plan(early_join="instance"), joined_sql(_URGENT, more=JOINED_FIRST)),
     ("plan_early_join_cost", lambda spark, sf: _joined(spark, sf).plan(early_join="cost"), joined_sql(_URGENT)),
-    ("plan_basic", lambda spark, sf: _joined(spark, sf).plan(basic_rule=True), joined_sql(_URGENT, more=WORLDS | {"ent": (("srow",), BASIC)})),
+    ("plan_basic", lambda spark, sf: _joined(spark, sf).plan(basic_rule=True), joined_sql(_URGENT, more=MODEL | {"ent": (("srow",), BASIC)})),
     ("plan_early_topk", lambda spark, sf: _ordered(spark, sf).plan(early_topk=True), _TOP_BALANCE),
     ("plan_early_join_topk", lambda spark, sf: _joined_ordered(spark, sf).plan(early_join="partition", early_topk=True), None),
-    ("plan_all", lambda spark, sf: _joined(spark, sf).plan(early_join="partition", prune=True, basic_rule=True), joined_sql(_URGENT, more=WORLDS | {"ent": (("srow",), BASIC)})),
+    ("plan_all", lambda spark, sf: _joined(spark, sf).plan(early_join="partition", prune=True, basic_rule=True), joined_sql(_URGENT, more=MODEL | {"ent": (("srow",), BASIC)})),
     ("ex_running", lambda spark, sf: _joined(spark, sf).tight(And((Cond("family", "like", "j%"), Cond("country", "like", "NATION_1%")))).plan(early_join="partition", prune=True), joined_sql(_URGENT + " AND family LIKE 'j%'")),
 ):
     query(_name, _sql)(_f)
@@ -602,9 +603,9 @@ def cost_counters(spark, sf):
 
 @query("exp1_clusterings")
 def exp1_clusterings(spark, sf):
-    """Pair accuracy of the four methods on the generated relation of many copies."""
+    """Pair accuracy of the four methods: the answers of the title loop, and three clusterings."""
     rd = clients(spark, sf)
-    found = {"worlds": best_clusters(spark, sf), "agglomerative": base_agglomerative(spark, sf), "bayes": base_bayes(spark, sf), "collective": base_collective(spark, sf)}
+    found = {"worlds": workload.title_loop(ResolutionQuery(rd)), "best_worlds": best_clusters(spark, sf), "agglomerative": base_agglomerative(spark, sf), "bayes": base_bayes(spark, sf), "collective": base_collective(spark, sf)}
     out = None
     for name, c in found.items():
         one = metrics.pairs(table(c, name), _truth(rd)).withColumn("method", F.lit(name))
@@ -614,29 +615,46 @@ def exp1_clusterings(spark, sf):
 
 @query("exp1_title_loop")
 def exp1_title_loop(spark, sf):
-    """The loop of repeated top-1 title queries in one plan: each instance's best entity with its own family name; entities are taken best first and their members leave the rest."""
-    rd = clients(spark, sf)
-    ents = ResolutionQuery(rd).select("set_id", "members", "family", "prob").plan()
-    names = rd.instances.select("instance_id", F.col("family").alias("name"))
-    hit = ents.join(names, F.col("family") == F.col("name")).where(F.array_contains("members", F.col("instance_id")))
-    best = hit.groupBy("instance_id").agg(F.max_by("set_id", F.struct("prob", "set_id")).alias("set_id"))
-    return best.groupBy("set_id").agg(F.count("*").alias("instances"))
+    """The clusters that repeated top-1 title queries leave, answered rows removed."""
+    return workload.title_loop(ResolutionQuery(clients(spark, sf)))
 
 
 @query("exp2_accuracy")
 def exp2_accuracy(spark, sf):
-    """Placement at thresholds and at ranks on the collection of up to 21 instances an entity."""
+    """Placement of what 500 loose queries answer at each threshold and each rank, on the collection of up to 21 instances an entity."""
     rd = clients(spark, sf, synth.WIDE)
     truth = rd.instances.select("instance_id", "truth_id")
+    q = ResolutionQuery(rd)
+    found = workload.cut(workload.answers(q, workload.random_queries(rd.instances)).where("kind = 'loose'"))
+    members = q.select("set_id", "members").plan().select("set_id", F.explode("members").alias("instance_id"))
+    rows = table(found.select("cut", "value", "set_id").distinct().join(members, "set_id"), "answered")
     out = None
-    for kind, value in (("p", 0.5), ("p", 0.7), ("p", 0.9), ("k", 2), ("k", 3), ("k", 4)):
-        q = ResolutionQuery(rd).select("set_id", "members")
-        q = q.min_prob(value) if kind == "p" else q.using(search=Search(k=int(value)))
-        one = metrics.placement(q.plan().select("set_id", F.explode("members").alias("instance_id")), truth).withColumn("kind", F.lit(kind)).withColumn("value", F.lit(float(value)))
+    for kind, value in (("p", 0.5), ("p", 0.7), ("p", 0.9), ("k", 2.0), ("k", 3.0), ("k", 4.0)):
+        one = metrics.placement(rows.where((F.col("cut") == kind) & (F.col("value") == value)).select("set_id", "instance_id"), truth)
+        one = one.withColumn("kind", F.lit(kind)).withColumn("value", F.lit(value))
         out = one if out is None else out.unionByName(one)
     return out
 
 
+_QUERIES_SQL = """SELECT attr, value, row_number() OVER (ORDER BY md5('5:' || attr || '=' || value), attr, value) AS n FROM
+(SELECT DISTINCT 'family' AS attr, family AS value FROM inst UNION SELECT DISTINCT 'country', country FROM inst UNION SELECT DISTINCT 'segment', segment FROM inst WHERE segment IS NOT NULL) QUALIFY n <= 500"""
+_UNPIVOT = "SELECT DISTINCT set_id, unnest(['family', 'country', 'segment']) AS attr, unnest([family, country, segment]) AS value FROM {}"
+
+
+@query("exp4", sql("""SELECT kind, cut, value, count(DISTINCT n) AS answered, count(*) AS answers FROM
+ (SELECT kind, n, set_id, unnest(['p', 'p', 'p', 'k', 'k', 'k']) AS cut, unnest([0.5, 0.7, 0.9, 2.0, 3.0, 4.0]::DOUBLE[]) AS value, unnest([prob > 0.5, prob > 0.7, prob > 0.9, place <= 2, place <= 3, place <= 4]) AS ok FROM hits) WHERE ok GROUP BY ALL""", "hits", more=MODEL | {
+    "asked": (("inst",), _QUERIES_SQL), "tight_": (("ent", "asked"), f"SELECT n, set_id FROM ({_UNPIVOT.format('ent')}) JOIN asked USING (attr, value)"),
+    "loose_": (("srow", "asked"), f"SELECT DISTINCT n, set_id FROM ({_UNPIVOT.format('srow')}) JOIN asked USING (attr, value)"),
+    "hits": (("tight_", "loose_", "sp"), "SELECT *, row_number() OVER (PARTITION BY kind, n ORDER BY prob DESC, set_id) AS place FROM (SELECT 'tight' AS kind, * FROM tight_ UNION ALL SELECT 'loose', * FROM loose_ UNION ALL SELECT 'both', * FROM (SELECT * FROM tight_ INTERSECT SELECT * FROM loose_)) JOIN sp USING (set_id)"),
+}))
+def exp4(spark, sf):
+    """500 random queries, asked of raw members, of canonical entities and of both, at three thresholds and three ranks: how many have answers, and how many answers.
+    bench.py times it; the mean a query is a five-hundredth of a run's time for each kind and cut."""
+    rd = clients(spark, sf)
+    found = workload.cut(workload.answers(ResolutionQuery(rd), workload.random_queries(rd.instances)))
+    return found.groupBy("kind", "cut", "value").agg(F.countDistinct("n").alias("answered"), F.count("*").alias("answers"))
+
+
 @query("exp3_real")
 def exp3_real(spark, sf):
     """Pair accuracy on collections of up to 21 and up to 2 instances an entity."""
@@ -668,9 +686,9 @@ def exp6_canopies(spark, sf):
 
 @query("acc_thresholds")
 def acc_thresholds(spark, sf):
-    """The same when both thresholds move."""
+    """The same when the thresholds move, together and one at a time, by 0.1 and 0.2."""
     out = None
-    for t1, t2 in ((0.85, 0.65), (0.9, 0.7), (0.95, 0.75)):
+    for t1, t2 in ((0.85, 0.65), (0.75, 0.55), (0.95, 0.75), (0.95, 0.65), (0.85, 0.75), (0.75, 0.65)):
         rd = clients(spark, sf, t1=t1, t2=t2)
         one = metrics.pairs(best_clusters(spark, sf, ResolutionQuery(rd)), _truth(rd)).withColumn("t1", F.lit(t1)).withColumn("t2", F.lit(t2))
         out = one if out is None else out.unionByName(one)
@@ -679,14 +697,18 @@ def acc_thresholds(spark, sf):
 
 @query("exp7_rewrites")
 def exp7_rewrites(spark, sf):
-    """Answers of each plan of one query, and how many differ from the generic plan's."""
-    q = _joined(spark, sf).select("set_id", "o_orderkey")
-    base = table(q.plan(), "base")
+    """Answers of each plan of one query, and how many of them the generic plan does not have: a join, and a join with the ten largest balances."""
     out = None
-    for name, how in (("early_join_partition", {"early_join": "partition"}), ("early_join_instance", {"early_join": "instance"}), ("prune", {"prune": True}), ("basic", {"basic_rule": True})):
-        one = table(q.plan(**how), name)
-        row = one.agg(F.count("*").alias("answers")).crossJoin(base.agg(F.count("*").alias("generic"))).crossJoin(one.select("o_orderkey").distinct().join(base.select("o_orderkey").distinct(), "o_orderkey", "left_anti").agg(F.count("*").alias("new_orders"))).withColumn("plan", F.lit(name))
-        out = row if out is None else out.unionByName(row)
+    plans = {
+        "join": (_joined(spark, sf).select("set_id", "o_orderkey"), {"early_join_partition": {"early_join": "partition"}, "early_join_instance": {"early_join": "instance"}, "early_join_cost": {"early_join": "cost"}, "prune": {"prune": True}, "basic": {"basic_rule": True}, "early_join_basic": {"early_join": "partition", "basic_rule": True}}),
+        "ordered": (_joined_ordered(spark, sf).select("set_id", "o_orderkey"), {"early_topk": {"early_topk": True}, "early_join_topk": {"early_join": "partition", "early_topk": True}}),
+    }
+    for workload_, (q, rewrites) in plans.items():
+        base = table(q.plan(), "base")
+        for name, how in rewrites.items():
+            one = table(q.plan(**how), name)
+            row = one.agg(F.count("*").alias("answers")).crossJoin(base.agg(F.count("*").alias("generic"))).crossJoin(one.select("o_orderkey").distinct().join(base.select("o_orderkey").distinct(), "o_orderkey", "left_anti").agg(F.count("*").alias("new_orders"))).withColumn("workload", F.lit(workload_)).withColumn("plan", F.lit(name))
+            out = row if out is None else out.unionByName(row)
     return out
 
 
@@ -708,19 +730,10 @@ query("exp8_b")(lambda spark, sf: _scaling(spark, sf, [(f"B{m}", synth.Profile(1
 query("exp8_c")(lambda spark, sf: _scaling(spark, sf, [("C1", synth.Profile(10, 7, 7)), ("C2", synth.Profile(6, 6, 7))]))
 
 
-@query("wl_queries", sql("""SELECT attr, value, row_number() OVER (ORDER BY md5('5:' || attr || '=' || value), attr, value) AS n FROM
-(SELECT DISTINCT 'family' AS attr, family AS value FROM inst UNION SELECT DISTINCT 'country', country FROM inst UNION SELECT DISTINCT 'segment', segment FROM inst WHERE segment IS NOT NULL) QUALIFY n <= 500""", "inst"))
+@query("wl_queries", sql(_QUERIES_SQL, "inst"))
 def wl_queries(spark, sf):
-    """500 attribute-value pairs of the workload, by seeded hash."""
-    i = clients(spark, sf).instances
-    pairs = None
-    for a in ("family", "country", "segment"):
-        one = i.where(F.col(a).isNotNull()).select(F.lit(a).alias("attr"), F.col(a).alias("value")).distinct()
-        pairs = one if pairs is None else pairs.unionByName(one)
-    top = pairs.orderBy(F.md5(F.concat(F.lit("5:"), "attr", F.lit("="), "value")), "attr", "value").limit(500)
-    from pyspark.sql import Window
-
-    return top.withColumn("n", F.row_number().over(Window.orderBy(F.md5(F.concat(F.lit("5:"), "attr", F.lit("="), "value")), "attr", "value")).cast("long"))
+    """500 attribute-value pairs of the workload, by seeded hash; exp4 asks them."""
+    return workload.random_queries(clients(spark, sf).instances)
 
 
 _VEC = sim.InstanceSim((("embedding", sim.cosine_vec, 1.0),))

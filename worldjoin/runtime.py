@@ -8,10 +8,6 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
-#: Bytes of a row group: what a task holds of a table it writes or reads.
-ROW_GROUP = 32 << 20
-#: Rows that pass to a Python task at a time while a table is written: long texts make large batches.
-BATCH_ROWS = 2000
 ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 CLEAN_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
@@ -30,16 +26,18 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
-def table(df: DataFrame, name: str = "t", batch_rows: int = BATCH_ROWS) -> DataFrame:
-    """df written as Parquet in the shared folder and read again: lineage is cut and the rows outlive lost executors."""
+def table(df: DataFrame, name: str = "t", batch_rows: int | None = None) -> DataFrame:
+    """df written as Parquet in the shared folder and read again: lineage is cut and the rows outlive lost executors. batch_rows: rows that pass to a Python task at a time, for large rows."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/worldjoin/{name}-{uuid.uuid4().hex}"
-    own = {CLEAN_SHUFFLES: "true", ARROW_ROWS: str(batch_rows)}  # shuffle files of this job go when its table is written
+    own = {CLEAN_SHUFFLES: "true"}  # shuffle files of this job go when its table is written
+    if batch_rows:
+        own[ARROW_ROWS] = str(batch_rows)
     before = {k: spark.conf.get(k, None) for k in own}
     for k, v in own.items():
         spark.conf.set(k, v)
     try:
-        df.write.option("parquet.block.size", ROW_GROUP).parquet(path)
+        df.write.parquet(path)
     finally:
         for k, v in before.items():
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)

@@ -13,14 +13,38 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from worldjoin.functions.similarity import InstanceSim
 from worldjoin.operators import blocking, canopy
-from worldjoin.runtime import shared_dir, table
+from worldjoin.runtime import drop, shared_dir, table
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def source(spark: SparkSession, sf_dir: str, name: str = "events", schema: str = EVENTS) -> DataFrame:
-    """A file stream over one table; `ts` becomes a zoned timestamp, as watermarks need."""
-    df = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/{name}.parquet*")
+#: Files that the events arrive in: a stream takes one for each micro-batch.
+ARRIVALS = 5
+
+
+def arrivals(spark: SparkSession, sf_dir: str, late: int = 0, repeated: int = 0) -> str:
+    """Folder of the events in ARRIVALS files, one for each stretch of time, in order of arrival. late: every late-th event (by id) comes
+    with the next file; repeated: every such event comes a second time with the next file."""
+    where = f"{shared_dir(spark)}/worldjoin/arrivals-{uuid.uuid4().hex}"
+    rows = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet").withColumn("at", F.expr(SECONDS))
+    ends = rows.agg(F.min("at"), F.max("at")).first()
+    lo, hi = (ends[0] or 0), (ends[1] or 0)
+    file = F.floor((F.col("at") - lo) * ARRIVALS / (hi - lo + 1)).cast("int")
+    rows = rows.withColumn("file", F.least(F.lit(ARRIVALS - 1), file + (F.col("event_id") % late == 0).cast("int")) if late else file)
+    if repeated:
+        again = rows.where(F.col("event_id") % repeated == 0).withColumn("file", F.least(F.lit(ARRIVALS - 1), F.col("file") + 1))
+        rows = rows.unionByName(again)
+    for k in range(ARRIVALS):
+        rows.where(F.col("file") == k).drop("at", "file").coalesce(1).write.mode("append").parquet(where)
+    return where
+
+
+SECONDS = "timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)"
+
+
+def source(spark: SparkSession, sf_dir: str, late: int = 0, repeated: int = 0) -> DataFrame:
+    """The arriving events as a file stream of several micro-batches; `ts` becomes a zoned timestamp, as watermarks need."""
+    df = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(arrivals(spark, sf_dir, late, repeated))
     return df.withColumn("ts", df["ts"].cast("timestamp")) if "ts" in df.columns else df
 
 
@@ -84,32 +108,58 @@ class CanopyStore:
     """Canopies kept up as instances arrive: draw order is arrival, then hash, so stored centroids never change.
 
     Each batch compares its instances with the stored ones by blocking keys, claims what stored centroids claim, and elects among
-    the rest; a store of all instances in arrival order is equal to one built at once.
+    the rest; a store of all instances in arrival order is equal to one built at once. Everything lies under `path`, one folder a batch: a batch
+    writes its own instances, keys, edges and canopies only, a replayed batch writes the same folders again, and another object with the
+    same path goes on from what is there. Batches are numbered in order of arrival.
     """
 
-    def __init__(self, spark: SparkSession, sim: InstanceSim, t1: float, t2: float, keys: Callable[[DataFrame], DataFrame]):
+    TABLES = ("instances", "keys", "edges", "canopies")
+
+    def __init__(self, spark: SparkSession, sim: InstanceSim, t1: float, t2: float, keys: Callable[[DataFrame], DataFrame], path: str | None = None):
         self.spark, self.sim, self.t1, self.t2, self.keys = spark, sim, t1, t2, keys
-        self.instances: DataFrame | None = None
-        self.edges: DataFrame | None = None
-        self.canopies: DataFrame | None = None
+        self.path = path or f"{shared_dir(spark)}/worldjoin/canopies-{uuid.uuid4().hex}"
+
+    def _exists(self, where: str) -> bool:
+        fs = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(where)
+        return fs.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).exists(fs)
+
+    def _batches(self) -> list[int]:
+        """Batches whose last table is complete."""
+        if not self._exists(f"{self.path}/canopies"):
+            return []
+        jvm = self.spark.sparkContext._jvm.org.apache.hadoop.fs
+        fs = jvm.Path(self.path).getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        found = fs.globStatus(jvm.Path(f"{self.path}/canopies/batch=*/_SUCCESS")) or []
+        return sorted(int(x.getPath().getParent().getName().split("=")[1]) for x in found)
+
+    def _put(self, name: str, df: DataFrame, batch_id: int) -> DataFrame:
+        where = f"{self.path}/{name}/batch={batch_id}"
+        df.write.mode("overwrite").parquet(where)
+        return self.spark.read.schema(df.schema).parquet(where)
+
+    def _stored(self, name: str, batches: list[int]) -> DataFrame | None:
+        paths = [f"{self.path}/{name}/batch={b}" for b in batches]
+        return self.spark.read.parquet(*paths) if paths else None
 
     def add(self, batch: DataFrame, batch_id: int) -> None:
-        fresh = table(batch.withColumn("place", F.concat(F.lpad(F.lit(str(batch_id)), 9, "0"), F.md5(F.concat(F.lit("7:"), F.col("instance_id").cast("string"))))), "fresh")
-        every = fresh if self.instances is None else self.instances.unionByName(fresh)
-        keys = self.keys(every)
-        new = self.keys(fresh)
-        pairs = new.select(F.col("id").alias("x"), "key").join(keys, "key").where("x <> id").select(F.least("x", "id").alias("src"), F.greatest("x", "id").alias("dst")).distinct()
-        more = blocking.edges(every, pairs, self.sim, self.t2)
-        edges = table(more if self.edges is None else self.edges.unionByName(more), "edges")
-        if self.canopies is None:
-            free, old = fresh, None
-        else:
-            claimed = edges.join(self.canopies, edges.dst == self.canopies.canopy_id, "left_semi").select(F.col("src").alias("instance_id")).distinct()
-            free, old = fresh.join(claimed, "instance_id", "left_anti"), self.canopies
+        before = [b for b in self._batches() if b < batch_id]
+        place = F.concat(F.lpad(F.lit(str(batch_id)), 9, "0"), F.md5(F.concat(F.lit("7:"), F.col("instance_id").cast("string"))))
+        fresh = self._put("instances", batch.withColumn("place", place), batch_id)
+        new = self._put("keys", self.keys(fresh), batch_id)
+        old_instances, old_keys, old_canopies = (self._stored(n, before) for n in ("instances", "keys", "canopies"))
+        every = fresh if old_instances is None else old_instances.unionByName(fresh)
+        known = new if old_keys is None else old_keys.unionByName(new)
+        pairs = new.select(F.col("id").alias("x"), "key").join(known, "key").where("x <> id").select(F.least("x", "id").alias("src"), F.greatest("x", "id").alias("dst")).distinct()
+        edges = self._put("edges", blocking.edges(every, pairs, self.sim, self.t2), batch_id)
+        free = fresh
+        if old_canopies is not None:  # edges of the batch hold all that link it with stored centroids
+            claimed = edges.join(old_canopies, edges.dst == old_canopies.canopy_id, "left_semi").select(F.col("src").alias("instance_id")).distinct()
+            free = fresh.join(claimed, "instance_id", "left_anti")
+        free = table(free, "free")
         inner = edges.join(free.select(F.col("instance_id").alias("src")), "src", "left_semi").join(free.select(F.col("instance_id").alias("dst")), "dst", "left_semi")
-        drawn = canopy.elect(free, inner, self.t1, order="column:place")
-        self.canopies = table(drawn if old is None else old.unionByName(drawn), "canopies")
-        self.instances, self.edges = table(every, "instances"), edges
+        self._put("canopies", canopy.elect(free, inner, self.t1, order="column:place"), batch_id)
+        drop(free)
 
     def members(self) -> DataFrame:
-        return canopy.membership(self.canopies, self.edges, self.t1)
+        done = self._batches()
+        return canopy.membership(self._stored("canopies", done), self._stored("edges", done), self.t1)

@@ -153,11 +153,12 @@ def model_steps() -> dict[str, tuple[tuple[str, ...], str]]:
     }
 
 
+#: Answers with search estimates, and with the model's probabilities.
 WORLDS = world_steps()
-MODEL = model_steps()
+MODEL = model_steps() | {"sp": (("fe",), "SELECT * FROM fe")}
 CORES = factor_steps("core")
 #: Only instances that a chosen order refers to are resolved.
-JOINED_FIRST = WORLDS | {
+JOINED_FIRST = MODEL | {
     "inst0": ((), duplicates_sql()),
     "ord": (("inst0",), ORDERS_SQL.replace("FROM inst GROUP", "FROM inst0 GROUP")),
     "inst": (("inst0", "ord"), "SELECT * FROM inst0 WHERE instance_id IN (SELECT instance_id FROM ord WHERE o_orderpriority = '1-URGENT')"),
@@ -170,12 +171,12 @@ def worlds_sql(consistency: str = "strict", validity: str = "none_alone", k: int
 
 def answers_sql(where: str, tail: str = "", more: dict | None = None) -> str:
     """Entities that a condition on `ans` admits, with the columns of the unjoined queries."""
-    return sql(f"SELECT set_id, size, given, family, segment, country, balance, prob, TRUE AS exact FROM ans WHERE {where} {tail}", "ans", "setm", "inst", more=more or WORLDS)
+    return sql(f"SELECT set_id, size, given, family, segment, country, balance, prob, TRUE AS exact FROM ans WHERE {where} {tail}", "ans", "setm", "inst", more=more or MODEL)
 
 
 def joined_sql(where: str, columns: str = "set_id, o_orderkey, family, prob", more: dict | None = None) -> str:
     """Entities with each order that refers to a member."""
-    return sql(f"SELECT DISTINCT {columns}, TRUE AS exact FROM (SELECT ans.*, o.* FROM ans JOIN setm USING (set_id) JOIN ord o USING (instance_id)) WHERE {where}", "ans", "setm", "ord", more=more or WORLDS)
+    return sql(f"SELECT DISTINCT {columns}, TRUE AS exact FROM (SELECT ans.*, o.* FROM ans JOIN setm USING (set_id) JOIN ord o USING (instance_id)) WHERE {where}", "ans", "setm", "ord", more=more or MODEL)
 
 
 def has_member(condition: str) -> str:
@@ -189,4 +190,4 @@ def placement_sql(answers: str, by_size: bool, more: dict | None = None, *needs:
     return sql(f"""SELECT *, round(correct / (correct + missing + wrong), 6) AS correct_share, round(missing / (correct + missing + wrong), 6) AS missing_share, round(wrong / (correct + missing + wrong), 6) AS wrong_share FROM
       (SELECT {size}CAST(sum(n) AS BIGINT) AS correct, CAST(sum(true_size - n) AS BIGINT) AS missing, CAST(sum(held - n) AS BIGINT) AS wrong FROM
        (SELECT set_id, truth_id, count(*) AS n, row_number() OVER (PARTITION BY set_id ORDER BY count(*) DESC, truth_id) AS r FROM a JOIN inst USING (instance_id) GROUP BY 1, 2)
-       JOIN (SELECT truth_id, count(*) AS true_size FROM inst GROUP BY 1) USING (truth_id) JOIN (SELECT set_id, count(*) AS held FROM a GROUP BY 1) USING (set_id) WHERE r = 1 {group})""", "a", "inst", more=(more or WORLDS) | {"a": (needs, answers)})
+       JOIN (SELECT truth_id, count(*) AS true_size FROM inst GROUP BY 1) USING (truth_id) JOIN (SELECT set_id, count(*) AS held FROM a GROUP BY 1) USING (set_id) WHERE r = 1 {group})""", "a", "inst", more=(more or MODEL) | {"a": (needs, answers)})
