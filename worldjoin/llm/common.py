@@ -44,9 +44,10 @@ def text_bytes(docs: DataFrame, text: str = "text") -> int:
     return docs.agg(F.sum(F.octet_length(body(text)))).first()[0] or 0
 
 
-def release() -> None:
+def release(collect: bool = True) -> None:
     """Give freed memory back to the system."""
-    gc.collect()
+    if collect:
+        gc.collect()
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)
@@ -71,7 +72,7 @@ def tidy_group(work: Callable) -> Callable:
 
     def run(t: pa.Table) -> pa.Table:
         out = work(t)
-        release()
+        release(collect=False)
         return out
 
     return run

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import U, WORD_ROLL, Words, chunks, group_starts, mix, text_buffers
 from worldjoin.llm.common import keyed, read, real_id, text_bytes, tidy, tidy_group
-from worldjoin.llm.exchange import BLOCK, as_batch, part_of
+from worldjoin.llm.exchange import as_batch, part_of
 from worldjoin.operators.components import connected
 from worldjoin.runtime import drop, parts_for, table
 
@@ -25,6 +25,8 @@ GROUP = 2048
 PROBE = 0.001
 #: Documents looked at for common shingles, and how many of them must have one.
 SAMPLE, COMMON, MOST_COMMON = 4000, 8, 200_000
+#: Bytes of text whose signatures a task sends together.
+TOGETHER = 2 << 20
 INFO, EDGE = -1, -2
 _SENT = pa.schema([("part", pa.int64()), ("bucket", pa.int64()), ("sigs", pa.binary()), ("docs", pa.binary()), ("ns", pa.binary())])
 
@@ -188,7 +190,7 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
                 r, sig = signatures(row, h, hi - lo, least, common)
                 held.append((sig, key[lo:hi][r]))
                 size += int(offsets[hi] - offsets[lo])
-                if size >= BLOCK:
+                if size >= TOGETHER:
                     yield flush()
         if held:
             yield flush()
