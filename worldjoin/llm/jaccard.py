@@ -20,7 +20,7 @@ from worldjoin.operators.components import connected
 from worldjoin.runtime import drop, parts_for, table
 
 #: Distinct sets of one search task; a larger group is searched block against block.
-GROUP = 2048
+GROUP = 1024
 #: Weight of a probe against a merge step: need / (PROBE * log2(longest list) + 1) lists are long. Sets that link soon need few probes.
 PROBE = 0.001
 #: Documents looked at for common shingles, and how many of them must have one.
