@@ -199,10 +199,9 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
         t = t.select(_SENT.names)
         if t.column("part")[0].as_py() < 0:
             return t.cast(_SENT)
-        rows = t.to_pylist()
-        sig = np.concatenate([np.frombuffer(r["sigs"], U) for r in rows])
-        doc = np.concatenate([np.frombuffer(r["docs"], np.int64) for r in rows])
-        _, _, a, b = _star(sig, doc)
+        # views of the packed values, so that a part is held once
+        joined = lambda c, kind: np.concatenate([np.frombuffer(x.as_buffer(), kind) for x in t.column(c)])
+        _, _, a, b = _star(joined("sigs", U), joined("docs", np.int64))
         return pa.Table.from_batches([as_batch(ties(a, b), _SENT)])
 
     kinds = "part long, bucket long, sigs binary, docs binary, ns binary"
@@ -326,7 +325,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
         raise ValueError("similarities of 0.54 to 1: below, the two kinds of signatures need not meet")
     spark = docs.sparkSession
     rows = keyed(docs, doc_id, text).withColumn("crc", F.crc32(F.col("text").cast("binary"))).withColumn("size", F.octet_length("text"))
-    parts = parts_for(spark, text_bytes(docs, text), 8 << 20)
+    parts = parts_for(spark, text_bytes(docs, text), 4 << 20)
     coarse = table(_coarse(rows, width, least, parts), "coarse")
     groups = table(connected(_edges(coarse)), "groups")
     # equal texts link to their smallest document, which alone is searched
