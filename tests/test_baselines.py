@@ -95,7 +95,7 @@ def test_sample_is_of_instances(spark):
 
 
 def test_weights_tell_matches(spark):
-    rd = clients(spark, SF)
+    rd = clients(spark, "/root/testdata/sf0.01")  # the smallest tables have no unlike candidates
     found = training.fit(training.sample_pairs(rd.edges, rd.instances, 1.0), factors.vectors(rd.instances, "instance_id"))
     assert set(found) == {f"{k}:{f}_mean" for k in "ar" for f in factors.PAIR} | {"a:bias"} and found["a:cos_family_mean"] > 0
 

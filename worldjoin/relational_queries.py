@@ -252,7 +252,7 @@ query("stream_session", """WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts)
 s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT min(ts) AS start, max(ts) + INTERVAL 2 DAY AS stop, user_id, count(*) AS n FROM s GROUP BY user_id, k""")(lambda spark, sf: _ntz(st.finish(st.sessions(st.source(spark, sf)), "complete")))
 query("stream_dedup", "SELECT count(*) AS n FROM events")(lambda spark, sf: st.finish(st.deduplicated(st.source(spark, sf, repeated=5)).select("event_id")).agg(F.count("*").alias("n")))
 query("stream_late", f"""WITH e AS (SELECT *, CAST(epoch(date_trunc('second', ts)) AS BIGINT) AS s FROM events), b AS (SELECT min(s) AS lo, max(s) AS hi FROM e),
-a AS (SELECT event_type, value, ts, least({st.ARRIVALS - 1}, (s - lo) * {st.ARRIVALS} // (hi - lo + 1) + CASE WHEN event_id % 11 = 0 THEN 1 ELSE 0 END) AS file, time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') AS start FROM e, b),
+a AS (SELECT event_type, value, ts, least({st.ARRIVALS - 1}, (s - lo) * {st.ARRIVALS} // (hi - lo + 1) + CASE WHEN event_id % 11 = 0 THEN 2 ELSE 0 END) AS file, time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') AS start FROM e, b),
 m AS (SELECT file, max(ts) - INTERVAL 1 HOUR AS top FROM a GROUP BY 1), w AS (SELECT f.file, max(m.top) AS mark FROM (SELECT DISTINCT file FROM a) f LEFT JOIN m ON m.file < f.file - 1 GROUP BY 1)
 SELECT start, event_type, count(*) AS n, round(sum(value), 2) AS total FROM a JOIN w USING (file) WHERE (mark IS NULL OR start + INTERVAL 7 DAY > mark) AND start + INTERVAL 7 DAY <= (SELECT max(top) FROM m) GROUP BY 1, 2""")(lambda spark, sf: _ntz(st.finish(st.tumbling(st.source(spark, sf, late=11).withWatermark("ts", "1 hour")))))
 query("stream_static_join", "SELECT event_id, c_name FROM events JOIN customer ON user_id = c_custkey")(lambda spark, sf: st.finish(st.with_entities(st.source(spark, sf), t(spark, sf, "customer").select(F.col("c_custkey").alias("user_id"), "c_name")).select("event_id", "c_name")))

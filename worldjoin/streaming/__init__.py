@@ -24,13 +24,13 @@ ARRIVALS = 5
 
 def arrivals(spark: SparkSession, sf_dir: str, late: int = 0, repeated: int = 0) -> str:
     """Folder of the events in ARRIVALS files, one for each stretch of time, in order of arrival. late: every late-th event (by id) comes
-    with the next file; repeated: every such event comes a second time with the next file."""
+    two files later, when a watermark may have passed it; repeated: every such event comes a second time with the next file."""
     where = f"{shared_dir(spark)}/worldjoin/arrivals-{uuid.uuid4().hex}"
     rows = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet").withColumn("at", F.expr(SECONDS))
     ends = rows.agg(F.min("at"), F.max("at")).first()
     lo, hi = (ends[0] or 0), (ends[1] or 0)
     file = F.floor((F.col("at") - lo) * ARRIVALS / (hi - lo + 1)).cast("int")
-    rows = rows.withColumn("file", F.least(F.lit(ARRIVALS - 1), file + (F.col("event_id") % late == 0).cast("int")) if late else file)
+    rows = rows.withColumn("file", F.least(F.lit(ARRIVALS - 1), file + 2 * (F.col("event_id") % late == 0).cast("int")) if late else file)
     if repeated:
         again = rows.where(F.col("event_id") % repeated == 0).withColumn("file", F.least(F.lit(ARRIVALS - 1), F.col("file") + 1))
         rows = rows.unionByName(again)
