@@ -34,7 +34,7 @@ def scores(net, text):
     data = tox._fold(np.frombuffer(text.encode(), np.uint8))
     w = tox.Words(data, np.array([0, len(data)]), tox.BREAKS, lower=True)
     _, start, size = tox.windows_of(w.first[:-1], w.count)
-    return 1 / (1 + np.exp(-float(net.forward(*tox._cut(net.inputs(w), start, size)).max())))
+    return 1 / (1 + np.exp(-float(net.forward(*tox._cut(net.read(w), start, size)).max())))
 
 
 def test_stages_against_brute_force(spark):
