@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from worldjoin.operators.components import connected
 from worldjoin.operators.factors import PAIR
+from worldjoin.operators.kbest import spread
 from worldjoin.runtime import table
 
 
@@ -61,7 +62,7 @@ def agglomerative(edges: DataFrame, groups_: DataFrame, tau: float = 0.8, linkag
                 link.setdefault(tuple(sorted((x, other))), []).extend(link.pop(p))
         return pd.DataFrame([(i, c) for c, ids in clusters.items() for i in ids], columns=["instance_id", "cluster"])
 
-    return rows.groupBy("partition_id").applyInPandas(kernel, "instance_id long, cluster long")
+    return spread(table(rows, "linked"), "partition_id").groupBy("partition_id").applyInPandas(kernel, "instance_id long, cluster long")
 
 
 def bayes_odds(features: DataFrame, labelled: DataFrame, bins: int = 5) -> DataFrame:

@@ -18,8 +18,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from worldjoin.runtime import parts_for
+
 #: Nodes that the search of one part takes from its heap at most.
 BUDGET = 50_000
+#: Literals of one search task, about.
+TASK_LITERALS = 2_000
 
 
 @dataclass(frozen=True)
@@ -368,6 +372,12 @@ def _part_of(rows: pd.DataFrame) -> Part:
     return Part(literals, forced)
 
 
+def spread(literals: DataFrame, *keys: str) -> DataFrame:
+    """literals by hash of keys in a stated number of partitions: few bytes mean much search here, and adaptive execution, which
+    goes by bytes, would put all parts of a small relation into one task."""
+    return literals.repartition(parts_for(literals.sparkSession, literals.count(), TASK_LITERALS), *keys)
+
+
 def search(literals: DataFrame, how: Search = Search()) -> DataFrame:
     """World rows of every part that has literals. literals may carry clause_id (one search each) and forced (boolean, null: free).
 
@@ -385,7 +395,7 @@ def search(literals: DataFrame, how: Search = Search()) -> DataFrame:
         return pd.DataFrame(out, columns=[c.split()[0] for c in WORLDS.split(", ")])
 
     slim = rows.select("partition_id", "clause_id", "lit_id", "kind", "left_group", "right_group", "score", "together", "forced")
-    return slim.groupBy("partition_id", "clause_id").applyInPandas(kernel, WORLDS)
+    return spread(slim, "partition_id", "clause_id").groupBy("partition_id", "clause_id").applyInPandas(kernel, WORLDS)
 
 
 def flips(worlds_: DataFrame, literals: DataFrame) -> DataFrame:
@@ -416,7 +426,8 @@ def validity_counts(literals: DataFrame, budget: int = BUDGET) -> DataFrame:
                         counts[k] += good
         return pd.DataFrame([(int(pdf.partition_id.iloc[0]), min(n, 2**62), *counts, exact)], columns=["partition_id", "assignments", "consistent", "none_alone", "any2", "all", "exact"])
 
-    return literals.select("partition_id", "lit_id", "kind", "left_group", "right_group", "score", "together").groupBy("partition_id").applyInPandas(kernel, VALIDITY)
+    slim = literals.select("partition_id", "lit_id", "kind", "left_group", "right_group", "score", "together")
+    return spread(slim, "partition_id").groupBy("partition_id").applyInPandas(kernel, VALIDITY)
 
 
 def trivial(groups_: DataFrame, literals: DataFrame) -> DataFrame:
