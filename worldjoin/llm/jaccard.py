@@ -19,8 +19,10 @@ from worldjoin.llm.exchange import as_batch, part_of
 from worldjoin.operators.components import connected
 from worldjoin.runtime import drop, parts_for, table
 
-#: Distinct sets of one search task; a larger group is searched block against block.
+#: Distinct sets of one search task; a larger group is searched in blocks of so many.
 GROUP = 1024
+#: Sets of a larger group, about, that all its others are asked against first.
+HUBS = 16
 #: Weight of a probe against a merge step: need / (PROBE * log2(longest list) + 1) lists are long. Sets that link soon need few probes.
 PROBE = 0.001
 #: Documents looked at for common shingles, and how many of them must have one.
@@ -294,13 +296,17 @@ class _Union:
         return i != j
 
 
-def _links(left: list[np.ndarray], right: list[np.ndarray] | None, least: int) -> list[tuple[int, int]]:
-    """Links that span the components of one block (right None) or of two: at most one fewer than there are sets."""
+def _links(left: list[np.ndarray], right: list[np.ndarray] | None, least: int, known: np.ndarray | None = None) -> list[tuple[int, int]]:
+    """Links that span the components of one block (right None), or those that sets of `right` have with sets of `left`: at most one fewer than
+    there are sets. Sets of equal `known` are taken as linked."""
     sets = left if right is None else [*left, *right]
     index, one, out = SkipIndex(least), _Union(len(sets)), []
+    if known is not None:
+        first: dict[int, int] = {}
+        for i, c in enumerate(known.tolist()):
+            one.join(i, first.setdefault(c, i))
     for i, s in enumerate(sets):
-        ask = right is None or i >= len(left)
-        if ask:
+        if right is None or i >= len(left):
             for j in index.search(s, lambda j, i=i: one.find(i) == one.find(j)):
                 if one.join(i, j):
                     out.append((i, j))
@@ -309,14 +315,59 @@ def _links(left: list[np.ndarray], right: list[np.ndarray] | None, least: int) -
     return out
 
 
+def _asked(sets: DataFrame, least: int) -> DataFrame:
+    """(src, dst): links of the rows (rep, items, cluster, stored) of each (component, block, other) with the stored ones among them."""
+
+    def search(t: pa.Table) -> pa.Table:
+        rep, stored, cluster = (np.asarray(t.column(c)) for c in ("rep", "stored", "cluster"))
+        order = np.argsort(rep, kind="stable")
+        at = np.concatenate([order[stored[order]], order[~stored[order]]])
+        items = t.column("items")
+        views = [np.frombuffer(items[i].as_buffer(), U) for i in at.tolist()]
+        n = int(stored.sum())
+        found = np.array(_links(views[:n], views[n:], least, cluster[at]), np.int64).reshape(-1, 2)
+        return pa.table({"src": rep[at[found[:, 0]]], "dst": rep[at[found[:, 1]]]})
+
+    return sets.groupBy("component", "block", "other").applyInArrow(tidy_group(search), "src long, dst long")
+
+
+def _large_links(sets: DataFrame, least: int) -> DataFrame:
+    """Links that span the components of groups of several blocks; sets (component, rep, blocks, block, items) without empty ones.
+
+    First a few sets of each group, its hubs, are sent to all its blocks and the others are asked against them. Sets that this links are not
+    compared again: of each group only those outside its largest cluster are then asked against all others. Work is the group's size
+    times the number of those, not the square of its size, and no link between clusters is lost.
+    """
+    nobody = F.lit(0)
+    hub = F.pmod(F.xxhash64("rep", F.lit(29)), F.col("blocks") * GROUP) < HUBS
+    every = sets.select("component", "rep", "items", F.col("rep").alias("cluster"), "block", nobody.alias("other"), F.lit(False).alias("stored"))
+    hubs = sets.where(hub).withColumn("at", F.explode(F.sequence(nobody, F.col("blocks") - 1)))
+    hubs = hubs.select("component", "rep", "items", F.col("rep").alias("cluster"), F.col("at").alias("block"), nobody.alias("other"), F.lit(True).alias("stored"))
+    near = table(_asked(every.unionByName(hubs), least), "near")
+    joined = table(connected(near), "near")
+    at = sets.select("component", "rep").join(joined, F.col("rep") == F.col("node"), "left").select(sets.component, "rep", F.coalesce(joined.component, "rep").alias("cluster"))
+    at = table(at, "clusters")
+    sizes = at.groupBy("component", "cluster").agg(F.count("*").alias("n"))
+    largest = sizes.groupBy("component").agg(F.max_by("cluster", F.struct("n", "cluster")).alias("main"), (F.sum("n") - F.max("n")).alias("out"))
+    # groups whose sets are all in one cluster are done
+    largest = table(largest.where("out > 0").select("component", "main", F.ceil(F.col("out") / GROUP).cast("int").alias("others")), "largest")
+    left = sets.join(at, ["component", "rep"]).join(largest, "component")
+    asking = left.withColumn("other", F.explode(F.sequence(nobody, F.col("others") - 1)))
+    asking = asking.select("component", "rep", "items", "cluster", "block", "other", F.lit(False).alias("stored"))
+    outside = left.where("cluster <> main").withColumn("at", F.explode(F.sequence(nobody, F.col("blocks") - 1)))
+    own = F.pmod(F.xxhash64("rep", F.lit(31)), F.col("others")).cast("int")
+    outside = outside.select("component", "rep", "items", "cluster", F.col("at").alias("block"), own.alias("other"), F.lit(True).alias("stored"))
+    return near.unionByName(_asked(asking.unionByName(outside), least))
+
+
 def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 5, least: int = 80) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (smallest doc_id that links reach).
 
     Two documents link when 100 * |intersection| >= least * |union| of their sets of `width`-word shingles (ASCII lower case;
     64-bit hashes). Linked sets must agree in a group of the hash space but for one shingle at most (pigeonhole), so documents are first
     joined over equal signatures of such groups, each linked only to the signature's smallest document. Within such a group each distinct text is
-    searched once against the inverted lists of the others; a group over GROUP sets is searched block
-    against block. Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
+    searched once against the inverted lists of the others; in a group over GROUP sets all are asked against a few hubs, and
+    those outside the largest cluster then against all (`_large_links`). Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
     and no link between different texts is lost. Null and empty texts have no shingles and link with nothing. A null doc_id is its own
     component with a null id unless it links. Repeated rows of one id give a row each; of different texts under one id
     the links count for the id.
@@ -334,7 +385,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     texts = table(worded.groupBy(*same).agg(F.min("key").alias("rep"), F.count("*").alias("n")), "texts")
     copies = worded.select("key", *same).join(texts.where("n > 1"), same).where("key != rep").select(F.col("key").alias("src"), F.col("rep").alias("dst"))
     members = table(texts.join(groups, texts.rep == groups.node).select("component", "rep", "mark"), "members")
-    # groups over GROUP texts are dealt into blocks by hash, so that a pair of blocks fits one task
+    # groups over GROUP texts are dealt into blocks by hash, so that two blocks fit one task
     sizes = members.groupBy("component").agg(F.count("*").alias("n")).where("n > 1")
     placed = members.join(sizes, "component").select("component", F.col("rep").alias("key"), "mark", F.ceil(F.col("n") / GROUP).cast("int").alias("blocks"))
     placed = table(placed.withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")), "placed")
@@ -352,23 +403,21 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     # both sides grow with the documents: neither is ever broadcast
     grouped = rows.select("key", "mark", "text").dropDuplicates(["key", "mark"]).join(placed.hint("merge"), ["key", "mark"])
     sets = grouped.select("component", "key", "blocks", "block", "text").mapInArrow(tidy(sets_of), "component long, rep long, blocks int, block int, items binary")
-    # a pair of blocks (i <= j): each set goes to the pairs of its own block
-    pairs = sets.where(F.length("items") > 0).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    pairs = pairs.select("component", F.least("block", "with").alias("lo"), F.greatest("block", "with").alias("hi"), "block", "rep", "items")
+    sets = sets.where(F.length("items") > 0)
 
     def search(t: pa.Table) -> pa.Table:
-        lo, hi = t.column("lo")[0].as_py(), t.column("hi")[0].as_py()
-        block, rep = np.asarray(t.column("block")), np.asarray(t.column("rep"))
-        order = np.argsort(rep, kind="stable")
-        items = t.column("items").to_pylist()
-        view = lambda at: [np.frombuffer(items[i], U) for i in at]
-        left = [i for i in order.tolist() if block[i] == lo]
-        right = [i for i in order.tolist() if block[i] == hi] if hi != lo else []
-        found = _links(view(left), view(right) if hi != lo else None, least)
-        at = [*left, *right]
-        return pa.table({"src": pa.array([int(rep[at[i]]) for i, _ in found], pa.int64()), "dst": pa.array([int(rep[at[j]]) for _, j in found], pa.int64())})
-
-    links = pairs.groupBy("component", "lo", "hi").applyInArrow(tidy_group(search), "src long, dst long")
+        rep = np.asarray(t.column("rep"))
+        order, items = np.argsort(rep, kind="stable"), t.column("items")
+        views = [np.frombuffer(items[i].as_buffer(), U) for i in order.tolist()]
+        found = np.array(_links(views, None, least), np.int64).reshape(-1, 2)
+        return pa.table({"src": rep[order[found[:, 0]]], "dst": rep[order[found[:, 1]]]})
+
+    large = placed.where("blocks > 1").limit(1).count() > 0
+    if large:
+        sets = table(sets, "sets")
+    links = sets.where("blocks = 1").groupBy("component").applyInArrow(tidy_group(search), "src long, dst long")
+    if large:
+        links = links.unionByName(_large_links(sets.where("blocks > 1"), least))
     final = connected(table(links.unionByName(copies), "links"))
     drop(placed, members, texts)
     info = _unpacked(coarse, INFO, ("key", "n_shingles"))
