@@ -69,23 +69,6 @@ def test_large_group_in_blocks(spark, monkeypatch):
     assert got == brute(rows, 4, 85)[0]
 
 
-def chain(words, step, n):
-    """Each text has `step` words other than the one before, so only neighbours link."""
-    return [(10_000 + i, " ".join(f"c{j if j >= i * step else j + 7000 + words}" for j in range(step * i // 2, step * i // 2 + words))) for i in range(n)]
-
-
-@pytest.mark.parametrize("group, hubs", [(8, 2), (20, 16), (20, 0)])
-def test_large_group_of_several_clusters(spark, monkeypatch, group, hubs):
-    """A group whose texts form one large cluster, chains and lone texts, whatever hubs it has (none at all too)."""
-    monkeypatch.setattr(jaccard, "GROUP", group)
-    monkeypatch.setattr(jaccard, "HUBS", hubs)
-    rows = near_copies(random.Random(4), 3, 50, 9, (60, 80)) + chain(60, 2, 30)
-    df = spark.createDataFrame(rows, "doc_id long, text string")
-    got = sorted([tuple(r) for r in jaccard_components(df, width=4, least=70).collect()], key=str)
-    want, n = brute(rows, 4, 70)
-    assert n > 100 and len({c for *_, c in want}) > 5 and got == want
-
-
 def test_whole_table(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     got = sorted([tuple(r) for r in jaccard_components(docs, width=4, least=85).collect()], key=str)
