@@ -77,3 +77,38 @@ def test_whole_table(spark, sf):
 
 def test_empty(spark):
     assert jaccard_components(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_large_group_of_many_sizes(spark, monkeypatch):
+    monkeypatch.setattr(jaccard, "GROUP", 10)
+    words = [f"w{i}" for i in range(400)]
+    rows = [(i, " ".join(words[: 24 + 3 * i])) for i in range(100)]
+    rows += [(200 + i, " ".join([f"e{i}", *words[1:60]])) for i in range(40)]
+    random.Random(3).shuffle(rows)
+    got = sorted([tuple(r) for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), width=4, least=85).collect()], key=str)
+    assert got == brute(rows, 4, 85)[0]
+
+
+def test_blocks_meet_only_like_sizes(spark, monkeypatch):
+    monkeypatch.setattr(jaccard, "GROUP", 10)
+    n = {i: 20 + 2 * (i // 3) for i in range(300)} | {1000 + i: 50 for i in range(35)}
+    sets = spark.createDataFrame([(5, i, bytes(8 * k)) for i, k in n.items()], "component long, rep long, items binary")
+    rows = jaccard._block_pairs(sets, 85).collect()
+    places = {}
+    for r in rows:
+        places.setdefault(r.rep, set()).add((r.lo, r.hi))
+    assert set(places) == set(n) and len(rows) == sum(map(len, places.values()))
+    for i in n:
+        for j in n:
+            if 100 * min(n[i], n[j]) >= 85 * max(n[i], n[j]):
+                assert places[i] & places[j]
+    assert len(rows) < 0.5 * len(n) * (len(n) // 10)  # block against every block would send each set to all 33
+
+
+def test_waves_of_signatures(spark, monkeypatch):
+    monkeypatch.setattr(jaccard, "WAVED", 1)
+    rows = near_copies(random.Random(4), 25, 7, 4, (3, 5, 9, 20, 60, 200)) + [(1000 + i, t) for i, t in EDGES if i is not None]
+    sent, whole = [], jaccard._coarse
+    monkeypatch.setattr(jaccard, "_coarse", lambda *a: sent.append(a[-2:]) or whole(*a))
+    got = sorted([tuple(r) for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), width=4, least=85).collect()], key=str)
+    assert got == brute(rows, 4, 85)[0] and sent == [(0, 3), (1, 3), (2, 3)]

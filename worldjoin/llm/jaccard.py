@@ -5,12 +5,13 @@ from __future__ import annotations
 import heapq
 from bisect import bisect_left
 from collections.abc import Iterator
+from functools import reduce
 from itertools import groupby
 from math import log2
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from worldjoin.llm.bytesops import U, WORD_ROLL, Words, chunks, group_starts, mix, text_buffers
@@ -27,6 +28,8 @@ PROBE = 0.001
 SAMPLE, COMMON, MOST_COMMON = 4000, 8, 200_000
 #: Bytes of text whose signatures a task sends together.
 TOGETHER = 2 << 20
+#: Waves that signatures are sent in, and how many parts there must be for that.
+WAVES, WAVED = 3, 24
 INFO, EDGE = -1, -2
 _SENT = pa.schema([("part", pa.int64()), ("bucket", pa.int64()), ("sigs", pa.binary()), ("docs", pa.binary()), ("ns", pa.binary())])
 
@@ -154,10 +157,9 @@ def _star(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
     return sig[head], doc[head], ids[tied], ids[root[tied]]
 
 
-def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
-    """Rows (part, sigs, docs, ns): set sizes of all documents (part INFO) and edges between documents that share a signature (part EDGE)."""
-
-    common = common_shingles(docs, width)
+def _coarse(docs: DataFrame, width: int, least: int, parts: int, common: np.ndarray, wave: int = 0, waves: int = 1) -> DataFrame:
+    """Rows (part, sigs, docs, ns): edges between documents that share a signature (part EDGE) whose part belongs to the wave, and, of wave 0,
+    set sizes of all documents (part INFO)."""
 
     def ties(a: np.ndarray, b: np.ndarray) -> list[tuple]:
         """Edges by bucket of their larger document, where repeats from other parts meet them."""
@@ -185,9 +187,13 @@ def _coarse(docs: DataFrame, width: int, least: int, parts: int) -> DataFrame:
             data, offsets = text_buffers(b.column(1))
             for lo, hi in chunks(offsets):
                 row, h = shingle_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
-                n = np.bincount(row, minlength=hi - lo)
-                yield as_batch([(INFO, 0, b"", key[lo:hi].tobytes(), n.astype(np.int64).tobytes())], _SENT)
+                if wave == 0:
+                    n = np.bincount(row, minlength=hi - lo)
+                    yield as_batch([(INFO, 0, b"", key[lo:hi].tobytes(), n.astype(np.int64).tobytes())], _SENT)
                 r, sig = signatures(row, h, hi - lo, least, common)
+                if waves > 1:
+                    mine = part_of(sig, parts) % waves == wave
+                    r, sig = r[mine], sig[mine]
                 held.append((sig, key[lo:hi][r]))
                 size += int(offsets[hi] - offsets[lo])
                 if size >= TOGETHER:
@@ -309,6 +315,29 @@ def _links(left: list[np.ndarray], right: list[np.ndarray] | None, least: int) -
     return out
 
 
+def _block_pairs(sets: DataFrame, least: int) -> DataFrame:
+    """Sets of groups over GROUP, each once for each pair of blocks (lo <= hi) that it is searched in.
+
+    Blocks of about GROUP sets follow one another by set size; many sets of one size are dealt by hash. Linked sets have between least %
+    and 100/least of each other's size, so a block meets only those whose sizes come that near: all others cannot hold a link.
+    """
+    sized = sets.withColumn("n", (F.length("items") / 8).cast("long"))
+    count = sized.groupBy("component", "n").agg(F.count("*").alias("c"))
+    upto = F.sum("c").over(Window.partitionBy("component").orderBy("n"))
+    first, last = F.floor((upto - F.col("c")) / GROUP), F.floor((upto - 1) / GROUP)
+    begin = table(count.select("component", "n", first.alias("first"), (last - first + 1).alias("span")), "sizes")
+    block = (F.col("first") + F.pmod(F.xxhash64("rep"), F.col("span"))).cast("int")
+    # one row for each size of a large group, and one for each block: small whatever the table's size
+    dealt = sized.join(F.broadcast(begin), ["component", "n"]).withColumn("block", block)
+    ends = table(dealt.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high")), "blocks")
+    a = ends.select("component", "block", "low", "high")
+    b = ends.select("component", F.col("block").alias("with"), F.col("low").alias("low_"), F.col("high").alias("high_"))
+    near = (100 * F.col("high") >= least * F.col("low_")) & (100 * F.col("high_") >= least * F.col("low"))
+    met = table(a.join(b, "component").where(near).groupBy("component", "block").agg(F.collect_list("with").alias("withs")), "met")
+    pairs = dealt.join(F.broadcast(met), ["component", "block"]).withColumn("with", F.explode("withs"))
+    return pairs.select("component", F.least("block", "with").alias("lo"), F.greatest("block", "with").alias("hi"), "block", "rep", "items")
+
+
 def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 5, least: int = 80) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (smallest doc_id that links reach).
 
@@ -316,7 +345,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     64-bit hashes). Linked sets must agree in a group of the hash space but for one shingle at most (pigeonhole), so documents are first
     joined over equal signatures of such groups, each linked only to the signature's smallest document. Within such a group each distinct text is
     searched once against the inverted lists of the others; a group over GROUP sets is searched block
-    against block. Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
+    against block, among the blocks of like set sizes. Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
     and no link between different texts is lost. Null and empty texts have no shingles and link with nothing. A null doc_id is its own
     component with a null id unless it links. Repeated rows of one id give a row each; of different texts under one id
     the links count for the id.
@@ -326,35 +355,42 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     spark = docs.sparkSession
     rows = keyed(docs, doc_id, text).withColumn("crc", F.crc32(F.col("text").cast("binary"))).withColumn("size", F.octet_length("text"))
     parts = parts_for(spark, text_bytes(docs, text), 4 << 20)
-    coarse = table(_coarse(rows, width, least, parts), "coarse")
-    groups = table(connected(_edges(coarse)), "groups")
+    common = common_shingles(rows, width)
+    # signatures travel a few parts of their space at a time: those of a wave and their many repeated edges are gone before the next one
+    waves, met, info = (WAVES if parts >= WAVED else 1), [], None
+    for wave in range(waves):
+        coarse = table(_coarse(rows, width, least, parts, common, wave, waves), "coarse")
+        met.append(table(_edges(coarse), "met"))
+        if wave == 0:
+            info = table(_unpacked(coarse, INFO, ("key", "n_shingles")), "info")
+        drop(coarse)
+    groups = table(connected(reduce(DataFrame.unionByName, met)), "groups")
+    drop(*met)
     # equal texts link to their smallest document, which alone is searched
     same = ["mark", "crc", "size"]
     worded = rows.where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
     texts = table(worded.groupBy(*same).agg(F.min("key").alias("rep"), F.count("*").alias("n")), "texts")
     copies = worded.select("key", *same).join(texts.where("n > 1"), same).where("key != rep").select(F.col("key").alias("src"), F.col("rep").alias("dst"))
     members = table(texts.join(groups, texts.rep == groups.node).select("component", "rep", "mark"), "members")
-    # groups over GROUP texts are dealt into blocks by hash, so that a pair of blocks fits one task
     sizes = members.groupBy("component").agg(F.count("*").alias("n")).where("n > 1")
-    placed = members.join(sizes, "component").select("component", F.col("rep").alias("key"), "mark", F.ceil(F.col("n") / GROUP).cast("int").alias("blocks"))
-    placed = table(placed.withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")), "placed")
+    placed = table(members.join(sizes, "component").select("component", F.col("rep").alias("key"), "mark", (F.col("n") > GROUP).alias("large")), "placed")
 
     def sets_of(batches):
-        schema = pa.schema([("component", pa.int64()), ("rep", pa.int64()), ("blocks", pa.int32()), ("block", pa.int32()), ("items", pa.binary())])
+        schema = pa.schema([("component", pa.int64()), ("rep", pa.int64()), ("large", pa.bool_()), ("items", pa.binary())])
         for b in batches:
-            data, offsets = text_buffers(b.column(4))
+            data, offsets = text_buffers(b.column(3))
             for lo, hi in chunks(offsets):
                 row, h = shingle_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
                 cut = np.searchsorted(row, np.arange(hi - lo + 1))
                 items = [h[cut[i] : cut[i + 1]].tobytes() for i in range(hi - lo)]
-                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns[:4], pa.array(items, pa.binary())], schema=schema)
+                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns[:3], pa.array(items, pa.binary())], schema=schema)
 
     # both sides grow with the documents: neither is ever broadcast
     grouped = rows.select("key", "mark", "text").dropDuplicates(["key", "mark"]).join(placed.hint("merge"), ["key", "mark"])
-    sets = grouped.select("component", "key", "blocks", "block", "text").mapInArrow(tidy(sets_of), "component long, rep long, blocks int, block int, items binary")
-    # a pair of blocks (i <= j): each set goes to the pairs of its own block
-    pairs = sets.where(F.length("items") > 0).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    pairs = pairs.select("component", F.least("block", "with").alias("lo"), F.greatest("block", "with").alias("hi"), "block", "rep", "items")
+    sets = grouped.select("component", "key", "large", "text").mapInArrow(tidy(sets_of), "component long, rep long, large boolean, items binary")
+    sets = table(sets.where(F.length("items") > 0), "sets")
+    alone = sets.where(~F.col("large")).select("component", F.lit(0).alias("lo"), F.lit(0).alias("hi"), F.lit(0).alias("block"), "rep", "items")
+    pairs = alone.unionByName(_block_pairs(sets.where("large"), least))
 
     def search(t: pa.Table) -> pa.Table:
         lo, hi = t.column("lo")[0].as_py(), t.column("hi")[0].as_py()
@@ -370,8 +406,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
 
     links = pairs.groupBy("component", "lo", "hi").applyInArrow(tidy_group(search), "src long, dst long")
     final = connected(table(links.unionByName(copies), "links"))
-    drop(placed, members, texts)
-    info = _unpacked(coarse, INFO, ("key", "n_shingles"))
+    drop(placed, members, texts, sets)
     out = info.join(final, info.key == final.node, "left").select("key", "n_shingles", F.coalesce("component", "key").alias("component"))
     return out.select(real_id("key").alias(doc_id), "n_shingles", real_id("component").alias("component_id"))
 
