@@ -129,3 +129,15 @@ def test_chat_messages_cannot_forge_turns(spark):
 def test_plans_run_no_python(spark, f):
     plan = f(docs(spark))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
+
+
+def test_whole_rows_travel_to_their_shards(spark, sf, monkeypatch):
+    """The query's sizes and checksums come from rows that went through the shuffle, not from a digest made before it."""
+    from worldjoin.llm import sharding
+
+    carried, whole = [], sharding.shuffled
+    monkeypatch.setattr(sharding, "shuffled", lambda docs, *a, **b: carried.append((docs.columns, b.get("carry", ()))) or whole(docs, *a, **b))
+    got = {r.doc_id: (r.size, r.text_crc32) for r in sharding.op1_sharding(spark, sf).collect()}
+    columns, carry = carried[0]
+    assert [c.strip("`") for c in carry] == columns
+    assert got == {r.doc_id: (len((r.text or "").encode()) + 8, zlib.crc32((r.text or "").encode())) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}

@@ -74,4 +74,8 @@ def write_shards(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str =
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shuffled(read(spark, sf_dir, "documents"))
+    """The whole rows travel through both passes; sizes and checksums are those of the texts that have arrived in their slots."""
+    docs = read(spark, sf_dir, "documents")
+    rows = shuffled(docs, carry=tuple(f"`{c}`" for c in docs.columns))
+    arrived = F.coalesce(F.col("row.text").cast("string"), F.lit(""))
+    return rows.select("doc_id", (F.octet_length(arrived) + 8).cast("long").alias("size"), F.crc32(arrived.cast("binary")).alias("text_crc32"), "law", "shard", "slot", "grown_shard", "bucket")
