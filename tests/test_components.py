@@ -1,6 +1,7 @@
 import random
 
 from worldjoin.operators.components import connected
+from worldjoin.runtime import HELD
 
 
 def test_components_match_union_find(spark):
@@ -20,3 +21,6 @@ def test_components_match_union_find(spark):
     want = {x: find(x) for x in parent}
     got = {r.node: r.component for r in connected(spark.createDataFrame(pairs, "src long, dst long")).collect()}
     assert got == want
+    got = {r.node: r.component for r in connected(spark.createDataFrame(pairs, "src long, dst long"), held=HELD).collect()}
+    assert got == want
+    assert not connected(spark.createDataFrame([], "src long, dst long"), held=HELD).collect()
