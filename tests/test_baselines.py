@@ -3,6 +3,7 @@
 import itertools
 import math
 import random
+import time
 
 import pytest
 from pyspark.sql import functions as F
@@ -138,3 +139,16 @@ def test_answers_of_many_queries(spark):
     cuts = workload.cut(found).groupBy("cut", "value").agg(F.count("*").alias("n")).collect()
     n = {(r.cut, r.value): r.n for r in cuts}
     assert n["p", 0.5] >= n["p", 0.7] >= n["p", 0.9] and n["k", 2.0] <= n["k", 3.0] <= n["k", 4.0]
+
+
+def test_agglomerative_of_a_large_part(spark):
+    """One part of 3,000 instances and 12,000 edges; looking at all links for each joining took their product. Parts without edges stay."""
+    rng = random.Random(4)
+    edges = [(min(a, b), max(a, b), round(rng.uniform(0.5, 1), 6)) for a, b in (rng.sample(range(3000), 2) for _ in range(12_000))]
+    edges = spark.createDataFrame([(*k, s) for k, s in {(a, b): s for a, b, s in edges}.items()], "src long, dst long, sim double")
+    groups = spark.createDataFrame([(f"O:{i}", "area", i, 0) for i in range(3000)] + [("C:9000", "core", 9001, 1), ("C:9000", "core", 9000, 1)], "group_id string, kind string, instance_id long, partition_id long")
+    began = time.time()
+    got = {r.instance_id: r.cluster for r in baselines.agglomerative(edges, groups, 0.6, "single").collect()}
+    assert time.time() - began < 60
+    linked = baselines.clusters_of(groups.select("instance_id"), edges.where("sim > 0.6"))
+    assert got == {r.instance_id: r.cluster for r in linked.collect()} | {9000: 9000, 9001: 9000}
