@@ -1,4 +1,6 @@
 import itertools
+import random
+import time
 
 from worldjoin.operators import kbest
 from worldjoin.operators.kbest import Literal, Part, Search, run
@@ -66,3 +68,18 @@ def test_answers_say_whether_their_part_was_searched_whole(spark, sf):
     searched = kbest.search(q.rd.literals, Search(budget=1)).select("set_id").distinct()
     assert cut.columns == ["set_id", "prob", "exact"] and searched.count() > 0
     assert cut.where("NOT exact").select("set_id").exceptAll(searched).count() == 0 == searched.exceptAll(cut.where("NOT exact").select("set_id")).count()
+
+
+def test_a_very_large_part_falls_back_in_time():
+    """Thousands of groups in one part: the fallback prices each joining once, and leaves no area stranded."""
+    rng = random.Random(6)
+    cores, lits = [f"C:{i}" for i in range(3000)], []
+    for a in range(3000):
+        lits += [kbest.Literal(c, f"O:{a}", rng.uniform(0.5, 0.99), rng.random() < 0.5, True) for c in rng.sample(cores, 3)]
+    lits += [kbest.Literal(*sorted(rng.sample(cores, 2)), rng.uniform(0.5, 0.99), rng.random() < 0.3, False) for _ in range(3000)]
+    part = kbest.Part(sorted(lits, key=lambda x: x.cost))
+    began = time.time()
+    flips = kbest.repaired(part, kbest.greedy(part), "none_alone")
+    assert time.time() - began < 10
+    sets = part.decode(flips)
+    assert part.consistent(flips, sets) and part.valid(sets)
