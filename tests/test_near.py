@@ -43,3 +43,23 @@ def test_offline_step_stores_no_candidates(spark, sf, tmp_path):
     assert "instances" in written and "candidates" not in written
     want = blocking.edges(rd.instances, rd.candidates, CLIENT_SIM, rd.t2)
     assert sorted(map(tuple, rd.edges.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_bounds_hold_and_leave_few_pairs_to_compare(monkeypatch):
+    rng = random.Random(4)
+    name = lambda n: rng.choice([None, "", "p", "Łé" * 9] + ["".join(rng.choice("bdfgklmnaeiou") for _ in range(n)) for _ in range(30)])
+    columns = [[name(6) for _ in range(400)], [name(8) for _ in range(400)], [rng.choice([None, *"ABCDE"]) for _ in range(400)]]
+    kinds = ((near._Edited, 0.4), (near._Edited, 0.4), (near._Matched, 0.2))
+    attributes = [kind(v, w) for (kind, w), v in zip(kinds, columns)]
+    i, j = (x.ravel() for x in np.meshgrid(np.arange(400), np.arange(400)))
+    above = sum((a.there[i] & a.there[j]) * a.weight * ((1 - (a.exactly(i, j) if isinstance(a, near._Edited) else a.lost(i, j))) - 0.65) for a in attributes)
+    for most in (48, 3):  # numbers of their own for all characters, and shared ones
+        monkeypatch.setattr(near, "NUMBERS", most)
+        head, tail = near.bounds(attributes, 0.65)
+        assert ((head @ tail.T)[i, j] >= above - near.SLACK).all()
+    compared, exactly = [], near._Edited.exactly
+    monkeypatch.setattr(near._Edited, "exactly", lambda a, i, j: compared.append(len(i)) or exactly(a, i, j))
+    monkeypatch.setattr(near, "NUMBERS", 48)
+    got = near.near_pairs(["k"] * 400, np.zeros(400, np.int64), np.arange(400), attributes, 0.65)
+    want = {(x, y) for x, y, v in zip(i.tolist(), j.tolist(), above.tolist()) if x < y and v > 1e-6}
+    assert want <= set(map(tuple, got.tolist())) and 0 < len(want) and max(compared) < 400 * 399 / 2 / 5
