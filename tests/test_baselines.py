@@ -152,3 +152,18 @@ def test_agglomerative_of_a_large_part(spark):
     assert time.time() - began < 60
     linked = baselines.clusters_of(groups.select("instance_id"), edges.where("sim > 0.6"))
     assert got == {r.instance_id: r.cluster for r in linked.collect()} | {9000: 9000, 9001: 9000}
+
+
+def test_agglomeration_takes_parts_one_after_the_other(spark, monkeypatch):
+    rng = random.Random(9)
+    rows = [(10 * p + i, p) for p in range(40) for i in range(6)]
+    edges = [(10 * p + a, 10 * p + b, round(rng.random(), 3)) for p in range(40) for a, b in itertools.combinations(range(6), 2)]
+    groups = spark.createDataFrame([(i, p, f"O:{i}", "area") for i, p in rows], "instance_id long, partition_id long, group_id string, kind string")
+    monkeypatch.setattr(baselines, "TOGETHER", 15, raising=False)
+    whole = baselines.agglomerative(spark.createDataFrame(edges, "src long, dst long, sim double"), groups, 0.5)
+    assert "InPandas" not in whole._jdf.queryExecution().toString()  # no call for each part
+    got = clusters((r.instance_id, r.cluster) for r in whole.collect())
+    assert sorted(i for c in got for i in c) == sorted(i for i, _ in rows) and all(len({i // 10 for i in c}) == 1 for c in got)
+    for p in (0, 17, 39):
+        one = baselines.agglomerative(spark.createDataFrame([e for e in edges if e[0] // 10 == p], "src long, dst long, sim double"), groups.where(f"partition_id = {p}"), 0.5)
+        assert clusters((r.instance_id, r.cluster) for r in one.collect()) == [c for c in got if c[0] // 10 == p]
