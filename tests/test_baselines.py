@@ -167,3 +167,22 @@ def test_agglomeration_takes_parts_one_after_the_other(spark, monkeypatch):
     for p in (0, 17, 39):
         one = baselines.agglomerative(spark.createDataFrame([e for e in edges if e[0] // 10 == p], "src long, dst long, sim double"), groups.where(f"partition_id = {p}"), 0.5)
         assert clusters((r.instance_id, r.cluster) for r in one.collect()) == [c for c in got if c[0] // 10 == p]
+
+
+@pytest.mark.parametrize("name", ["base_bayes", "base_collective"])
+def test_features_are_made_once(spark, monkeypatch, name):
+    from worldjoin.resolution_queries import Q
+
+    written, made = [], baselines.table
+    monkeypatch.setattr(baselines, "table", lambda df, name="t", *a: written.append((name, df.columns)) or made(df, name, *a))
+    assert Q[name](spark, SF).count() == clients(spark, SF).instances.count()
+    assert [c for n, c in written if n == "features"] == [["a", "b", *factors.PAIR]]
+
+
+def test_vectors_of_missing_names(spark):
+    rows = spark.createDataFrame([(1, "bab", None, "N"), (2, "ba", "x", None), (3, None, None, None)], "instance_id long, given string, family string, country string")
+    rows = rows.selectExpr("*", "'A' AS segment", "1.0D AS balance", "1L AS added")
+    got = {r.id: r for r in factors.vectors(rows, "instance_id").collect()}
+    assert set(got[1].v_given) == {"ba", "ab"} and got[1].v_family is None and got[3].v_given is None
+    w = math.log(3 / 2), math.log(3)
+    assert abs(got[1].v_given["ba"] - w[0] / math.hypot(*w)) < 1e-12 and got[2].v_family == {"x": 1.0}
