@@ -55,6 +55,14 @@ def release(collect: bool = True) -> None:
         pass
 
 
+def settle(spark: SparkSession) -> None:
+    """Have the JVM of every executor collect its garbage, and so shrink its heap: what one step has filled would otherwise stay taken beside the Python
+    workers of the next. One task for each core, started together, reaches each executor."""
+    release()
+    cores = spark.sparkContext.defaultParallelism
+    spark.range(0, cores, 1, cores).select(F.expr("java_method('java.lang.System', 'gc')")).write.format("noop").mode("overwrite").save()
+
+
 def tidy(work: Callable) -> Callable:
     """A kernel over batches that gives freed memory back to the system when its task ends: Python workers live on and serve the next stages."""
 
