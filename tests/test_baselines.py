@@ -186,3 +186,42 @@ def test_vectors_of_missing_names(spark):
     assert set(got[1].v_given) == {"ba", "ab"} and got[1].v_family is None and got[3].v_given is None
     w = math.log(3 / 2), math.log(3)
     assert abs(got[1].v_given["ba"] - w[0] / math.hypot(*w)) < 1e-12 and got[2].v_family == {"x": 1.0}
+
+
+def test_sequential_makes_entities(spark):
+    """Clusters become entities, of which alone the query is asked; before, no entity was made."""
+    rows = [(1, "ann", "fox", "A", "N", 1.0, 5), (2, "anna", "fox", "B", "N", 2.0, 9), (3, "bob", "ray", "B", "N", 3.0, 1)]
+    instances = spark.createDataFrame(rows, "instance_id long, given string, family string, segment string, country string, balance double, added long")
+    edges = spark.createDataFrame([(1, 2, 0.9), (2, 1, 0.9), (2, 3, 0.4), (3, 2, 0.4)], "src long, dst long, sim double")
+    got = {r.set_id: (r.members, r.given, r.segment) for r in baselines.sequential(instances, edges, 0.8).collect()}
+    assert got == {"1": ([1, 2], "anna", "B"), "3": ([3], "bob", "B")}
+    assert baselines.sequential(instances, edges, 0.8, "segment = 'A'").count() == 0  # the instance with it is gone for good
+
+
+def test_collective_over_the_joined_relation(spark):
+    """Pairs whose rows share neighbours hear each other; before, the joined relation had no part in it."""
+    odds = spark.createDataFrame([(1, 2, 6.0), (3, 4, -0.2), (5, 6, -0.2), (7, 8, -6.0)], "a long, b long, log_odds double")
+    shared = [(1, "x"), (2, "x"), (3, "x"), (4, "x"), (4, "x"), (5, "y"), (6, "y"), (7, "y"), (8, "y"), (1, None), (6, "z")]
+    relations = spark.createDataFrame(shared, "instance_id long, neighbour string")
+    ids = spark.range(1, 9).withColumnRenamed("id", "instance_id")
+    found = lambda *r: clusters((r.instance_id, r.cluster) for r in baselines.collective(ids, odds, *r).collect())
+    assert found() == [[1, 2], [3], [4], [5], [6], [7], [8]]
+    assert found(relations) == [[1, 2], [3, 4], [5], [6], [7], [8]]
+
+
+@pytest.mark.parametrize("linkage", ["average", "single", "complete"])
+def test_agglomeration_deals_a_part_by_its_near_components(spark, monkeypatch, linkage):
+    """One part that only edges at or below tau hold together: its two halves are tasks of their own, and join as they do alone."""
+    rng = random.Random(3)
+    half = lambda p: [(100 * p + a, 100 * p + b, round(rng.uniform(0.4, 1), 3)) for a, b in itertools.combinations(range(9), 2)]
+    halves, across = [half(0), half(1)], [(a, 100 + b, 0.5) for a in range(9) for b in range(9)]
+    made = lambda rows: spark.createDataFrame(rows, "src long, dst long, sim double")
+    groups = spark.createDataFrame([(f"O:{i}", "area", i, 0) for p in (0, 100) for i in range(p, p + 9)], "group_id string, kind string, instance_id long, partition_id long")
+    dealt = []
+    spread_ = baselines.spread
+    monkeypatch.setattr(baselines, "spread", lambda df, *k: dealt.append((df, k)) or spread_(df, *k))
+    got = clusters((r.instance_id, r.cluster) for r in baselines.agglomerative(made([*halves[0], *halves[1], *across]), groups, 0.5, linkage).collect())
+    rows, keys = dealt[0]
+    assert rows.select(*keys).distinct().count() > 1 and rows.where("start IS NULL AND src < 100 AND dst >= 100").count() == 0
+    alone = [clusters((r.instance_id, r.cluster) for r in baselines.agglomerative(made(h), groups.where(w), 0.5, linkage).collect()) for h, w in zip(halves, ("instance_id < 100", "instance_id >= 100"))]
+    assert got == sorted([*alone[0], *alone[1]])
