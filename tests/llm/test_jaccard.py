@@ -112,3 +112,20 @@ def test_waves_of_signatures(spark, monkeypatch):
     monkeypatch.setattr(jaccard, "_coarse", lambda *a: sent.append(a[-2:]) or whole(*a))
     got = sorted([tuple(r) for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), width=4, least=85).collect()], key=str)
     assert got == brute(rows, 4, 85)[0] and sent == [(0, 3), (1, 3), (2, 3)]
+
+
+def test_blocks_are_sent_in_waves(spark, monkeypatch):
+    """What a large group sends grows with its square: it comes in waves of bounded bytes, which together hold each pair of blocks once. Before, all was sent at once."""
+    monkeypatch.setattr(jaccard, "GROUP", 10)
+    sets = spark.createDataFrame([(c, 1000 * c + i, bytes(400 + 8 * (i % 3))) for c in (5, 6) for i in range(200)], "component long, rep long, items binary")
+    whole = sorted(map(tuple, jaccard._block_pairs(sets, 85).collect()))
+    room = 100_000
+    waves = [x.collect() for x in jaccard._block_waves(sets, 85, room)]
+    assert len(waves) > 10 and sorted(tuple(r) for w in waves for r in w) == whole
+    assert max(sum(len(r["items"]) for r in w) for w in waves) < 2 * room < sum(len(r[-1]) for r in whole) / 10
+    monkeypatch.setattr(jaccard, "SENT", 1)
+    rows = near_copies(random.Random(9), 2, 90, 2, (40, 60))
+    searched, made = [], jaccard.table
+    monkeypatch.setattr(jaccard, "table", lambda df, name="t", *a: searched.append(name) or made(df, name, *a))
+    got = sorted([tuple(r) for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), width=4, least=85).collect()], key=str)
+    assert got == brute(rows, 4, 85)[0] and searched.count("links") > 1

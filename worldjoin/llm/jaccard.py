@@ -30,6 +30,8 @@ SAMPLE, COMMON, MOST_COMMON = 4000, 8, 200_000
 TOGETHER = 2 << 20
 #: Waves that signatures are sent in, and how many parts there must be for that.
 WAVES, WAVED = 3, 24
+#: Bytes of sets that a wave of block pairs sends at most, unless the texts are larger: a set is sent once for each block that it meets.
+SENT = 256 << 20
 INFO, EDGE = -1, -2
 _SENT = pa.schema([("part", pa.int64()), ("bucket", pa.int64()), ("sigs", pa.binary()), ("docs", pa.binary()), ("ns", pa.binary())])
 
@@ -316,7 +318,13 @@ def _links(left: list[np.ndarray], right: list[np.ndarray] | None, least: int) -
 
 
 def _block_pairs(sets: DataFrame, least: int) -> DataFrame:
-    """Sets of groups over GROUP, each once for each pair of blocks (lo <= hi) that it is searched in.
+    """Sets of groups over GROUP, each once for each pair of blocks (lo <= hi) that it is searched in."""
+    return _block_waves(sets, least)[0]
+
+
+def _block_waves(sets: DataFrame, least: int, room: int | None = None) -> list[DataFrame]:
+    """Sets of groups over GROUP, each once for each pair of blocks that it is searched in. What is sent grows with the square of a group, so with `room` it comes in waves
+    of some pairs each, about so many bytes of sets, and the files of a wave can go before the next one.
 
     Blocks of about GROUP sets follow one another by set size; many sets of one size are dealt by hash. Linked sets have between least %
     and 100/least of each other's size, so a block meets only those whose sizes come that near: all others cannot hold a link.
@@ -329,13 +337,20 @@ def _block_pairs(sets: DataFrame, least: int) -> DataFrame:
     block = (F.col("first") + F.pmod(F.xxhash64("rep"), F.col("span"))).cast("int")
     # one row for each size of a large group, and one for each block: small whatever the table's size
     dealt = sized.join(F.broadcast(begin), ["component", "n"]).withColumn("block", block)
-    ends = table(dealt.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high")), "blocks")
-    a = ends.select("component", "block", "low", "high")
+    ends = table(dealt.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.sum(F.length("items")).alias("bytes")), "blocks")
+    a = ends.select("component", "block", "low", "high", "bytes")
     b = ends.select("component", F.col("block").alias("with"), F.col("low").alias("low_"), F.col("high").alias("high_"))
     near = (100 * F.col("high") >= least * F.col("low_")) & (100 * F.col("high_") >= least * F.col("low"))
-    met = table(a.join(b, "component").where(near).groupBy("component", "block").agg(F.collect_list("with").alias("withs")), "met")
-    pairs = dealt.join(F.broadcast(met), ["component", "block"]).withColumn("with", F.explode("withs"))
-    return pairs.select("component", F.least("block", "with").alias("lo"), F.greatest("block", "with").alias("hi"), "block", "rep", "items")
+    met = table(a.join(b, "component").where(near).select("component", "block", "with", "bytes"), "met")
+    waves = max(-(-int(met.agg(F.sum("bytes")).first()[0] or 0) // room), 1) if room else 1
+    lo, hi = F.least("block", "with"), F.greatest("block", "with")
+
+    def wave(k: int) -> DataFrame:
+        mine = met.where(F.pmod(F.xxhash64("component", lo, hi), F.lit(waves)) == k).groupBy("component", "block").agg(F.collect_list("with").alias("withs"))
+        pairs = dealt.join(F.broadcast(mine), ["component", "block"]).withColumn("with", F.explode("withs"))
+        return pairs.select("component", lo.alias("lo"), hi.alias("hi"), "block", "rep", "items")
+
+    return [wave(k) for k in range(waves)]
 
 
 def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 5, least: int = 80) -> DataFrame:
@@ -345,7 +360,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     64-bit hashes). Linked sets must agree in a group of the hash space but for one shingle at most (pigeonhole), so documents are first
     joined over equal signatures of such groups, each linked only to the signature's smallest document. Within such a group each distinct text is
     searched once against the inverted lists of the others; a group over GROUP sets is searched block
-    against block, among the blocks of like set sizes. Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
+    against block, among the blocks of like set sizes, some pairs of blocks at a time. Only links that join something new leave a task, so copies and near copies are never expanded into pairs,
     and no link between different texts is lost. Null and empty texts have no shingles and link with nothing. A null doc_id is its own
     component with a null id unless it links. Repeated rows of one id give a row each; of different texts under one id
     the links count for the id.
@@ -354,7 +369,8 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
         raise ValueError("similarities of 0.54 to 1: below, the two kinds of signatures need not meet")
     spark = docs.sparkSession
     rows = keyed(docs, doc_id, text).withColumn("crc", F.crc32(F.col("text").cast("binary"))).withColumn("size", F.octet_length("text"))
-    parts = parts_for(spark, text_bytes(docs, text), 4 << 20)
+    held = text_bytes(docs, text)
+    parts = parts_for(spark, held, 4 << 20)
     common = common_shingles(rows, width)
     # signatures travel a few parts of their space at a time: those of a wave and their many repeated edges are gone before the next one
     waves, met, info = (WAVES if parts >= WAVED else 1), [], None
@@ -390,7 +406,7 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     sets = grouped.select("component", "key", "large", "text").mapInArrow(tidy(sets_of), "component long, rep long, large boolean, items binary")
     sets = table(sets.where(F.length("items") > 0), "sets")
     alone = sets.where(~F.col("large")).select("component", F.lit(0).alias("lo"), F.lit(0).alias("hi"), F.lit(0).alias("block"), "rep", "items")
-    pairs = alone.unionByName(_block_pairs(sets.where("large"), least))
+    first, *later = _block_waves(sets.where("large"), least, max(SENT, held))
 
     def search(t: pa.Table) -> pa.Table:
         lo, hi = t.column("lo")[0].as_py(), t.column("hi")[0].as_py()
@@ -404,8 +420,9 @@ def jaccard_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
         at = [*left, *right]
         return pa.table({"src": pa.array([int(rep[at[i]]) for i, _ in found], pa.int64()), "dst": pa.array([int(rep[at[j]]) for _, j in found], pa.int64())})
 
-    links = pairs.groupBy("component", "lo", "hi").applyInArrow(tidy_group(search), "src long, dst long")
-    final = connected(table(links.unionByName(copies), "links"))
+    searched = lambda pairs: pairs.groupBy("component", "lo", "hi").applyInArrow(tidy_group(search), "src long, dst long")
+    links = [table(searched(alone.unionByName(first)).unionByName(copies), "links"), *(table(searched(pairs), "links") for pairs in later)]
+    final = connected(reduce(DataFrame.unionByName, links))
     drop(placed, members, texts, sets)
     out = info.join(final, info.key == final.node, "left").select("key", "n_shingles", F.coalesce("component", "key").alias("component"))
     return out.select(real_id("key").alias(doc_id), "n_shingles", real_id("component").alias("component_id"))
